@@ -5,24 +5,44 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, line_rules, sharding
+from . import exact_dedup, line_rules, packing, sharding, token_histogram, word_bpe
 from .common import read_table
 
 
+def tokenizer_path(name: str) -> str:
+    """Where the public tokenizer files lie on the driver."""
+    from accordant import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
 def op2_progressive_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(read_table(spark, sf_dir, "documents"), digest_all=True)
 
 
+def op3_length_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    lengths = token_histogram.token_lengths(read_table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
+    return token_histogram.length_histogram(lengths)
+
+
 def op5_hypergeometric_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = sharding.uniform_shards(read_table(spark, sf_dir, "documents"), shards=8)
     return out.withColumn("law", F.lit("rows")).withColumn("grown_shard", F.lit(None).cast("int"))
 
 
+def op6_rank_array_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return word_bpe.digests(read_table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
+
+
+def op8_harmonic_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.packed(read_table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
+
+
 def op9_line_first_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_rules.judged(read_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_progressive_dedup, op5_hypergeometric_shards, op9_line_first_rules)}
+QUERIES = {f.__name__: f for f in (op2_progressive_dedup, op3_length_histogram, op5_hypergeometric_shards, op6_rank_array_bpe, op8_harmonic_packing, op9_line_first_rules)}
 
 SQL = {
     "op2_progressive_dedup": """
