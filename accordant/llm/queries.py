@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, line_rules, packing, sharding, token_histogram, word_bpe
+from . import exact_dedup, line_rules, neighbour_quality, packing, pii_bootstrap, sharding, token_histogram, word_bpe
 from .common import read_table
 
 
@@ -16,6 +16,13 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_neighbour_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = read_table(spark, sf_dir, "documents").select("doc_id", "text"), read_table(spark, sf_dir, "labels")
+    aside = neighbour_quality.held_out(5, 0)
+    out = neighbour_quality.scored(docs, labels, usable=~aside, keep_text=False)
+    return out.select("doc_id", aside.alias("held_out"), "score", "predicted")
+
+
 def op2_progressive_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(read_table(spark, sf_dir, "documents"), digest_all=True)
 
@@ -25,6 +32,13 @@ def op3_length_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_histogram.length_histogram(lengths)
 
 
+def op4_bootstrapped_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pii_bootstrap.spans(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+    joined = lambda c: F.array_join(F.transform(c, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
+    return found.select("doc_id", *(count(k) for k in pii_bootstrap.KINDS), F.sha2(joined("base"), 256).alias("base_sha256"), joined("spans").alias("spans"))
+
+
 def op5_hypergeometric_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = sharding.uniform_shards(read_table(spark, sf_dir, "documents"), shards=8)
     return out.withColumn("law", F.lit("rows")).withColumn("grown_shard", F.lit(None).cast("int"))
@@ -42,7 +56,7 @@ def op9_line_first_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_rules.judged(read_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_progressive_dedup, op3_length_histogram, op5_hypergeometric_shards, op6_rank_array_bpe, op8_harmonic_packing, op9_line_first_rules)}
+QUERIES = {f.__name__: f for f in (op1_neighbour_quality, op2_progressive_dedup, op3_length_histogram, op4_bootstrapped_pii, op5_hypergeometric_shards, op6_rank_array_bpe, op8_harmonic_packing, op9_line_first_rules)}
 
 SQL = {
     "op2_progressive_dedup": """
