@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, line_rules, neighbour_quality, packing, pii_bootstrap, sharding, token_histogram, word_bpe
+from . import bag_minhash, exact_dedup, line_rules, neighbour_quality, packing, pii_bootstrap, sharding, token_histogram, word_bpe
 from .common import read_table
 
 
@@ -56,7 +56,11 @@ def op9_line_first_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_rules.judged(read_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_neighbour_quality, op2_progressive_dedup, op3_length_histogram, op4_bootstrapped_pii, op5_hypergeometric_shards, op6_rank_array_bpe, op8_harmonic_packing, op9_line_first_rules)}
+def op10_bag_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bag_minhash.near_duplicate_classes(read_table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_neighbour_quality, op2_progressive_dedup, op3_length_histogram, op4_bootstrapped_pii, op5_hypergeometric_shards, op6_rank_array_bpe, op8_harmonic_packing, op9_line_first_rules, op10_bag_minhash)}
 
 SQL = {
     "op2_progressive_dedup": """
