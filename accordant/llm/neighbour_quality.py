@@ -148,5 +148,5 @@ def scored(docs: DataFrame, labels: DataFrame, label: str = "quality", usable: C
 
 
 def held_out(modulus: int, remainder: int) -> Column:
-    """Rows that the crc of their id, as text, sets aside."""
-    return F.crc32(F.col("doc_id").cast("string").cast("binary")) % modulus == remainder
+    """Rows that the crc of their id, as text (a null id: empty), sets aside."""
+    return F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % modulus == remainder

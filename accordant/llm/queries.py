@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bag_minhash, exact_dedup, line_rules, neighbour_quality, packing, pii_bootstrap, sharding, token_histogram, word_bpe
+from . import bag_minhash, exact_dedup, line_rules, neighbour_quality, packing, pii_bootstrap, sharding, suffix_tree_lm, token_histogram, word_bpe
 from .common import read_table
 
 
@@ -48,6 +48,11 @@ def op6_rank_array_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return word_bpe.digests(read_table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
 
 
+def op7_suffix_tree_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    aside = neighbour_quality.held_out(7, 2)
+    return suffix_tree_lm.scored(read_table(spark, sf_dir, "documents"), ~aside).withColumn("held_out", aside)
+
+
 def op8_harmonic_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(read_table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
 
@@ -60,7 +65,7 @@ def op10_bag_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bag_minhash.near_duplicate_classes(read_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_neighbour_quality, op2_progressive_dedup, op3_length_histogram, op4_bootstrapped_pii, op5_hypergeometric_shards, op6_rank_array_bpe, op8_harmonic_packing, op9_line_first_rules, op10_bag_minhash)}
+QUERIES = {f.__name__: f for f in (op1_neighbour_quality, op2_progressive_dedup, op3_length_histogram, op4_bootstrapped_pii, op5_hypergeometric_shards, op6_rank_array_bpe, op7_suffix_tree_scores, op8_harmonic_packing, op9_line_first_rules, op10_bag_minhash)}
 
 SQL = {
     "op2_progressive_dedup": """
