@@ -96,6 +96,7 @@ def pooled_support(cons: DataFrame, cleaned: DataFrame, resp: DataFrame, spans:
 
 def clean(cons: DataFrame, resp: DataFrame, spans: DataFrame | None = None, scope: str = "component", pool_variants: bool = False) -> DataFrame:
     """Nested variants, then (pooled) support, then lone mentions, then singletons."""
+    resp = resp.select("doc_id", "system_id", "mention_id", "entity_id")
     if spans is not None:
         kept = nested(cons, spans)
         resp = pooled_support(cons, kept, resp, spans) if pool_variants else resp
