@@ -83,7 +83,8 @@ def span_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """RESPONSE with spans: the first system knows whole runs and first words, and joins spans with the same first word;
     the second first words and longer runs, with the same last word; the third longer and whole runs, with one surface."""
     found, s = span_mentions(spark, sf_dir), F.lower("surface")
-    said = F.array(F.struct(F.lit(1).alias("system_id"), F.split_part(s, F.lit(" "), F.lit(1)).alias("rule")), F.struct(F.lit(2), F.split_part(s, F.lit(" "), F.lit(-1))), F.struct(F.lit(3), s))
+    rules = (F.split_part(s, F.lit(" "), F.lit(1)), F.split_part(s, F.lit(" "), F.lit(-1)), s)
+    said = F.array(*(F.struct(F.lit(i).alias("system_id"), r.alias("rule")) for i, r in enumerate(rules, 1)))
     knows = (F.col("x.system_id") == F.col("finder")) | (F.col("x.system_id") % 3 + 1 == F.col("finder"))
     rows = found.withColumnRenamed("system_id", "finder").withColumn("x", F.explode(said)).where(knows)
     rows = rows.select("doc_id", "x.system_id", "mention_id", "x.rule", "start", "end").dropDuplicates(["doc_id", "system_id", "mention_id"])
