@@ -1,7 +1,7 @@
 """Harmonic packing: reciprocal-capacity classes, bins of a fixed number of pieces, filled by each worker alone.
 
 A document is cut into whole sequences, powers of two down to a limit, and a rest.  A piece of length n is of class
-j = capacity // n, and j pieces of a class fill a bin.  Powers of two fill their bins exactly; rests are short, so their
+j = capacity // n (rests in steps of GRAIN), and j pieces of a class fill a bin.  Powers of two fill their bins exactly; rests are short, so their
 bins lose little.  Workers fill bins from their own pieces.  What is left over in a class, less than one bin a worker,
 meets the leftovers of other workers and is packed in the same way.
 """
@@ -25,6 +25,9 @@ CAPACITY = 1024
 #: The shortest power of two that is cut off; a rest is shorter.
 LEAST = 64
 
+#: A rest counts as the next multiple of this, so that few classes, and few bins that stay open, hold all rests.
+GRAIN = 8
+
 #: Workers whose leftovers meet.
 TOGETHER = 256
 
@@ -48,6 +51,11 @@ def piece_lengths(n: int, capacity: int = CAPACITY, least: int = LEAST) -> list[
     return [*out, n] if n else out
 
 
+def pieces_per_bin(length: int, capacity: int = CAPACITY, least: int = LEAST) -> int:
+    """The class of a piece: how many like it share a bin."""
+    return capacity // (length if length >= least else -(-length // GRAIN) * GRAIN)
+
+
 def packed(docs: DataFrame, tokenizer_file: str, end_id: int = 0, capacity: int = CAPACITY, least: int = LEAST) -> DataFrame:
     """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
@@ -75,7 +83,7 @@ def packed(docs: DataFrame, tokenizer_file: str, end_id: int = 0, capacity: int
                 ids = memoryview(tokens.ids(text.as_py()) + end)
                 n, at = len(ids) // 4, 0
                 for length in piece_lengths(n, capacity, least):
-                    fits = capacity // length
+                    fits = pieces_per_bin(length, capacity, least)
                     waiting = open_bins.setdefault(fits, [])
                     waiting.append((doc, at, length, zlib.crc32(ids[4 * at : 4 * (at + length)]), n))
                     at += length
