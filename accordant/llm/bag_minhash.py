@@ -5,13 +5,15 @@ share: weights are cut at whole numbers and grouped in dyadic intervals, a proce
 whose weight lies under the shingle's count.  The earliest accepted point of a component is the text's value there, so
 two texts agree in a component with the probability of their weighted Jaccard similarity.
 
-Texts that agree in a band meet in a bucket.  A bucket is worked off in rounds, a hub against those not yet in its class,
-so its cost is linear in its size; what rounds leave apart is compared pair by pair where bounds do not exclude it.  All
-comparisons are exact.  Classes are the connected components, found by contraction.
+Texts that agree in a band meet in a bucket, named by its least text, its hub.  The members of all buckets of a hub are
+one group, so a text is sent to each of its hubs once.  A group's overlaps are exact products of blocks, inside a task,
+and only the links that join its texts come out, not their pairs.  A group beyond a task's bounds is cut into blocks, and
+each two blocks meet in a task.  Classes are the connected components of the links, found by contraction.
 """
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,11 +30,11 @@ WORDS, THRESHOLD = 5, (4, 5)  # shingle length; the similarity as a fraction, co
 #: A pair at the threshold is missed with a chance of (1 - 0.8 ** BAND_ROWS) ** BANDS, which is 1.5e-5.
 BANDS, BAND_ROWS = 28, 5
 
-#: Star rounds go on while pairs left apart in buckets are more than this many times the rows in them.
-PAIRS_PER_ROW = 4.0
+#: Texts, and shingles of texts, of a block of a group: two blocks are compared in a task.
+BLOCK_TEXTS, BLOCK_SHINGLES = 1_500, 1_500_000
 
-#: Members of a hub that are compared in one task.
-HUB_MEMBERS = 2_000
+#: Columns of the products that overlaps are summed from.
+COLUMNS = 2_048
 
 _GOLD, _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 _SHIFTS = [np.uint64(s) for s in (30, 27, 31, 11)]
@@ -138,42 +140,83 @@ def _sketched(docs: DataFrame, bands: int, rows: int) -> DataFrame:
     return docs.select("doc_id", F.xxhash64("_text").alias("node"), "_text").mapInArrow(run, f"doc_id {kind}, node bigint, size bigint, bands array<bigint>")
 
 
-def _compared(pairs: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame:
-    """(hub, node, met, united): shingles shared and in all, counted exactly, of each pair (hub, node).
-
-    Only texts of the pairs move, one for each node.  A hub's text goes to as many tasks as its members need.
+def overlaps(bags: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+    """Shingles that each two bags share, counted as often as both hold them: exact whole numbers."""
+    n = len(bags)
+    # the k-th occurrence of a shingle is a column of its own, so that shared columns count the lesser of two counts
+    row = np.repeat(np.arange(n), [int(c.sum()) for _, c in bags])
+    code = np.concatenate([np.repeat(x, c) for x, c in bags])
+    nth = np.concatenate([np.arange(int(c.sum())) - np.repeat(np.cumsum(c) - c, c) for _, c in bags]).astype(np.uint64)
+    code = np.where(nth > 0, _mix(code ^ (nth * _GOLD)), code)
+    _, column, seen = np.unique(code, return_inverse=True, return_counts=True)
+    shared = seen[column] > 1
+    row, column = row[shared], column[shared]
+    out = np.zeros((n, n), np.float32)
+    if len(column):
+        column = np.unique(column, return_inverse=True)[1]
+        order = np.argsort(column, kind="stable")
+        row, column = row[order], column[order]
+        edges = np.searchsorted(column, np.arange(0, int(column[-1]) + 1 + COLUMNS, COLUMNS))
+        for k, (a, b) in enumerate(itertools.pairwise(edges)):
+            if b > a:
+                table = np.zeros((n, min(COLUMNS, int(column[-1]) + 1 - k * COLUMNS)), np.float32)
+                table[row[a:b], column[a:b] - k * COLUMNS] = 1
+                out += table @ table.T
+    return out.astype(np.int64)
+
+
+def _links(nodes: list[int], bags: list[tuple[np.ndarray, np.ndarray]]) -> list[tuple[int, int]]:
+    """(root, node): enough links to join what pairs at the threshold join; each lies in one component with its root."""
+    if len(nodes) < 2:
+        return []
+    met, size = overlaps(bags), np.array([int(c.sum()) for _, c in bags], np.int64)
+    near = met * THRESHOLD[1] >= (size[:, None] + size - met) * THRESHOLD[0]
+    root, out = np.full(len(nodes), -1), []
+    for i in range(len(nodes)):
+        if root[i] >= 0:
+            continue
+        root[i], edge = i, [i]
+        while edge:
+            new = np.flatnonzero(near[edge].any(axis=0) & (root < 0))
+            root[new] = i
+            edge = new.tolist()
+    return [(nodes[r], node) for r, node in zip(root.tolist(), nodes) if nodes[r] != node]
+
+
+def _linked(groups: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame:
+    """(a, b): links inside the groups (hub, node, size), from exact overlaps of whole texts.
+
+    Only texts of the groups move, one for each node.
     """
-    tasks = pairs.groupBy("hub").agg(F.ceil(F.count("*") / HUB_MEMBERS).cast("int").alias("tasks"), F.count("*").alias("_n"))
-    tasks = durable(tasks)
-    need = durable(pairs.select("node").union(pairs.select(F.col("hub").alias("node"))).groupBy("node").agg(F.count("*").alias("_n")).join(firsts, "node"))
+    sizes = groups.groupBy("hub").agg(F.count("*").alias("_n"), F.sum("size").alias("_s"))
+    cuts = durable(sizes.select("hub", "_n", F.when((F.col("_n") <= 2 * BLOCK_TEXTS) & (F.col("_s") <= 2 * BLOCK_SHINGLES), 1).otherwise(F.ceil(F.greatest(F.col("_n") / BLOCK_TEXTS, F.col("_s") / BLOCK_SHINGLES))).cast("long").alias("cut")))
+    mine = F.pmod(F.xxhash64("node"), F.col("cut"))
+    tasks = F.when(F.col("cut") == 1, F.array(F.lit(0).cast("long"))).otherwise(F.transform(F.sequence(F.lit(0).cast("long"), F.col("cut") - 1), lambda j: F.least(mine, j) * F.col("cut") + F.greatest(mine, j)))
+    sent = lookup_left(groups.select("hub", "node"), cuts, ["hub"], "node").select("hub", F.explode(tasks).alias("task"), "node")
     # one text of each node: the row of its first document
+    need = durable(groups.groupBy("node").agg(F.count("*").alias("_n")).join(firsts, "node"))
     row = docs.select(F.xxhash64("_text").alias("node"), "doc_id", "_text")
-    texts = lookup_left(row, need, ["node"], "doc_id").where("_n is not null and doc_id <=> first").select("node", "_text").dropDuplicates(["node"]) if need.count() else None
-    if texts is None:
-        return pairs.select("hub", "node", F.lit(0).cast("long").alias("met"), F.lit(1).cast("long").alias("united"))
-    salted = lookup_left(pairs, tasks, ["hub"], "node").withColumn("salt", F.pmod(F.xxhash64("node"), F.col("tasks")).cast("int")).select("hub", "salt", "node")
-    members = salted.join(texts, "node").select("hub", "salt", F.lit(1).alias("member"), "node", "_text")
-    hubs = tasks.withColumnRenamed("hub", "node").join(texts, "node").select(F.col("node").alias("hub"), F.explode(F.sequence(F.lit(0), F.col("tasks") - 1)).alias("salt"), F.lit(0).alias("member"), "node", "_text")
+    texts = lookup_left(row, need, ["node"], "doc_id").where("_n is not null and doc_id <=> first").select("node", "_text").dropDuplicates(["node"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, hub = WordHashes(), None
+        known, held, nodes, bags = WordHashes(), None, [], []
+        out: list[tuple[int, int]] = []
         for batch in batches:
-            out = []
-            for h, m, node, t in zip(*(batch.column(i).to_pylist() for i in (0, 2, 3)), batch.column(4)):
-                x, c = bag(t.as_py(), known)
-                if not m:
-                    hub, hx, hc, total = h, x, c, int(c.sum())
-                    continue
-                assert h == hub
-                at = np.minimum(np.searchsorted(hx, x), len(hx) - 1)
-                same = hx[at] == x
-                met = int(np.minimum(c[same], hc[at[same]]).sum())
-                out.append((h, node, met, total + int(c.sum()) - met))
-            if out:
-                yield pa.record_batch([pa.array(v, pa.int64()) for v in zip(*out)], ["hub", "node", "met", "united"])
-
-    grouped = members.unionByName(hubs).repartition("hub", "salt").sortWithinPartitions("hub", "salt", "member")
-    return grouped.mapInArrow(run, "hub bigint, node bigint, met bigint, united bigint")
+            for key, node, t in zip(zip(*(batch.column(i).to_pylist() for i in (0, 1))), batch.column(2).to_pylist(), batch.column(3)):
+                if key != held:
+                    out += _links(nodes, bags)
+                    held, nodes, bags = key, [], []
+                nodes.append(node)
+                bags.append(bag(t.as_py(), known))
+            if len(out) > 10_000:
+                yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], ["a", "b"])
+                out = []
+        out += _links(nodes, bags)
+        if out:
+            yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], ["a", "b"])
+
+    dealt = sent.join(texts, "node").select("hub", "task", "node", "_text").repartition("hub", "task").sortWithinPartitions("hub", "task", "node")
+    return dealt.mapInArrow(run, "a bigint, b bigint")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -195,13 +238,8 @@ def components(edges: DataFrame) -> DataFrame:
     labels = nodes.withColumn("label", F.col("node"))
     for taken in steps:
         names = taken.select(F.col("node").alias("label"), F.col("to"))
-        labels = durable(labels.join(names, "label", "left").select("node", F.coalesce("to", "label").alias("label")))
-    return labels
-
-
-def _similar_size(a, b):
-    """Bags of a size ratio under the threshold cannot reach it."""
-    return F.least(a, b) * THRESHOLD[1] >= F.greatest(a, b) * THRESHOLD[0]
+        labels = labels.join(names, "label", "left").select("node", F.coalesce("to", "label").alias("label"))
+    return durable(labels)
 
 
 def near_duplicate_classes(docs: DataFrame, bands: int = BANDS, rows: int = BAND_ROWS) -> DataFrame:
@@ -214,51 +252,13 @@ def near_duplicate_classes(docs: DataFrame, bands: int = BANDS, rows: int = BAND
     docs = docs.select("doc_id", text_or_empty().alias("_text"))
     sketch = durable(_sketched(docs, bands, rows))
     # copies are one node from here on
-    nodes = durable(sketch.groupBy("node").agg(F.min("doc_id").alias("first"), F.count("*").alias("_n"), F.min("size").alias("size"), F.min("bands").alias("bands")))
-    firsts = nodes.select("node", "first")
+    nodes = durable(sketch.groupBy("node").agg(F.min("doc_id").alias("first"), F.count("*").alias("copies"), F.min("size").alias("size"), F.min("bands").alias("bands")))
     held = nodes.select("node", "size", F.explode("bands").alias("bucket"))
-    shared = durable(held.groupBy("bucket").agg(F.count("*").alias("_n")).where("_n > 1"))
-    held = durable(lookup_left(held, shared, ["bucket"], "node").where("_n is not null").select("bucket", "node", "size", F.col("node").alias("label")))
-
-    links, round_no, left, merged = [], 0, None, True
-    while True:
-        # pairs that share a bucket and are not in one class yet
-        inside = held.groupBy("bucket", "label").agg(F.count("*").alias("k"))
-        apart = inside.groupBy("bucket").agg(((F.pow(F.sum("k"), 2) - F.sum(F.col("k") * F.col("k"))) / 2).alias("pairs"), F.sum("k").alias("_n")).where("pairs > 0")
-        apart = durable(apart)
-        pairs, size = apart.agg(F.coalesce(F.sum("pairs"), F.lit(0.0)), F.coalesce(F.sum("_n"), F.lit(0))).first()
-        if not pairs:
-            break
-        held = durable(lookup_left(held, apart.select("bucket", "_n"), ["bucket"], "node").where("_n is not null").drop("_n"))
-        last = pairs <= PAIRS_PER_ROW * size or not merged
-        if last:
-            other = held.select("bucket", F.col("node").alias("hub"), F.col("size").alias("hub_size"), F.col("label").alias("hub_label"))
-            met = held.join(other, "bucket").where("hub < node")
-        else:
-            # the first round takes the least node, so that buckets agree on hubs; later ones vary
-            rank = F.struct(F.lit(0), "node") if round_no == 0 else F.struct(F.xxhash64(F.lit(round_no), "bucket", "node"), F.col("node"))
-            hubs = durable(held.groupBy("bucket").agg(F.min_by(F.struct("node", "size", "label"), rank).alias("h"), F.count("*").alias("_n")))
-            met = lookup_left(held, hubs, ["bucket"], "node").select("node", "size", "label", F.col("h.node").alias("hub"), F.col("h.size").alias("hub_size"), F.col("h.label").alias("hub_label"))
-        pick = met.where((F.col("label") != F.col("hub_label")) & _similar_size(F.col("size"), F.col("hub_size")))
-        pick = durable(pick.select("hub", "node", "hub_label", "label").distinct())
-        seen = durable(_compared(pick.select("hub", "node"), docs, firsts))
-        linked = seen.where(F.col("met") * THRESHOLD[1] >= F.col("united") * THRESHOLD[0]).select("hub", "node").distinct()
-        edges = pick.join(linked, ["hub", "node"]).select(F.col("hub_label").alias("a"), F.col("label").alias("b"))
-        labels = components(edges)
-        links.append(labels)
-        if last:
-            break
-        sized = durable(held.groupBy(F.col("label").alias("node")).agg(F.count("*").alias("_n")).join(labels, "node"))
-        merged = bool(sized.count())
-        held = lookup_left(held.withColumnRenamed("label", "_was"), sized.withColumnRenamed("node", "_was"), ["_was"], "node").select("bucket", "node", "size", F.coalesce("label", "_was").alias("label"))
-        held = durable(held)
-        round_no += 1
-
-    label = nodes.select("node", "first", F.col("_n").alias("copies"), F.col("node").alias("label"))
-    for names in links:
-        names = names.select(F.col("node").alias("label"), F.col("label").alias("to"))
-        label = label.join(names, "label", "left").select("node", "first", "copies", F.coalesce("to", "label").alias("label"))
+    hubs = durable(held.groupBy("bucket").agg(F.min("node").alias("hub"), F.count("*").alias("_n")).where("_n > 1"))
+    groups = durable(lookup_left(held, hubs, ["bucket"], "node").where("hub is not null").select("hub", "node", "size").distinct())
+    labels = components(_linked(groups, docs, nodes.select("node", "first")))
+    label = nodes.select("node", "first", "copies").join(labels, "node", "left").select("node", "first", "copies", F.coalesce("label", "node").alias("label"))
     label = durable(label)
-    classes = label.groupBy("label").agg(F.min("first").alias("class_id"), F.sum("copies").alias("class_size"), F.count("*").alias("_n"))
-    named = lookup_left(label, durable(classes), ["label"], "node").select("node", "class_id", "class_size", F.col("copies").alias("_n"))
-    return lookup_left(sketch.select("doc_id", "node"), durable(named), ["node"], "doc_id").select("doc_id", "class_id", "class_size")
+    classes = durable(label.groupBy("label").agg(F.min("first").alias("class_id"), F.sum("copies").alias("class_size"), F.count("*").alias("_n")))
+    named = durable(lookup_left(label, classes, ["label"], "node").select("node", "class_id", "class_size", F.col("copies").alias("_n")))
+    return lookup_left(sketch.select("doc_id", "node"), named, ["node"], "doc_id").select("doc_id", "class_id", "class_size")
