@@ -76,6 +76,7 @@ class Component:
         self.all_k, self.all_r = sum(self.k.values()), 0
         self.recall = self.precision = self.phi = 0.0
         self.n_r = 0
+        self.own: dict[int, tuple[float, float]] = {}  # by cluster, what it adds to recall and precision
         self.part: dict[int, int] = {}
         self.parts: dict[int, tuple[tuple[int, ...], float]] = {}
         for c in mentions:
@@ -87,14 +88,18 @@ class Component:
         return self.v.view != "strip" or self.size[c] > 1
 
     def _b3(self, cells: dict[int, int], size: int) -> tuple[float, float]:
+        if not self.has["b3"]:
+            return 0.0, 0.0
         squares = [(n * n, self.k[e]) for e, n in cells.items() if e in self.k]
         return sum(q / k for q, k in squares), sum(q for q, _ in squares) / size
 
     def _enter(self, c: int, sign: int = 1) -> None:
         if self._seen(c):
-            r, p = self._b3(self.cells[c], self.size[c])
+            r, p = self.own[c] if sign < 0 else self.own.setdefault(c, self._b3(self.cells[c], self.size[c]))
             self.recall, self.precision = self.recall + sign * r, self.precision + sign * p
             self.all_r, self.n_r = self.all_r + sign * self.size[c], self.n_r + sign
+            if sign < 0:
+                del self.own[c]
 
     def _gains(self, cells: dict[int, int], size: int, c: int) -> dict[tuple, float]:
         return {(c, e): 2 * n / (size + self.k[e]) for e, n in cells.items() if e in self.k}
@@ -168,11 +173,11 @@ class Component:
     def change(self, a: int, b: int) -> float:
         shared = len(self.cells[a].keys() & self.cells[b].keys())
         cells, size = self.merged(a, b), self.size[a] + self.size[b]
-        recall, precision = self._b3(cells, size) if self.has["b3"] else (0.0, 0.0)
+        recall, precision = self._b3(cells, size)
         all_r, n_r = self.all_r + size, self.n_r + 1
         for c in (a, b):
             if self._seen(c):
-                r, p = self._b3(self.cells[c], self.size[c]) if self.has["b3"] else (0.0, 0.0)
+                r, p = self.own[c]
                 recall, precision, all_r, n_r = recall - r, precision - p, all_r - self.size[c], n_r - 1
         phi = self.phi
         if self.has["ceafe"]:

@@ -357,15 +357,15 @@ def consensus_strip_view(spark, d):
 # --- experiments -----------------------------------------------------------------------------------------------------
 
 
-def _ensembles(spark, d, groups, which=evaluate.MEASURES, **options):
-    resp = resp_of(spark, d, sorted({s for ss in groups.values() for s in ss}))
+def _ensembles(spark, d, groups, which=evaluate.MEASURES, w: Workload = ORDERS, **options):
+    resp = resp_of(spark, d, sorted({s for ss in groups.values() for s in ss}), w)
     grown = {g: growth.consensus(evaluate.select_systems(resp, ss), **options) for g, ss in groups.items()}
-    return evaluate.report(evaluate.score_ensembles(key_of(spark, d), grown, which))
+    return evaluate.report(evaluate.score_ensembles(key_of(spark, d, w), grown, which))
 
 
-def _ensembles_sql(groups, tail, **options):
+def _ensembles_sql(groups, tail, w: Workload = ORDERS, **options):
     systems = sorted({s for ss in groups.values() for s in ss})
-    return S.with_(*S.planted_pieces(systems=systems), *S.grown(groups, **options), *S.cells("ens"), S.LINK, S.B3, "parts AS (SELECT * FROM link UNION ALL SELECT * FROM b3)", S.report()) + tail
+    return S.with_(*S.planted_pieces(w, systems), *S.grown(groups, **options), *S.cells("ens"), S.LINK, S.B3, "parts AS (SELECT * FROM link UNION ALL SELECT * FROM b3)", S.report()) + tail
 
 
 @query(_ensembles_sql(TIERS, f"SELECT system_id AS tier, {S.REPORT_COLUMNS} FROM rep"))
@@ -378,6 +378,22 @@ def pool_sizes(spark, d):
     return shown(_ensembles(spark, d, POOLS, ("link", "b3")).withColumnRenamed("system_id", "systems"), "systems")
 
 
+@query(_ensembles_sql(POOLS, f"SELECT system_id AS systems, {S.REPORT_COLUMNS} FROM rep", NATIONS))
+def pool_sizes_long(spark, d):
+    """Long documents: weak systems raise recall and cost precision, most of all by mentions."""
+    return shown(_ensembles(spark, d, POOLS, ("link", "b3"), NATIONS, split=True).withColumnRenamed("system_id", "systems"), "systems")
+
+
+@query()
+def pool_sizes_long_all(spark, d):
+    return _wide(_ensembles(spark, d, POOLS, w=NATIONS)).withColumnRenamed("system_id", "systems")
+
+
+@query()
+def pool_sizes_lines_all(spark, d):
+    return _wide(_ensembles(spark, d, POOLS, w=LINES)).withColumnRenamed("system_id", "systems")
+
+
 @query()
 def tiers_avg3(spark, d):
     return _wide(_ensembles(spark, d, TIERS, measure="avg3")).withColumnRenamed("system_id", "tier")
@@ -400,11 +416,11 @@ def strong3(spark, d):
     return _wide(evaluate.report(scores))
 
 
-def _sweep(spark, d):
+def _sweep(spark, d, w: Workload = ORDERS):
     """(systems, theta, half, parts of link): half 0 holds documents of even id, the development part."""
-    key, rows = key_of(spark, d), None
+    key, rows = key_of(spark, d, w), None
     for n, ss in POOLS.items():
-        resp = resp_of(spark, d, ss)
+        resp = resp_of(spark, d, ss, w)
         grid = [float(t) for t in range(2 * n)]
         parts = growth.replay(resp, growth.merge_log(resp), grid)
         scored = measures.all_parts(key, parts.select("doc_id", F.col("theta").cast("int").alias("system_id"), "mention_id", "entity_id"), ("link",))
@@ -416,7 +432,16 @@ def _sweep(spark, d):
 @query()
 def pool_sizes_best_theta(spark, d):
     """For each pool the threshold that is best on development documents, and what it gives on the others."""
-    rep = evaluate.report(_sweep(spark, d), ("systems", "theta", "half"))
+    return _best_theta(_sweep(spark, d))
+
+
+@query()
+def pool_sizes_long_best_theta(spark, d):
+    return _best_theta(_sweep(spark, d, NATIONS))
+
+
+def _best_theta(swept):
+    rep = evaluate.report(swept, ("systems", "theta", "half"))
     best = rep.where("half = 0").groupBy("systems").agg(F.min(F.struct((-F.round("f", 9)).alias("f"), "theta")).alias("b")).select("systems", F.col("b.theta").alias("theta"))
     return rep.where("half = 1").join(F.broadcast(best), ["systems", "theta"]).select("systems", "theta", *r6("recall", "precision", "f"))
 
