@@ -16,6 +16,7 @@ from __future__ import annotations
 import math
 from collections import Counter
 from collections.abc import Iterator
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -76,8 +77,7 @@ class SuffixTree:
         self.contexts: list[np.ndarray] = [np.arange(inside)]  # sorted codes of contexts by length
 
     def ids(self, words: list[str]) -> np.ndarray:
-        get = self.place.get
-        return np.fromiter((get(w, -1) for w in words), np.int64, len(words))
+        return np.fromiter(map(self.place.get, words, repeat(-1)), np.int64, len(words))
 
     def context_places(self, ids: np.ndarray, start: np.ndarray, length: int) -> np.ndarray:
         """For each position the place of the context of `length` tokens that ends there; -1 if there is none."""
@@ -246,7 +246,8 @@ def scored(docs: DataFrame, training: Column) -> DataFrame:
                 mine = uid + np.arange(len(ids))
                 # a document's own row has a key that no token can be: it matches nothing, and falls anywhere
                 yield pa.record_batch([pa.array(mine), ids, pa.array([f" {x}" for x in mine]), pa.array(np.zeros(len(ids), np.int64)), pa.array(size), pa.array(n_known), pa.array(base), pa.array(score)], names)
-                rare = Counter((owner[i], words[i]) for i in np.flatnonzero(real & ~known).tolist())
+                at_rare = np.flatnonzero(real & ~known)
+                rare = Counter(zip(owner[at_rare].tolist(), map(words.__getitem__, at_rare.tolist())))
                 if rare:
                     o, w = zip(*rare)
                     zero = np.zeros(len(w), np.int64)
