@@ -33,7 +33,7 @@ FOUND = "context"
 #: A context needs so many distinct seeds, and at least this share of all seeds (so there are at most 1 / MIN_SHARE).
 MIN_SEEDS, MIN_SHARE = 5, 1e-5
 
-#: Rounds over the graph, the bar for a context, and what an unknown filler adds to its denominator.
+#: Rounds over the graph, and the bar for a context and for a filler.
 ROUNDS, BAR = 3, 0.8
 
 SIGNS = re.compile(r"[0-9@]")
