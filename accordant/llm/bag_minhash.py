@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, lookup_left, text_or_empty
+from .common import durable, lookup_left, text_or_empty, tidied
 from .word_bpe import blocks
 
 WORDS, THRESHOLD = 5, (4, 5)  # shingle length; the similarity as a fraction, compared in whole numbers
@@ -56,7 +56,7 @@ class WordHashes(dict):
     """Word to 64-bit hash; forgets all when it is full."""
 
     def __missing__(self, word: str) -> int:
-        if len(self) > 300_000:
+        if len(self) > 150_000:
             self.clear()
         h = self[word] = xxhash.xxh3_64_intdigest(word.encode("utf-8", "replace"))
         return h
@@ -122,7 +122,7 @@ def _sketched(docs: DataFrame, bands: int, rows: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = WordHashes()
-        for batch in batches:
+        for batch in (b.slice(at, 1_000) for b in batches for at in range(0, b.num_rows, 1_000)):
             texts, nodes = batch.column(2).to_pylist(), batch.column(1).to_pylist()
             for part in blocks(texts):
                 first = {node: i for i, node in reversed(list(enumerate(nodes[part])))}  # a text that repeats is sketched once
@@ -137,7 +137,7 @@ def _sketched(docs: DataFrame, bands: int, rows: int) -> DataFrame:
                 yield pa.record_batch([batch.column(0)[part], batch.column(1)[part], pa.array(size), lists], ["doc_id", "node", "size", "bands"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", F.xxhash64("_text").alias("node"), "_text").mapInArrow(run, f"doc_id {kind}, node bigint, size bigint, bands array<bigint>")
+    return docs.select("doc_id", F.xxhash64("_text").alias("node"), "_text").mapInArrow(tidied(run), f"doc_id {kind}, node bigint, size bigint, bands array<bigint>")
 
 
 def overlaps(bags: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
@@ -216,7 +216,7 @@ def _linked(groups: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame:
             yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], ["a", "b"])
 
     dealt = sent.join(texts, "node").select("hub", "task", "node", "_text").repartition("hub", "task").sortWithinPartitions("hub", "task", "node")
-    return dealt.mapInArrow(run, "a bigint, b bigint")
+    return dealt.mapInArrow(tidied(run), "a bigint, b bigint")
 
 
 def components(edges: DataFrame) -> DataFrame:

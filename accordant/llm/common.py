@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
 import sys
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -81,6 +83,22 @@ def lookup_left(left: DataFrame, right: DataFrame, keys: list[str], spread: str,
     return df.select(*out)
 
 
+def tidied(run):
+    """`run` (batches to batches), after which the worker gives freed memory back: it outlives the task, and is reused."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)
+            except (AttributeError, OSError):  # not glibc
+                pass
+
+    return wrapped
+
+
 def process_cache(key, build):
     """One value a worker process, kept over tasks when Spark reuses the worker."""
     held = sys.__dict__.setdefault("_accordant_held", {})

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import text_or_empty, tidied
 from .word_bpe import blocks
 
 #: Labelled rows that are learnt from, at most: a sample by a hash of the id.  This bounds the model and its broadcast.
@@ -114,7 +114,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, usable: Colu
                 counts = term_counts(texts[part]).astype("<u4")
                 yield pa.record_batch([batch.column(0)[part], pa.array([zlib.compress(c.tobytes(), 1) for c in counts], pa.binary())], ["label", "counts"])
 
-    found = docs.select("doc_id", text_or_empty().alias("_text")).join(F.broadcast(some), "doc_id").select("_label", "_text").mapInArrow(run, "label int, counts binary").collect()
+    found = docs.select("doc_id", text_or_empty().alias("_text")).join(F.broadcast(some), "doc_id").select("_label", "_text").mapInArrow(tidied(run), "label int, counts binary").collect()
     # rows of a repeated id come in any order: fix it, so that retries learn the same
     found = sorted((bytes(r["counts"]), r["label"]) for r in found)
     counts = np.array([np.frombuffer(zlib.decompress(c), "<u4") for c, _ in found], np.float32).reshape(-1, TERMS)
@@ -137,14 +137,14 @@ def scored(docs: DataFrame, labels: DataFrame, label: str = "quality", usable: C
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = voter.value
-        for batch in batches:
+        for batch in (b.slice(at, 1_000) for b in batches for at in range(0, b.num_rows, 1_000)):
             texts = [t or "" for t in batch.column(at).to_pylist()]
             for part in blocks(texts):
                 score = model.scores(term_counts(texts[part])) if model else np.full(len(texts[part]), 0.5)
                 rows = batch.slice(part.start, part.stop - part.start)
                 yield pa.record_batch([*rows.columns[: len(names)], pa.array(score), pa.array((score >= threshold).astype(np.int32))], [*names, "score", "predicted"])
 
-    return docs.select(*names, *([] if keep_text else ["text"])).mapInArrow(run, schema)
+    return docs.select(*names, *([] if keep_text else ["text"])).mapInArrow(tidied(run), schema)
 
 
 def held_out(modulus: int, remainder: int) -> Column:

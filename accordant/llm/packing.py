@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .byte_tokens import load_tokens
-from .common import text_or_empty
+from .common import text_or_empty, tidied
 
 CAPACITY = 1024
 
@@ -99,7 +99,7 @@ def packed(docs: DataFrame, tokenizer_file: str, end_id: int = 0, capacity: int
             yield send(rows, kind)
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    pieces = docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(run, f"doc_id {kind}, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, bin bigint, place bigint, class bigint")
+    pieces = docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(tidied(run), f"doc_id {kind}, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, bin bigint, place bigint, class bigint")
 
     # bins that are full keep their name; leftovers are counted off by class among the workers of a group
     group = ["bin", F.when(F.col("bin") < 0, F.col("class")).otherwise(0)]

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, text_or_empty
+from .common import durable, text_or_empty, tidied
 
 #: The base patterns and their kinds, in order.
 KINDS = ("email", "ip", "card", "phone")
@@ -127,7 +127,7 @@ def _edge_rows(docs: DataFrame) -> DataFrame:
                 contexts, hashes, seeds = zip(*count)
                 yield pa.record_batch([pa.array(contexts, pa.string()), pa.array(hashes, pa.binary()), pa.array(seeds, pa.bool_()), pa.array(count.values(), pa.int64())], ["context", "filler", "seed", "n"])
 
-    rows = docs.select(text_or_empty().alias("_text")).mapInArrow(run, "context string, filler binary, seed boolean, n bigint")
+    rows = docs.select(text_or_empty().alias("_text")).mapInArrow(tidied(run), "context string, filler binary, seed boolean, n bigint")
     return rows.groupBy("context", "filler").agg(F.max("seed").alias("seed"), F.sum("n").alias("n"))
 
 
@@ -150,7 +150,7 @@ def _occurrences(docs: DataFrame, contexts: list[str]) -> DataFrame:
             if count:
                 yield pa.record_batch([pa.array(list(count), pa.string()), pa.array(count.values(), pa.int64())], ["context", "n"])
 
-    return docs.select(text_or_empty().alias("_text")).mapInArrow(run, "context string, n bigint").groupBy("context").agg(F.sum("n").alias("total"))
+    return docs.select(text_or_empty().alias("_text")).mapInArrow(tidied(run), "context string, n bigint").groupBy("context").agg(F.sum("n").alias("total"))
 
 
 def learn_contexts(docs: DataFrame, rounds: int = ROUNDS, bar: float = BAR, min_seeds: int = MIN_SEEDS) -> list[str]:
@@ -198,7 +198,7 @@ def spans(docs: DataFrame, trusted: list[str] | None = None) -> DataFrame:
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     one = "array<struct<kind:string,start:bigint,end:bigint>>"
-    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(run, f"doc_id {kind}, base {one}, spans {one}")
+    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(tidied(run), f"doc_id {kind}, base {one}, spans {one}")
 
 
 def redacted(docs: DataFrame, trusted: list[str] | None = None) -> DataFrame:
@@ -222,4 +222,4 @@ def redacted(docs: DataFrame, trusted: list[str] | None = None) -> DataFrame:
             text = pa.array([clean(t.as_py()) for t in batch.column(at)], pa.string())
             yield pa.record_batch([*batch.columns[:at], text, *batch.columns[at + 1 :]], batch.schema.names)
 
-    return docs.withColumn("text", F.col("text").cast("string")).mapInArrow(run, docs.withColumn("text", F.col("text").cast("string")).schema)
+    return docs.withColumn("text", F.col("text").cast("string")).mapInArrow(tidied(run), docs.withColumn("text", F.col("text").cast("string")).schema)

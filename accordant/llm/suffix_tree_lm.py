@@ -24,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, UPPER, stored, text_or_empty
+from .common import LOWER, UPPER, stored, text_or_empty, tidied
 
 #: Least shares of all tokens: of a token that is broadcast, of one that contexts are made of, of a context, and of a
 #: continuation (a context with what follows) that a state holds.  And the least count of each.
@@ -164,7 +164,7 @@ def token_counts(docs: DataFrame) -> DataFrame:
         if count:
             yield row()
 
-    return docs.select("_text").mapInArrow(run, "token string, c bigint").groupBy("token").agg(F.sum("c").alias("c"))
+    return docs.select("_text").mapInArrow(tidied(run), "token string, c bigint").groupBy("token").agg(F.sum("c").alias("c"))
 
 
 def continuation_counts(docs: DataFrame, tree: SuffixTree, order: int) -> DataFrame:
@@ -188,7 +188,7 @@ def continuation_counts(docs: DataFrame, tree: SuffixTree, order: int) -> DataFr
         if len(codes):
             yield row()
 
-    return docs.select("_text").mapInArrow(run, "code bigint, n bigint").groupBy("code").agg(F.sum("n").alias("n"))
+    return docs.select("_text").mapInArrow(tidied(run), "code bigint, n bigint").groupBy("code").agg(F.sum("n").alias("n"))
 
 
 def learn(docs: DataFrame, counts: DataFrame) -> tuple[SuffixTree, dict[str, int], int, int]:
@@ -254,7 +254,7 @@ def scored(docs: DataFrame, training: Column) -> DataFrame:
                     yield pa.record_batch([pa.array(uid + np.array(o)), pa.nulls(len(w), ids.type), pa.array(w, pa.string()), pa.array(list(rare.values()), pa.int64()), pa.array(zero), pa.array(zero), pa.array(zero * 0.0), pa.array(zero * 0.0)], names)
                 uid += len(ids)
 
-    parts = rows.select("doc_id", "_text").mapInArrow(run, schema)
+    parts = rows.select("doc_id", "_text").mapInArrow(tidied(run), schema)
     met = parts.join(counts.where(F.col("c") < max(MIN_COUNT, COMMON * n)).hint("shuffle_hash"), "token", "left")
     base = F.col("base") + F.col("n") * (F.log10(F.coalesce("c", F.lit(0)) + 1.0) - F.lit(below))
     root = F.when(F.col("c").isNull(), F.lit(tree.unknown)).otherwise(F.log((F.col("c") - DISCOUNT) / F.lit(float(max(1, n))))) / ln10

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .byte_tokens import load_tokens
-from .common import durable, text_or_empty
+from .common import durable, text_or_empty, tidied
 
 #: Lengths of a block of the suffix sums.
 BLOCK = 1024
@@ -31,7 +31,7 @@ def token_lengths(docs: DataFrame, tokenizer_file: str) -> DataFrame:
             yield pa.record_batch([batch.column(0), pa.array(n, pa.int64())], ["doc_id", "n_tokens"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(run, f"doc_id {kind}, n_tokens bigint")
+    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(tidied(run), f"doc_id {kind}, n_tokens bigint")
 
 
 def counted(lengths: DataFrame) -> DataFrame:

@@ -21,7 +21,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import process_cache, text_or_empty
+from .common import process_cache, text_or_empty, tidied
 
 #: Symbols of the longest word that is merged in an array.
 SHORT = 64
@@ -251,7 +251,7 @@ def encoded(docs: DataFrame, tokenizer_file: str) -> DataFrame:
                 yield pa.record_batch([batch.column(0)[part], pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], ["doc_id", "n_tokens", "ids", "decoded"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(run, f"doc_id {kind}, n_tokens bigint, ids string, decoded string")
+    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(tidied(run), f"doc_id {kind}, n_tokens bigint, ids string, decoded string")
 
 
 def digests(docs: DataFrame, tokenizer_file: str) -> DataFrame:
@@ -270,7 +270,7 @@ def digests(docs: DataFrame, tokenizer_file: str) -> DataFrame:
                 yield pa.record_batch([batch.column(0)[part], pa.array(n, pa.int64()), pa.array(ids), pa.array(decoded)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(run, f"doc_id {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(tidied(run), f"doc_id {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
 
 
 def decode_ids(model: WordBpe, ids: str) -> str:
