@@ -1,43 +1,54 @@
 """Language-model scoring with a probabilistic suffix tree over tokens.
 
-Symbols are the tokens of the training texts and one for all others.  States are contexts of none, one or two tokens.  A
-context becomes a state when it is common and its next-symbol distribution diverges from that of its parent (the context
-without its first token) beyond chance.  A token is scored by the longest state that its history ends in.
-
-The root discounts each count and gives what that frees to unknown tokens.  Any other state holds its frequent next
-symbols, discounted likewise, and passes the rest of its mass to its parent, scaled so that all sums to 1.
-
-The counts of tokens are a distributed table that grows with the corpus.  What is broadcast is bounded by shares of it:
-at most 1 / share tokens, contexts or continuations can have a share.  Other tokens of a document are looked up by a join.
+Symbols are the tokens of the training texts and one for all others.  States are contexts of any number of tokens.  A
+context becomes a state when its next-symbol distribution diverges from that of its parent (the context without its first
+token) beyond chance.  Contexts grow by a token until LENGTHS_WITHOUT lengths in a row gave no state.  A token is scored by the
+longest state that its history ends in.
+
+The root discounts each count and gives what that frees to unknown tokens.  Any other state holds the next symbols that it
+met MIN_COUNT times, discounted likewise, and passes the rest of its mass to its parent, scaled so that all sums to 1.
+
+So a log probability is a sum: the root's, for each state that the history ends in the log scale of its parent, and for a
+symbol that it holds what the symbol has beyond that.  Both are weights of grams (runs of tokens), kept in a table that
+grows with the corpus.  What is broadcast is of fixed size: the most frequent tokens and grams, and filters that may let
+through too much, never too little.  All else is counted by shuffles and looked up by a join.  A gram is a 64-bit hash.
 """
 
 from __future__ import annotations
 
 import math
+import os
 from collections import Counter
 from collections.abc import Iterator
+from functools import reduce
 from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import LOWER, UPPER, stored, text_or_empty, tidied
 
-#: Least shares of all tokens: of a token that is broadcast, of one that contexts are made of, of a context, and of a
-#: continuation (a context with what follows) that a state holds.  And the least count of each.
-COMMON, IN_CONTEXT, CONTEXT, NEXT = 1e-5, 1e-4, 2e-5, 1e-6
+#: Least share of all tokens of a token that is broadcast, and the most grams that are.  Others are joined.
+COMMON, CACHED = 1e-5, 1_000_000
+#: Least count of a continuation (a context with what follows) that a state holds.
 MIN_COUNT = 4
+#: Most bits of a filter, as a power of two.
+FILTER_BITS = 27
 
 #: Nats by which a state must differ from its parent, and by how many deviations its likelihood ratio must beat chance.
 MIN_DIVERGENCE, BEYOND_CHANCE = 0.005, 3.0
 
+#: Lengths in a row without any state in the corpus after which contexts grow no more.
+LENGTHS_WITHOUT = 2
+
 #: Taken off each count that a state holds.
 DISCOUNT = 0.5
 
 _LOWER = str.maketrans(UPPER, LOWER)
+_STEP, _SHIFT = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 
 
 def tokens_of(text: str) -> list[str]:
@@ -50,93 +61,100 @@ def tokens_of(text: str) -> list[str]:
     return [w for w in text.split(" ") if w]
 
 
-def found_in(codes: np.ndarray, sought: np.ndarray, valid: np.ndarray) -> np.ndarray:
-    """Place of each code in the sorted `codes`, -1 where it isn't there or not valid."""
+def hashes(words: list[str]) -> np.ndarray:
+    """64-bit hashes, the same in all workers: Spark gives them one seed."""
+    if os.environ.get("PYTHONHASHSEED", "random") == "random":
+        raise RuntimeError("workers need one PYTHONHASHSEED")
+    return (np.fromiter(map(hash, words), np.int64, len(words)).view(np.uint64) + _SHIFT) * _STEP
+
+
+def before(x: np.ndarray) -> np.ndarray:
+    return np.concatenate([x[:1], x[:-1]])
+
+
+def longer(key: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """Keys of the grams that end at each position, from those one token shorter."""
+    return before(key) * _STEP + h
+
+
+def place_in_text(start: np.ndarray) -> np.ndarray:
+    at = np.arange(len(start))
+    return at - np.maximum.accumulate(np.where(start, at, 0))
+
+
+def found_in(codes: np.ndarray, sought: np.ndarray) -> np.ndarray:
+    """Place of each code in the sorted `codes`, -1 where it isn't there."""
     if not len(codes):
         return np.full(len(sought), -1, np.int64)
     at = np.minimum(np.searchsorted(codes, sought), len(codes) - 1)
-    return np.where(valid & (codes[at] == sought), at, -1)
+    return np.where(codes[at] == sought, at, -1)
 
 
-class SuffixTree:
-    """Root and states.  `tokens` are the common ones, the most frequent first; `inside` of them make contexts.
+class Filter:
+    """Of bounded size: true for every key of a table (key), and for some others; many, once the bits are few for the keys."""
 
-    Continuations of order k (a context of k - 1 tokens and the next) are coded as the place of the context among those
-    of its order, times `inside`, plus the next token.  A context of two tokens is itself a continuation of order 2.
-    """
+    def __init__(self, keys: DataFrame) -> None:
+        self.log_bits = min(FILTER_BITS, max(12, (16 * keys.count()).bit_length()))
+        mask = (1 << self.log_bits) - 1
+        spots = keys.select(F.explode(F.array(F.col("key").bitwiseAND(mask), F.shiftrightunsigned("key", self.log_bits).bitwiseAND(mask))).alias("spot"))
+        words = spots.groupBy(F.shiftright("spot", 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(1L, cast(spot & 63 as int))")).alias("bits")).toArrow()
+        self.bits = np.zeros(1 << self.log_bits - 6, np.uint64)
+        self.bits[words.column(0).to_numpy()] = words.column(1).to_numpy().view(np.uint64)
 
-    def __init__(self, tokens: dict[str, int], total: int, vocabulary: int, inside: int) -> None:
-        self.place = {w: i for i, w in enumerate(tokens)}
-        self.total, self.inside, self.end = max(1, total), inside, self.place.get("", -1)
+    def __call__(self, keys: np.ndarray) -> np.ndarray:
+        out = np.ones(len(keys), bool)
+        for by in (0, self.log_bits):
+            spot = keys >> np.uint64(by) & np.uint64((1 << self.log_bits) - 1)
+            out &= (self.bits[spot >> np.uint64(6)] >> (spot & np.uint64(63)) & np.uint64(1)).astype(bool)
+        return out
+
+
+class SuffixTree:
+    """What is broadcast of the tree: the common tokens with their root, the frequent grams with their weights."""
+
+    def __init__(self, tokens: dict[str, int], hashed: np.ndarray, total: int, vocabulary: int) -> None:
+        self.place, self.hashed = {w: i for i, w in enumerate(tokens)}, hashed
         count = np.fromiter(tokens.values(), np.float64, len(tokens))
-        self.root = np.log((count - DISCOUNT) / self.total) if total else np.zeros(0)
-        self.unknown = math.log(DISCOUNT * vocabulary / self.total) if total else 0.0
-        self.next: list[np.ndarray] = []  # by order: sorted codes of continuations in states, their log probabilities,
-        self.held: list[np.ndarray] = []
-        self.rest: list[np.ndarray] = []  # and by context, the log scale of its parent's distribution; nan: no state
-        self.contexts: list[np.ndarray] = [np.arange(inside)]  # sorted codes of contexts by length
+        self.root = np.log((count - DISCOUNT) / max(1, total))
+        self.unknown = math.log(DISCOUNT * vocabulary / total) if total else 0.0
+        self.keys = np.zeros(0, np.uint64)  # of grams, sorted; then what a gram adds as a continuation, and as a state
+        self.held = self.scale = np.zeros(0)
+        self.next: list[np.ndarray] = []  # by order, which of them are continuations
+        self.known: Filter | None = None
+        self.whole = True  # no gram is left to the join
 
     def ids(self, words: list[str]) -> np.ndarray:
         return np.fromiter(map(self.place.get, words, repeat(-1)), np.int64, len(words))
 
-    def context_places(self, ids: np.ndarray, start: np.ndarray, length: int) -> np.ndarray:
-        """For each position the place of the context of `length` tokens that ends there; -1 if there is none."""
-        inside = (ids >= 0) & (ids < self.inside)
-        out = np.where(inside, ids, -1)
-        for k in range(2, length + 1):
-            before = np.concatenate([[-1], out[:-1]])
-            out = found_in(self.contexts[k - 1], before * self.inside + ids, (before >= 0) & inside & ~start)
-        return out
+    def add(self, grams: pa.Table, orders: int, whole: bool, known: Filter) -> None:
+        keys, held, scale, order = (grams.column(c).to_numpy() for c in ("key", "held", "scale", "order"))
+        by = np.argsort(keys.view(np.uint64))
+        self.keys, self.held, self.scale = keys.view(np.uint64)[by], held[by], scale[by]
+        self.next = [np.flatnonzero(order[by] == k) for k in range(2, orders + 1)]
+        self.known, self.whole = known, whole
 
-    def continuations(self, ids: np.ndarray, start: np.ndarray, order: int) -> np.ndarray:
-        """Codes of the continuations of this order; `start` marks the token that stands for a text's beginning."""
-        context = np.concatenate([[-1], self.context_places(ids, start, order - 1)[:-1]])
-        ok = (context >= 0) & (ids >= 0) & (ids < self.inside) & ~start
-        return (context * self.inside + ids)[ok]
-
-    def add_order(self, codes: np.ndarray, counts: np.ndarray, sizes: np.ndarray) -> None:
-        """States of the next context length, from counts of their continuations and of the contexts themselves."""
-        order = np.argsort(codes)
-        codes, counts = codes[order], counts[order].astype(np.float64)
-        context, token = codes // self.inside, codes % self.inside
-        sizes = np.maximum(sizes.astype(np.float64), 1)
-        p = (counts - DISCOUNT) / sizes[context]
-        q = np.exp(self.parent_log(context, token))
-        p_rest = 1 - np.bincount(context, p, len(sizes))
-        q_rest = np.maximum(1e-9, 1 - np.bincount(context, q, len(sizes)))
-        gain = np.bincount(context, p * np.log(p / q), len(sizes)) + p_rest * np.log(np.maximum(p_rest, 1e-12) / q_rest)
-        free = np.maximum(1, np.bincount(context, minlength=len(sizes)))
-        state = (gain >= MIN_DIVERGENCE) & (2 * sizes * gain > free + BEYOND_CHANCE * np.sqrt(2 * free))
-        on = state[context]
-        self.next.append(codes[on]), self.held.append(np.log(p[on]))
-        self.rest.append(np.where(state, np.log(np.maximum(p_rest, 1e-12) / q_rest), np.nan))
-
-    def parent_log(self, context: np.ndarray, token: np.ndarray) -> np.ndarray:
-        """Log probability of a token in the parent of a context of the order that is being added."""
-        if not self.next:
-            return self.root[token]
-        last = self.contexts[1][context] % self.inside  # contexts of two tokens: their parent is that of the last one
-        return self.one_token_state(last, token, self.root[token])
-
-    def one_token_state(self, context: np.ndarray, token: np.ndarray, root: np.ndarray) -> np.ndarray:
-        scale = np.where(context >= 0, self.rest[0][np.maximum(context, 0)] if len(self.rest[0]) else np.nan, np.nan)
-        at = found_in(self.next[0], context * self.inside + token, (context >= 0) & (token >= 0) & (token < self.inside))
-        held = self.held[0][np.maximum(at, 0)] if len(self.held[0]) else np.zeros(len(at))
-        return np.where(at >= 0, held, np.where(np.isnan(scale), 0.0, scale) + root)
-
-    def score(self, ids: np.ndarray, start: np.ndarray) -> np.ndarray:
-        """Natural log of each token's probability; for a token that is not common, only what is added to the root's."""
+    def score(self, ids: np.ndarray, start: np.ndarray, h: np.ndarray | None = None, missed: list | None = None) -> np.ndarray:
+        """Natural log of each token's probability; for a token that is not common, only what is added to the root's.
+
+        Grams that may have weights but are not here are put into `missed`: their last positions and keys.
+        """
         root = np.where(ids >= 0, self.root[np.maximum(ids, 0)], 0.0) if len(self.root) else np.zeros(len(ids))
         if not self.next:
             return root
-        out = self.one_token_state(np.concatenate([[-1], self.context_places(ids, start, 1)[:-1]]), ids, root)
-        if len(self.next) > 1 and len(self.rest[1]):
-            context = np.concatenate([[-1], self.context_places(ids, start, 2)[:-1]])
-            scale = np.where(context >= 0, self.rest[1][np.maximum(context, 0)], np.nan)
-            at = found_in(self.next[1], context * self.inside + ids, (context >= 0) & (ids >= 0) & (ids < self.inside))
-            held = self.held[1][np.maximum(at, 0)] if len(self.held[1]) else np.zeros(len(at))
-            out = np.where(at >= 0, held, np.where(np.isnan(scale), 0.0, scale) + out)
-        return out
+        if h is None:
+            h = np.where(ids >= 0, self.hashed[np.maximum(ids, 0)], np.uint64(0))
+        at, key, after = place_in_text(start), h, np.zeros(len(h))
+        for order in range(1, len(self.next) + 2):
+            key = longer(key, h) if order > 1 else h
+            met = np.flatnonzero(at >= order - 1)
+            met = met[self.known(key[met])]
+            place = found_in(self.keys, key[met])
+            here = place >= 0
+            root[met[here]] += self.held[place[here]]
+            after[met[here]] += self.scale[place[here]]
+            if missed is not None and not self.whole and not here.all():
+                missed.append((met[~here], key[met[~here]]))
+        return root + np.where(start, 0.0, before(after))
 
 
 def flat(texts: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
@@ -167,51 +185,162 @@ def token_counts(docs: DataFrame) -> DataFrame:
     return docs.select("_text").mapInArrow(tidied(run), "token string, c bigint").groupBy("token").agg(F.sum("c").alias("c"))
 
 
-def continuation_counts(docs: DataFrame, tree: SuffixTree, order: int) -> DataFrame:
-    """(code, n): continuations of this order in `docs` (_text)."""
-    sent = docs.sparkSession.sparkContext.broadcast(tree)
+def hashed_tokens(counts: DataFrame) -> DataFrame:
+    """(token, c, key) of the tokens that are frequent enough for a continuation."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.record_batch([*b.columns, pa.array(hashes(b.column(0).to_pylist()).view(np.int64))], ["token", "c", "key"])
+
+    return counts.where(F.col("c") >= MIN_COUNT).select("token", "c").mapInArrow(run, "token string, c bigint, key bigint")
+
+
+def token_runs(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Hashes of the tokens in a row, and where a text or a run starts, from texts or from runs of hashes."""
+    if pa.types.is_list(batch.column(0).type):
+        size = batch.column(0).value_lengths().to_numpy()
+        start = np.zeros(int(size.sum()), bool)
+        start[np.cumsum(size) - size] = True
+        yield batch.column(0).flatten().to_numpy().view(np.uint64), start
+        return
+    for at in range(0, batch.num_rows, 500):
+        words, start, _ = flat(batch.column(0)[at : at + 500].to_pylist())
+        yield hashes(words), start
+
+
+def frequent_ends(h: np.ndarray, start: np.ndarray, known: Filter, order: int) -> tuple[np.ndarray, np.ndarray]:
+    """Keys of the grams of `order` tokens that end at each position, and where such a gram is in `known`."""
+    key = h
+    for _ in range(order - 1):
+        key = longer(key, h)
+    return key, known(key) & (place_in_text(start) >= order - 1)
+
+
+def frequent_runs(source: DataFrame, sent, order: int) -> DataFrame:
+    """(h): tokens, as hashes, of each unbroken run of at least two grams of `order` tokens that are frequent.
+
+    Any longer frequent gram lies in one run, and only one at each place, so longer grams are counted in the runs alone.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = sent.value
-        codes, counts = np.zeros(0, np.int64), np.zeros(0, np.int64)
-        row = lambda: pa.record_batch([pa.array(codes), pa.array(counts)], ["code", "n"])
         for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                words, start, _ = flat(batch.column(0)[at : at + 500].to_pylist())
-                c, n = np.unique(tree.continuations(tree.ids(words), start, order), return_counts=True)
-                c = np.concatenate([codes, c])
-                codes, back = np.unique(c, return_inverse=True)
-                counts = np.bincount(back, np.concatenate([counts, n]), len(codes)).astype(np.int64)
-                if len(codes) > 1_000_000:
+            for h, start in token_runs(batch):
+                _, fit = frequent_ends(h, start, sent.value, order)
+                edge = np.diff(np.concatenate([[0], fit.astype(np.int8), [0]]))
+                first, end = np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)
+                long = end - first > 1
+                first, end = first[long] - order + 1, end[long]
+                size = end - first
+                offset = np.concatenate([[0], np.cumsum(size)])
+                at = np.repeat(first - offset[:-1], size) + np.arange(offset[-1])
+                yield pa.record_batch([pa.ListArray.from_arrays(pa.array(offset, pa.int32()), pa.array(h[at].view(np.int64)))], ["h"])
+
+    return source.mapInArrow(tidied(run), "h array<bigint>")
+
+
+def continuation_counts(source: DataFrame, sent, order: int) -> DataFrame:
+    """(ctx, suffix, key, n): grams of `order` tokens in texts or runs met MIN_COUNT times; and they without their last, their first token.
+
+    `sent` has the shorter grams met as often; a gram can't be frequent when one of those it is made of is not.
+    """
+    # of two tokens, the last one follows from the gram and the first, so it need not travel
+    names = ["ctx", "key"] if order == 2 else ["ctx", "suffix", "key"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        met = []
+
+        def row() -> pa.RecordBatch:
+            ctx, suffix, key = (np.concatenate(x) for x in zip(*met))
+            met.clear()
+            key, first, n = np.unique(key, return_index=True, return_counts=True)
+            columns = [ctx[first], key] if order == 2 else [ctx[first], suffix[first], key]
+            return pa.record_batch([pa.array(x.view(np.int64)) for x in columns] + [pa.array(n)], [*names, "n"])
+
+        for batch in batches:
+            for h, start in token_runs(batch):
+                suffix, fit = frequent_ends(h, start, sent.value, order - 1)
+                fit = np.flatnonzero(fit & before(fit) & ~start)
+                ctx, last = before(suffix)[fit], h[fit]
+                met.append((ctx, suffix[fit], ctx * _STEP + last))
+                if sum(len(x[0]) for x in met) > 2_000_000:
                     yield row()
-                    codes, counts = np.zeros(0, np.int64), np.zeros(0, np.int64)
-        if len(codes):
+        if met:
             yield row()
 
-    return docs.select("_text").mapInArrow(tidied(run), "code bigint, n bigint").groupBy("code").agg(F.sum("n").alias("n"))
+    def with_last(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ctx, key = (b.column(i).to_numpy().view(np.uint64) for i in (0, 1))
+            yield pa.record_batch([b.column(0), pa.array((key - ctx * _STEP).view(np.int64)), b.column(1), b.column(2)], ["ctx", "suffix", "key", "n"])
 
+    rows = source.mapInArrow(tidied(run), ", ".join(f"{c} bigint" for c in [*names, "n"]))
+    rows = rows.groupBy("key").agg(*(F.first(c).alias(c) for c in names[:-1]), F.sum("n").alias("n")).where(F.col("n") >= MIN_COUNT)
+    schema = "ctx bigint, suffix bigint, key bigint, n bigint"
+    return rows.select("ctx", "key", "n").mapInArrow(with_last, schema) if order == 2 else rows.select("ctx", "suffix", "key", "n")
 
-def learn(docs: DataFrame, counts: DataFrame) -> tuple[SuffixTree, dict[str, int], int, int]:
-    """The tree, the common tokens with their counts, all tokens and distinct ones of `docs` (_text)."""
+
+def judged(grams: DataFrame, shorter: DataFrame) -> DataFrame:
+    """(key, ctx, n, size, log, held, scale) of `grams`; `held` and `scale` are null where the context is no state.
+
+    `shorter` (key, n, log) are the grams one token shorter, with the log probability of their last token.
+    """
+    rows = grams.join(shorter.select(F.col("key").alias("suffix"), F.col("log").alias("q")), "suffix").join(shorter.select(F.col("key").alias("ctx"), F.col("n").alias("size")), "ctx")
+    w, log_p = Window.partitionBy("ctx"), F.log("p")
+    rows = rows.withColumn("p", (F.col("n") - DISCOUNT) / F.col("size"))
+    rows = rows.withColumn("p_rest", 1 - F.sum("p").over(w)).withColumn("q_rest", F.greatest(F.lit(1e-9), 1 - F.sum(F.exp("q")).over(w)))
+    rows = rows.withColumn("beyond", F.log(F.greatest("p_rest", F.lit(1e-12)) / F.col("q_rest"))).withColumn("free", F.count("*").over(w))
+    rows = rows.withColumn("gain", F.sum(F.col("p") * (log_p - F.col("q"))).over(w) + F.col("p_rest") * F.col("beyond"))
+    state = (F.col("gain") >= MIN_DIVERGENCE) & (2 * F.col("size") * F.col("gain") > F.col("free") + BEYOND_CHANCE * F.sqrt(2 * F.col("free")))
+    return rows.select("key", "ctx", "n", "size", F.when(state, log_p).otherwise(F.col("q")).alias("log"), F.when(state, log_p - F.col("q") - F.col("beyond")).alias("held"), F.when(state, F.col("beyond")).alias("scale"))
+
+
+def weighted_grams(docs: DataFrame, tokens: DataFrame, total: int) -> tuple[DataFrame | None, int]:
+    """(key, order, n, held, scale): all grams that weigh, as continuations of `order` tokens (1: none), as states, or as both; the longest order."""
+    shorter = tokens.select("key", F.col("c").alias("n"), F.log((F.col("c") - DISCOUNT) / F.lit(float(total))).alias("log"))
+    parts, longest, order, zero, source = [], 1, 1, F.lit(0.0), docs.select("_text")
+    while order - longest < LENGTHS_WITHOUT:
+        order += 1
+        sent = docs.sparkSession.sparkContext.broadcast(Filter(shorter))
+        if order > 2:
+            source = stored(frequent_runs(source, sent, order - 1))
+        grams = stored(judged(continuation_counts(source, sent, order), shorter))
+        sent.destroy()
+        shorter, states = grams, grams.where("scale is not null")
+        if states.isEmpty():
+            continue
+        longest = order
+        parts.append(states.select("key", F.lit(order).alias("order"), "n", "held", zero.alias("scale")))
+        parts.append(states.groupBy("ctx").agg(F.first("size").alias("n"), F.first("scale").alias("scale")).select(F.col("ctx").alias("key"), F.lit(1).alias("order"), "n", zero.alias("held"), "scale"))
+    if not parts:
+        return None, longest
+    rows = reduce(DataFrame.unionByName, parts)
+    return stored(rows.groupBy("key").agg(F.max("order").alias("order"), F.max("n").alias("n"), F.sum("held").alias("held"), F.sum("scale").alias("scale"))), longest
+
+
+def learnt_tree(docs: DataFrame, counts: DataFrame) -> tuple[SuffixTree, dict[str, int], int, int, DataFrame | None]:
+    """The tree, the common tokens with their counts, all tokens and distinct ones of `docs` (_text), and the grams left to the join."""
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    common = counts.where(F.col("c") >= max(MIN_COUNT, COMMON * n)).toArrow()
-    pairs = sorted(zip(common.column(0).to_pylist(), common.column(1).to_pylist()), key=lambda x: (-x[1], x[0]))
-    tokens = dict(pairs)
-    inside = sum(c >= max(MIN_COUNT, IN_CONTEXT * n) for _, c in pairs)
-    tree = SuffixTree(tokens, n, v, inside)
-    if not inside:
-        return tree, tokens, n, v
-    sizes = np.array([c for _, c in pairs[:inside]], np.int64)
-    for order in (2, 3):
-        rows = continuation_counts(docs, tree, order).where(F.col("n") >= max(MIN_COUNT, NEXT * n)).toArrow()
-        codes, met = (np.asarray(rows.column(i).to_numpy(), np.int64) for i in (0, 1))
-        tree.add_order(codes, met, sizes)
-        if order == 2:
-            far = met >= max(MIN_COUNT, CONTEXT * n)
-            by = np.argsort(codes[far])
-            tree.contexts.append(codes[far][by])
-            sizes = met[far][by]
-    return tree, tokens, n, v
+    tokens = stored(hashed_tokens(counts))
+    common = tokens.where(F.col("c") >= max(MIN_COUNT, COMMON * n)).toArrow()
+    rows = sorted(zip(*(common.column(i).to_pylist() for i in (0, 1, 2))), key=lambda x: (-x[1], x[0]))
+    tree = SuffixTree({w: c for w, c, _ in rows}, np.array([k for *_, k in rows], np.int64).view(np.uint64), n, v)
+    held = {w: c for w, c, _ in rows}
+    grams, order = weighted_grams(docs, tokens, n) if n else (None, 1)
+    if grams is None:
+        return tree, held, n, v, None
+    grade = F.floor(8 * F.log2("n"))
+    least, room = None, CACHED
+    for g, k in sorted(((r[0], r[1]) for r in grams.groupBy(grade).count().collect()), reverse=True):
+        room -= k
+        if room < 0:
+            least = g
+            break
+    rest = None if least is None else grams.where(grade <= least)
+    tree.add((grams if least is None else grams.where(grade > least)).select("key", "held", "scale", "order").toArrow(), order, rest is None, Filter(grams))
+    return tree, held, n, v, rest
+
+
+def learn(docs: DataFrame, counts: DataFrame) -> tuple[SuffixTree, dict[str, int], int, int]:
+    return learnt_tree(docs, counts)[:4]
 
 
 def scored(docs: DataFrame, training: Column) -> DataFrame:
@@ -224,40 +353,55 @@ def scored(docs: DataFrame, training: Column) -> DataFrame:
     rows = docs.select("doc_id", text_or_empty().alias("_text"), training.alias("_training"))
     learnt = rows.where("_training")
     counts = stored(token_counts(learnt))
-    tree, tokens, n, v = learn(learnt, counts)
+    tree, tokens, n, v, grams = learnt_tree(learnt, counts)
     below, ln10 = math.log10(n + v + 1), math.log(10)
     sent = docs.sparkSession.sparkContext.broadcast((tree, np.array([math.log10(c + 1) - below for c in tokens.values()])))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    schema = f"uid bigint, doc_id {kind}, token string, n bigint, n_tokens bigint, n_known bigint, base double, score double"
+    schema = f"uid bigint, doc_id {kind}, token string, n bigint, as_next bigint, as_state bigint, n_tokens bigint, n_known bigint, base double, score double"
     names = [x.split()[0] for x in schema.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tree, base_of = sent.value
         uid = TaskContext.get().partitionId() << 36
+
+        def looked_up(owner: np.ndarray, tokens: pa.Array, *met: np.ndarray) -> pa.RecordBatch:
+            """Rows whose tokens or grams the join weighs; `met` are n, as_next, as_state."""
+            zero = np.zeros(len(owner), np.int64)
+            return pa.record_batch([pa.array(uid + owner), pa.nulls(len(owner), kind_of), tokens, *map(pa.array, met), pa.array(zero), pa.array(zero), pa.array(zero * 0.0), pa.array(zero * 0.0)], names)
+
         for batch in batches:
+            kind_of = batch.column(0).type
             for at in range(0, batch.num_rows, 500):
                 ids = batch.column(0).slice(at, 500)
                 words, start, owner = flat(batch.column(1).slice(at, 500).to_pylist())
-                k = tree.ids(words)
+                k, missed = tree.ids(words), []
                 real, known = ~start, k >= 0
-                score = np.bincount(owner[real], tree.score(k, start)[real], len(ids)) / ln10
+                score = np.bincount(owner[real], tree.score(k, start, hashes(words), missed)[real], len(ids)) / ln10
                 base = np.bincount(owner[real & known], base_of[k[real & known]], len(ids)) if len(base_of) else np.zeros(len(ids))
                 n_known, size = np.bincount(owner[real & known], minlength=len(ids)), np.bincount(owner[real], minlength=len(ids))
-                mine = uid + np.arange(len(ids))
+                mine, zero = uid + np.arange(len(ids)), pa.array(np.zeros(len(ids), np.int64))
                 # a document's own row has a key that no token can be: it matches nothing, and falls anywhere
-                yield pa.record_batch([pa.array(mine), ids, pa.array([f" {x}" for x in mine]), pa.array(np.zeros(len(ids), np.int64)), pa.array(size), pa.array(n_known), pa.array(base), pa.array(score)], names)
+                yield pa.record_batch([pa.array(mine), ids, pa.array([f" {x}" for x in mine]), zero, zero, zero, pa.array(size), pa.array(n_known), pa.array(base), pa.array(score)], names)
                 at_rare = np.flatnonzero(real & ~known)
                 rare = Counter(zip(owner[at_rare].tolist(), map(words.__getitem__, at_rare.tolist())))
                 if rare:
                     o, w = zip(*rare)
-                    zero = np.zeros(len(w), np.int64)
-                    yield pa.record_batch([pa.array(uid + np.array(o)), pa.nulls(len(w), ids.type), pa.array(w, pa.string()), pa.array(list(rare.values()), pa.int64()), pa.array(zero), pa.array(zero), pa.array(zero * 0.0), pa.array(zero * 0.0)], names)
+                    none = np.zeros(len(w), np.int64)
+                    yield looked_up(np.array(o), pa.array(w, pa.string()), np.array(list(rare.values())), none, none)
+                followed = np.append(~start[1:], False)
+                for last, key in missed:
+                    one = np.ones(len(last), np.int64)
+                    yield looked_up(owner[last], pa.array([f" g{x}" for x in key.view(np.int64).tolist()], pa.string()), one * 0, one, followed[last].astype(np.int64))
                 uid += len(ids)
 
     parts = rows.select("doc_id", "_text").mapInArrow(tidied(run), schema)
-    met = parts.join(counts.where(F.col("c") < max(MIN_COUNT, COMMON * n)).hint("shuffle_hash"), "token", "left")
+    table = counts.where(F.col("c") < max(MIN_COUNT, COMMON * n)).select("token", "c", F.lit(0.0).alias("held"), F.lit(0.0).alias("scale"))
+    if grams is not None:
+        table = table.unionByName(grams.select(F.concat(F.lit(" g"), F.col("key").cast("string")).alias("token"), F.lit(None).cast("long").alias("c"), "held", "scale"))
+    met = parts.join(table.hint("shuffle_hash"), "token", "left")
     base = F.col("base") + F.col("n") * (F.log10(F.coalesce("c", F.lit(0)) + 1.0) - F.lit(below))
-    root = F.when(F.col("c").isNull(), F.lit(tree.unknown)).otherwise(F.log((F.col("c") - DISCOUNT) / F.lit(float(max(1, n))))) / ln10
+    root = F.when(F.col("c").isNull(), F.lit(tree.unknown)).otherwise(F.log((F.col("c") - DISCOUNT) / F.lit(float(max(1, n)))))
+    added = F.col("n") * root + F.col("as_next") * F.coalesce("held", F.lit(0.0)) + F.col("as_state") * F.coalesce("scale", F.lit(0.0))
     known = F.col("n_known") + F.when(F.col("c").isNotNull(), F.col("n")).otherwise(0)
-    out = met.groupBy("uid").agg(F.max("doc_id").alias("doc_id"), F.sum("n_tokens").alias("n_tokens"), F.sum(known).alias("n_known"), F.sum(base).alias("base_score"), F.sum(F.col("score") + F.col("n") * root).alias("score"))
+    out = met.groupBy("uid").agg(F.max("doc_id").alias("doc_id"), F.sum("n_tokens").alias("n_tokens"), F.sum(known).alias("n_known"), F.sum(base).alias("base_score"), F.sum(F.col("score") + added / ln10).alias("score"))
     return out.select("doc_id", "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score")

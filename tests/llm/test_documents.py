@@ -213,6 +213,20 @@ def test_states_sum_to_one(corpus):
         assert total == pytest.approx(1, abs=1e-6)
 
 
+def test_contexts_follow_the_corpus_and_not_shares_of_it(corpus, monkeypatch):
+    """A context of three tokens decides what follows, among so many other tokens that none of its grams has a share; joined or broadcast, it counts."""
+    rnd = random.Random(17)
+    cue = [f"{a} mid dle {b}" for a, b in (("red", "one"), ("blue", "two")) for _ in range(12)]
+    filler = [" ".join(f"w{rnd.randrange(40_000)}" for _ in range(400)) for _ in range(300)]
+    docs = [*filler, *cue, "red mid dle one", "red mid dle two"]
+    new, got = F.col("doc_id") >= len(docs) - 2, {}
+    for cached in (1_000_000, 0):
+        monkeypatch.setattr(suffix_tree_lm, "CACHED", cached)
+        got[cached] = {r["doc_id"]: r["score"] for r in suffix_tree_lm.scored(corpus(docs), ~new).collect()}
+        assert got[cached][len(docs) - 2] - got[cached][len(docs) - 1] > 1
+    assert got[0] == pytest.approx(got[1_000_000])
+
+
 def bag_of(t):
     w = (t or "").lower().split()
     return Counter(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4)))
