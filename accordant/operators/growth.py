@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import heapq
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -35,7 +35,7 @@ class Voting:
     down: float = -1
     weights: dict[int, float] = field(default_factory=dict)  # by system; 1 where absent
     theta: float = 0  # a merge needs a score above it
-    memo: bool = True
+    memo: bool | None = None  # stored votes; None: `consensus` and `merge_log` use them where they stay right
     early_stop: bool = True
     view: str = "twin"  # mentions doubled; keep: as they are; strip: single mentions unseen
     represented: str = "any"  # an entity counts as known to a component by any, or by all, of its mentions
@@ -50,6 +50,11 @@ class Voting:
     def sparse(self) -> bool:
         return self.measure == "link" and self.view == "twin" and self.granularity == "binary" and self.represented == "any" and self.theta >= 0 and self.up > 0 >= self.down and all(w >= 0 for w in self.weights.values())
 
+    @property
+    def settled(self) -> Voting:
+        """Votes are stored only if asked for by name, or for the link measure with doubled mentions: there they never change."""
+        return self if self.memo is not None else replace(self, memo=self.measure == "link" and self.view == "twin")
+
     def weight(self, system: int) -> float:
         return self.weights.get(system, 1)
 
@@ -208,7 +213,7 @@ def dense_growth(systems: dict[int, dict[int, int]], mentions: list[int], v: Vot
     parts = {s: Component(e, mentions, v) for s, e in systems.items()}
     owner, alive, memo, log = {m: m for m in mentions}, sorted(mentions), {}, []
     ceiling = v.up * sum(v.weight(s) for s in parts) if v.granularity == "binary" else None
-    remember = v.memo and v.granularity == "binary"
+    remember = v.memo is not False and v.granularity == "binary"
     step = 0
     while True:
         step, scored, best = step + 1, 0, None
@@ -315,7 +320,7 @@ def consensus(resp: DataFrame, voting: Voting | None = None, engine: str = "auto
     With `split`, for link votes, documents are first cut into the connected components of their co-entity graph, which
     grow apart with the same result; so one huge document does not end in one task.
     """
-    v = voting or Voting(**options)
+    v = (voting or Voting(**options)).settled
     sparse = _use_sparse(v, engine)
 
     def grow(group: tuple, columns: dict[str, list]) -> Iterator[tuple]:
@@ -335,7 +340,7 @@ def consensus(resp: DataFrame, voting: Voting | None = None, engine: str = "auto
 
 def merge_log(resp: DataFrame, voting: Voting | None = None, engine: str = "auto", **options) -> DataFrame:
     """MERGELOG (doc_id, iter, c1, c2, score, n_scored): each merge, and a last row, without entities, for the end."""
-    v = voting or Voting(**options)
+    v = (voting or Voting(**options)).settled
     sparse = _use_sparse(v, engine)
 
     def grow(group: tuple, columns: dict[str, list]) -> Iterator[tuple]:

@@ -6,7 +6,7 @@ import random
 import pytest
 
 from accordant.operators.assign import best_alignment
-from accordant.operators.growth import Voting, dense_growth, sparse_growth
+from accordant.operators.growth import Voting, consensus, dense_growth, merge_log, sparse_growth
 
 
 def naive_f(entity_of, clusters, v):
@@ -114,6 +114,19 @@ def test_memo_differs_at_times_for_the_alignment():
     assert differ > 0
 
 
+@pytest.mark.parametrize("measure, view", [("link", "keep"), ("b3", "twin"), ("ceafe", "twin"), ("avg3", "twin")])
+def test_queries_store_no_votes_that_go_stale(spark, measure, view):
+    """Without `memo` by name, what comes out is the plain greedy, with the stale b3 vote and where the alignment goes astray."""
+    docs = list(documents(60, 8, seed=5))
+    rows = [(i, s, m, e) for i, (systems, _) in enumerate(docs) for s, of in systems.items() for m, e in of.items()]
+    resp = spark.createDataFrame(rows, "doc_id bigint, system_id int, mention_id bigint, entity_id bigint")
+    want = {(i, m): c for i, (systems, mentions) in enumerate(docs) for m, c in dense_growth(systems, mentions, Voting(measure=measure, view=view, memo=False))[0].items()}
+    for options in ({"measure": measure, "view": view}, {"voting": Voting(measure=measure, view=view)}):
+        assert {(r["doc_id"], r["mention_id"]): r["entity_id"] for r in consensus(resp, **options).collect()} == want
+    runs = [sum(r["n_scored"] for r in merge_log(resp, measure=measure, view=view, **memo).collect()) for memo in ({}, {"memo": True})]
+    assert runs[0] > runs[1]
+
+
 def test_counters_follow_the_formulas():
     for n in (1, 2, 5, 9):
         systems, mentions = {1: dict.fromkeys(range(n), 0)}, list(range(n))
