@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 import ctypes
+import pickle
 import sys
 import tempfile
 import uuid
 
 import pyarrow as pa
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -99,6 +101,20 @@ def tidied(run):
     return wrapped
 
 
+class Sent:
+    """A value for the workers, classes of this package included: they need no copy of it.  Its size must be bounded."""
+
+    def __init__(self, spark: SparkSession, value) -> None:
+        self.bytes = spark.sparkContext.broadcast(cloudpickle.dumps(value))
+
+    def get(self):
+        """The value; a task asks once."""
+        return pickle.loads(self.bytes.value)
+
+    def destroy(self) -> None:
+        self.bytes.destroy()
+
+
 def process_cache(key, build):
     """One value a worker process, kept over tasks when Spark reuses the worker."""
     held = sys.__dict__.setdefault("_accordant_held", {})

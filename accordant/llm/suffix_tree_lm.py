@@ -2,8 +2,9 @@
 
 Symbols are the tokens of the training texts and one for all others.  States are contexts of any number of tokens.  A
 context becomes a state when its next-symbol distribution diverges from that of its parent (the context without its first
-token) beyond chance.  Contexts grow by a token until LENGTHS_WITHOUT lengths in a row gave no state.  A token is scored by the
-longest state that its history ends in.
+token) beyond chance.  A context is lengthened by a token while what follows it is open (apart from its most frequent
+continuation it has MIN_COUNT others) and it, or the one a token shorter, is a state; nothing else bounds its length.  A token
+is scored by the longest state that its history ends in.
 
 The root discounts each count and gives what that frees to unknown tokens.  Any other state holds the next symbols that it
 met MIN_COUNT times, discounted likewise, and passes the rest of its mass to its parent, scaled so that all sums to 1.
@@ -29,10 +30,13 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import LOWER, UPPER, stored, text_or_empty, tidied
+from .common import LOWER, UPPER, Sent, stored, text_or_empty, tidied
+from .word_bpe import blocks
 
-#: Least share of all tokens of a token that is broadcast, and the most grams that are.  Others are joined.
-COMMON, CACHED = 1e-5, 1_000_000
+#: The most tokens and the most grams that are broadcast, the frequent ones first.  Others are joined.
+COMMON, CACHED = 300_000, 1_000_000
+#: A token with this share of all tokens, as a context, is dealt out over so many parts that none has more.
+HOT = 1e-4
 #: Least count of a continuation (a context with what follows) that a state holds.
 MIN_COUNT = 4
 #: Most bits of a filter, as a power of two.
@@ -41,9 +45,12 @@ FILTER_BITS = 27
 #: Nats by which a state must differ from its parent, and by how many deviations its likelihood ratio must beat chance.
 MIN_DIVERGENCE, BEYOND_CHANCE = 0.005, 3.0
 
-#: Lengths in a row without any state in the corpus after which contexts grow no more.
+#: A context is lengthened until so many lengths in a row, its own the last, are no states.
 LENGTHS_WITHOUT = 2
 
+#: Texts that a worker takes at once, and their characters.
+SLICE_TEXTS, SLICE_CHARS = 500, 2_000_000
+
 #: Taken off each count that a state holds.
 DISCOUNT = 0.5
 
@@ -195,6 +202,15 @@ def hashed_tokens(counts: DataFrame) -> DataFrame:
     return counts.where(F.col("c") >= MIN_COUNT).select("token", "c").mapInArrow(run, "token string, c bigint, key bigint")
 
 
+def slices(batch: pa.RecordBatch, column: int) -> Iterator[tuple[pa.RecordBatch, list[str]]]:
+    """Rows of a batch with their texts, a bounded number and size at a time; a text is never cut."""
+    for at in range(0, batch.num_rows, SLICE_TEXTS):
+        rows = batch.slice(at, SLICE_TEXTS)
+        texts = rows.column(column).to_pylist()
+        for part in blocks(texts, SLICE_CHARS):
+            yield rows.slice(part.start, part.stop - part.start), texts[part]
+
+
 def token_runs(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Hashes of the tokens in a row, and where a text or a run starts, from texts or from runs of hashes."""
     if pa.types.is_list(batch.column(0).type):
@@ -203,124 +219,191 @@ def token_runs(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]
         start[np.cumsum(size) - size] = True
         yield batch.column(0).flatten().to_numpy().view(np.uint64), start
         return
-    for at in range(0, batch.num_rows, 500):
-        words, start, _ = flat(batch.column(0)[at : at + 500].to_pylist())
+    for _, texts in slices(batch, 0):
+        words, start, _ = flat(texts)
         yield hashes(words), start
 
 
-def frequent_ends(h: np.ndarray, start: np.ndarray, known: Filter, order: int) -> tuple[np.ndarray, np.ndarray]:
-    """Keys of the grams of `order` tokens that end at each position, and where such a gram is in `known`."""
-    key = h
-    for _ in range(order - 1):
-        key = longer(key, h)
-    return key, known(key) & (place_in_text(start) >= order - 1)
+def signed(x: np.ndarray) -> pa.Array:
+    return pa.array(x.view(np.int64))
+
+
+def pair_counts(docs: DataFrame, frequent: Sent, hot: Sent) -> DataFrame:
+    """(ctx, suffix, key, n): pairs of tokens met MIN_COUNT times, of tokens that are as frequent (`frequent`, a filter).
+
+    A worker sends what follows a context as one list, so the context travels once.  What follows a hot one (`hot` has
+    hashes and bits) is dealt out by that many bits of the follower's hash.
+    """
+    schema = "ctx bigint, part int, last array<bigint>, n array<int>"
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, (hot_keys, hot_bits) = frequent.get(), hot.get()
+        met: list[tuple[np.ndarray, np.ndarray]] = []
+
+        def rows() -> pa.RecordBatch:
+            ctx, last = (np.concatenate(x) for x in zip(*met))
+            met.clear()
+            _, first, n = np.unique(ctx * _STEP + last, return_index=True, return_counts=True)
+            ctx, last = ctx[first], last[first]
+            place = found_in(hot_keys, ctx)
+            bits = np.where(place >= 0, hot_bits[place] if len(hot_bits) else 0, 0).astype(np.uint64)
+            part = np.where(bits > 0, last >> (np.uint64(64) - np.maximum(bits, np.uint64(1))), np.uint64(0))
+            by = np.lexsort((part, ctx))
+            ctx, last, part, n = ctx[by], last[by], part[by], n[by]
+            edge = np.flatnonzero(np.concatenate([[True], (ctx[1:] != ctx[:-1]) | (part[1:] != part[:-1])]))
+            offsets = pa.array(np.append(edge, len(ctx)), pa.int32())
+            lists = [pa.ListArray.from_arrays(offsets, x) for x in (signed(last), pa.array(n, pa.int32()))]
+            return pa.record_batch([signed(ctx[edge]), pa.array(part[edge].astype(np.int32)), *lists], ["ctx", "part", "last", "n"])
+
+        for batch in batches:
+            for h, start in token_runs(batch):
+                fit = known(h)
+                fit = np.flatnonzero(fit & before(fit) & ~start)
+                met.append((before(h)[fit], h[fit]))
+                if sum(len(x[0]) for x in met) > 2_000_000:
+                    yield rows()
+        if sum(len(x[0]) for x in met):
+            yield rows()
+
+    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ctx, last = (b.column(i).to_numpy().view(np.uint64) for i in (0, 1))
+            yield pa.record_batch([b.column(0), b.column(1), signed(ctx * _STEP + last), b.column(2)], ["ctx", "suffix", "key", "n"])
+
+    lists = docs.select("_text").mapInArrow(tidied(run), schema).repartition("ctx", "part")
+    pairs = lists.select("ctx", "part", F.inline(F.arrays_zip("last", "n"))).groupBy("ctx", "part", "last").agg(F.sum("n").alias("n")).where(F.col("n") >= MIN_COUNT)
+    return pairs.select("ctx", "last", "n").mapInArrow(keyed, "ctx bigint, suffix bigint, key bigint, n bigint")
 
 
-def frequent_runs(source: DataFrame, sent, order: int) -> DataFrame:
-    """(h): tokens, as hashes, of each unbroken run of at least two grams of `order` tokens that are frequent.
+def frequent_runs(docs: DataFrame, pairs: Sent) -> DataFrame:
+    """(h): tokens, as hashes, of each unbroken run of at least two frequent pairs.
 
     Any longer frequent gram lies in one run, and only one at each place, so longer grams are counted in the runs alone.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = pairs.get()
         for batch in batches:
             for h, start in token_runs(batch):
-                _, fit = frequent_ends(h, start, sent.value, order)
+                fit = known(longer(h, h)) & ~start
                 edge = np.diff(np.concatenate([[0], fit.astype(np.int8), [0]]))
                 first, end = np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)
                 long = end - first > 1
-                first, end = first[long] - order + 1, end[long]
+                first, end = first[long] - 1, end[long]
                 size = end - first
                 offset = np.concatenate([[0], np.cumsum(size)])
                 at = np.repeat(first - offset[:-1], size) + np.arange(offset[-1])
-                yield pa.record_batch([pa.ListArray.from_arrays(pa.array(offset, pa.int32()), pa.array(h[at].view(np.int64)))], ["h"])
+                yield pa.record_batch([pa.ListArray.from_arrays(pa.array(offset, pa.int32()), signed(h[at]))], ["h"])
 
-    return source.mapInArrow(tidied(run), "h array<bigint>")
+    return docs.select("_text").mapInArrow(tidied(run), "h array<bigint>")
 
 
-def continuation_counts(source: DataFrame, sent, order: int) -> DataFrame:
-    """(ctx, suffix, key, n): grams of `order` tokens in texts or runs met MIN_COUNT times; and they without their last, their first token.
+def longer_counts(runs: DataFrame, opened: Sent, order: int) -> DataFrame:
+    """(ctx, suffix, key, n): grams of `order` tokens met MIN_COUNT times, and, with key = ctx, their contexts.
 
-    `sent` has the shorter grams met as often; a gram can't be frequent when one of those it is made of is not.
+    Counted are contexts whose shorter one is open; `opened` has filters of the open ones and of what follows them.
     """
-    # of two tokens, the last one follows from the gram and the first, so it need not travel
-    names = ["ctx", "key"] if order == 2 else ["ctx", "suffix", "key"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        met = []
+        (open_contexts, follow), met = opened.get(), []
 
-        def row() -> pa.RecordBatch:
+        def rows() -> pa.RecordBatch:
             ctx, suffix, key = (np.concatenate(x) for x in zip(*met))
             met.clear()
             key, first, n = np.unique(key, return_index=True, return_counts=True)
-            columns = [ctx[first], key] if order == 2 else [ctx[first], suffix[first], key]
-            return pa.record_batch([pa.array(x.view(np.int64)) for x in columns] + [pa.array(n)], [*names, "n"])
+            return pa.record_batch([signed(ctx[first]), signed(suffix[first]), signed(key), pa.array(n)], ["ctx", "suffix", "key", "n"])
 
         for batch in batches:
             for h, start in token_runs(batch):
-                suffix, fit = frequent_ends(h, start, sent.value, order - 1)
-                fit = np.flatnonzero(fit & before(fit) & ~start)
-                ctx, last = before(suffix)[fit], h[fit]
-                met.append((ctx, suffix[fit], ctx * _STEP + last))
+                at, parent, suffix = place_in_text(start), h, h
+                for k in range(2, order):
+                    parent, suffix = suffix, longer(suffix, h)
+                # at a position: `suffix` is the gram of order - 1 tokens that ends there, `parent` the one a token shorter
+                fit = (at >= order - 2) & open_contexts(parent)
+                if order > 3:  # pairs have all been counted
+                    here = np.flatnonzero(fit)
+                    met.append((suffix[here], suffix[here], suffix[here]))
+                fit = np.flatnonzero(before(fit) & (at >= order - 1) & follow(suffix))
+                ctx = before(suffix)[fit]
+                met.append((ctx, suffix[fit], ctx * _STEP + h[fit]))
                 if sum(len(x[0]) for x in met) > 2_000_000:
-                    yield row()
-        if met:
-            yield row()
-
-    def with_last(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            ctx, key = (b.column(i).to_numpy().view(np.uint64) for i in (0, 1))
-            yield pa.record_batch([b.column(0), pa.array((key - ctx * _STEP).view(np.int64)), b.column(1), b.column(2)], ["ctx", "suffix", "key", "n"])
+                    yield rows()
+        if sum(len(x[0]) for x in met):
+            yield rows()
 
-    rows = source.mapInArrow(tidied(run), ", ".join(f"{c} bigint" for c in [*names, "n"]))
-    rows = rows.groupBy("key").agg(*(F.first(c).alias(c) for c in names[:-1]), F.sum("n").alias("n")).where(F.col("n") >= MIN_COUNT)
-    schema = "ctx bigint, suffix bigint, key bigint, n bigint"
-    return rows.select("ctx", "key", "n").mapInArrow(with_last, schema) if order == 2 else rows.select("ctx", "suffix", "key", "n")
+    counts = runs.mapInArrow(tidied(run), "ctx bigint, suffix bigint, key bigint, n bigint")
+    return counts.groupBy("key").agg(F.first("ctx").alias("ctx"), F.first("suffix").alias("suffix"), F.sum("n").alias("n")).where(F.col("n") >= MIN_COUNT)
 
 
-def judged(grams: DataFrame, shorter: DataFrame) -> DataFrame:
-    """(key, ctx, n, size, log, held, scale) of `grams`; `held` and `scale` are null where the context is no state.
+def judged(grams: DataFrame, shorter: DataFrame, sizes: DataFrame) -> DataFrame:
+    """(key, ctx, n, size, log, held, scale, age) of `grams`; `held` and `scale` are null where the context is no state.
 
-    `shorter` (key, n, log) are the grams one token shorter, with the log probability of their last token.
+    `shorter` (key, log, age) are the grams one token shorter, with the log probability of their last token and the number
+    of lengths since a state of their context; `sizes` (key, n) counts the contexts.  `open` says that a context can be lengthened.
     """
-    rows = grams.join(shorter.select(F.col("key").alias("suffix"), F.col("log").alias("q")), "suffix").join(shorter.select(F.col("key").alias("ctx"), F.col("n").alias("size")), "ctx")
+    rows = grams.join(shorter.select(F.col("key").alias("suffix"), F.col("log").alias("q"), F.col("age").alias("age_before")), "suffix").join(sizes.select(F.col("key").alias("ctx"), F.col("n").alias("size")), "ctx")
     w, log_p = Window.partitionBy("ctx"), F.log("p")
-    rows = rows.withColumn("p", (F.col("n") - DISCOUNT) / F.col("size"))
+    rows = rows.withColumn("p", (F.col("n") - DISCOUNT) / F.col("size")).withColumn("most", F.max("n").over(w))
     rows = rows.withColumn("p_rest", 1 - F.sum("p").over(w)).withColumn("q_rest", F.greatest(F.lit(1e-9), 1 - F.sum(F.exp("q")).over(w)))
     rows = rows.withColumn("beyond", F.log(F.greatest("p_rest", F.lit(1e-12)) / F.col("q_rest"))).withColumn("free", F.count("*").over(w))
     rows = rows.withColumn("gain", F.sum(F.col("p") * (log_p - F.col("q"))).over(w) + F.col("p_rest") * F.col("beyond"))
     state = (F.col("gain") >= MIN_DIVERGENCE) & (2 * F.col("size") * F.col("gain") > F.col("free") + BEYOND_CHANCE * F.sqrt(2 * F.col("free")))
-    return rows.select("key", "ctx", "n", "size", F.when(state, log_p).otherwise(F.col("q")).alias("log"), F.when(state, log_p - F.col("q") - F.col("beyond")).alias("held"), F.when(state, F.col("beyond")).alias("scale"))
+    age = F.when(state, F.lit(0)).otherwise(F.col("age_before") + 1)
+    goes_on = (age < LENGTHS_WITHOUT) & (F.col("size") - F.col("most") >= MIN_COUNT)
+    return rows.select("key", "ctx", "n", "size", F.when(state, log_p).otherwise(F.col("q")).alias("log"), F.when(state, log_p - F.col("q") - F.col("beyond")).alias("held"), F.when(state, F.col("beyond")).alias("scale"), age.alias("age"), goes_on.alias("open"))
 
 
 def weighted_grams(docs: DataFrame, tokens: DataFrame, total: int) -> tuple[DataFrame | None, int]:
     """(key, order, n, held, scale): all grams that weigh, as continuations of `order` tokens (1: none), as states, or as both; the longest order."""
-    shorter = tokens.select("key", F.col("c").alias("n"), F.log((F.col("c") - DISCOUNT) / F.lit(float(total))).alias("log"))
-    parts, longest, order, zero, source = [], 1, 1, F.lit(0.0), docs.select("_text")
-    while order - longest < LENGTHS_WITHOUT:
+    spark = docs.sparkSession
+    hot = tokens.where(F.col("c") > HOT * total).select("key", F.ceil(F.log2(F.col("c") / (HOT * total))).alias("bits")).toArrow()
+    hot_keys, hot_bits = hot.column(0).to_numpy().view(np.uint64), hot.column(1).to_numpy()
+    by = np.argsort(hot_keys)
+    sent = [Sent(spark, Filter(tokens)), Sent(spark, (hot_keys[by], hot_bits[by]))]
+    roots = tokens.select("key", F.col("c").alias("n"), F.log((F.col("c") - DISCOUNT) / F.lit(float(total))).alias("log"), F.lit(0).alias("age"))
+    grams = stored(judged(pair_counts(docs, *sent), roots, roots))
+    parts, longest, order, zero, runs, sizes = [], 1, 2, F.lit(0.0), None, grams
+    while True:
+        states = grams.where("scale is not null")
+        if not states.isEmpty():
+            longest = order
+            parts.append(states.select("key", F.lit(order).alias("order"), "n", "held", zero.alias("scale")))
+            parts.append(states.groupBy("ctx").agg(F.first("size").alias("n"), F.first("scale").alias("scale")).select(F.col("ctx").alias("key"), F.lit(1).alias("order"), "n", zero.alias("held"), "scale"))
+        going = grams.where("open")
+        if going.isEmpty():
+            break
+        for s in sent:
+            s.destroy()
+        if runs is None:
+            pairs = Sent(spark, Filter(grams))
+            runs = stored(frequent_runs(docs, pairs))
+            pairs.destroy()
         order += 1
-        sent = docs.sparkSession.sparkContext.broadcast(Filter(shorter))
-        if order > 2:
-            source = stored(frequent_runs(source, sent, order - 1))
-        grams = stored(judged(continuation_counts(source, sent, order), shorter))
-        sent.destroy()
-        shorter, states = grams, grams.where("scale is not null")
-        if states.isEmpty():
-            continue
-        longest = order
-        parts.append(states.select("key", F.lit(order).alias("order"), "n", "held", zero.alias("scale")))
-        parts.append(states.groupBy("ctx").agg(F.first("size").alias("n"), F.first("scale").alias("scale")).select(F.col("ctx").alias("key"), F.lit(1).alias("order"), "n", zero.alias("held"), "scale"))
+        sent = [Sent(spark, (Filter(going.select(F.col("ctx").alias("key")).distinct()), Filter(going)))]
+        counts = stored(longer_counts(runs, sent[0], order))
+        grams = stored(judged(counts.where("key <> ctx"), going, sizes if order == 3 else counts.where("key = ctx")))
     if not parts:
         return None, longest
     rows = reduce(DataFrame.unionByName, parts)
     return stored(rows.groupBy("key").agg(F.max("order").alias("order"), F.max("n").alias("n"), F.sum("held").alias("held"), F.sum("scale").alias("scale"))), longest
 
 
+def least_grade(table: DataFrame, grade: Column, room: int) -> int | None:
+    """The grade of frequency up to which rows are left out, so that at most `room` are above; None: all fit."""
+    for g, k in sorted(((r[0], r[1]) for r in table.groupBy(grade).count().collect()), reverse=True):
+        room -= k
+        if room < 0:
+            return g
+    return None
+
+
 def learnt_tree(docs: DataFrame, counts: DataFrame) -> tuple[SuffixTree, dict[str, int], int, int, DataFrame | None]:
     """The tree, the common tokens with their counts, all tokens and distinct ones of `docs` (_text), and the grams left to the join."""
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     tokens = stored(hashed_tokens(counts))
-    common = tokens.where(F.col("c") >= max(MIN_COUNT, COMMON * n)).toArrow()
+    grade = F.floor(8 * F.log2("c"))
+    least = least_grade(tokens, grade, COMMON)
+    common = (tokens if least is None else tokens.where(grade > least)).toArrow()
     rows = sorted(zip(*(common.column(i).to_pylist() for i in (0, 1, 2))), key=lambda x: (-x[1], x[0]))
     tree = SuffixTree({w: c for w, c, _ in rows}, np.array([k for *_, k in rows], np.int64).view(np.uint64), n, v)
     held = {w: c for w, c, _ in rows}
@@ -328,12 +411,7 @@ def learnt_tree(docs: DataFrame, counts: DataFrame) -> tuple[SuffixTree, dict[st
     if grams is None:
         return tree, held, n, v, None
     grade = F.floor(8 * F.log2("n"))
-    least, room = None, CACHED
-    for g, k in sorted(((r[0], r[1]) for r in grams.groupBy(grade).count().collect()), reverse=True):
-        room -= k
-        if room < 0:
-            least = g
-            break
+    least = least_grade(grams, grade, CACHED)
     rest = None if least is None else grams.where(grade <= least)
     tree.add((grams if least is None else grams.where(grade > least)).select("key", "held", "scale", "order").toArrow(), order, rest is None, Filter(grams))
     return tree, held, n, v, rest
@@ -355,13 +433,13 @@ def scored(docs: DataFrame, training: Column) -> DataFrame:
     counts = stored(token_counts(learnt))
     tree, tokens, n, v, grams = learnt_tree(learnt, counts)
     below, ln10 = math.log10(n + v + 1), math.log(10)
-    sent = docs.sparkSession.sparkContext.broadcast((tree, np.array([math.log10(c + 1) - below for c in tokens.values()])))
+    sent = Sent(docs.sparkSession, (tree, np.array([math.log10(c + 1) - below for c in tokens.values()])))
     kind = docs.schema["doc_id"].dataType.simpleString()
     schema = f"uid bigint, doc_id {kind}, token string, n bigint, as_next bigint, as_state bigint, n_tokens bigint, n_known bigint, base double, score double"
     names = [x.split()[0] for x in schema.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree, base_of = sent.value
+        tree, base_of = sent.get()
         uid = TaskContext.get().partitionId() << 36
 
         def looked_up(owner: np.ndarray, tokens: pa.Array, *met: np.ndarray) -> pa.RecordBatch:
@@ -371,9 +449,9 @@ def scored(docs: DataFrame, training: Column) -> DataFrame:
 
         for batch in batches:
             kind_of = batch.column(0).type
-            for at in range(0, batch.num_rows, 500):
-                ids = batch.column(0).slice(at, 500)
-                words, start, owner = flat(batch.column(1).slice(at, 500).to_pylist())
+            for part, texts in slices(batch, 1):
+                ids = part.column(0)
+                words, start, owner = flat(texts)
                 k, missed = tree.ids(words), []
                 real, known = ~start, k >= 0
                 score = np.bincount(owner[real], tree.score(k, start, hashes(words), missed)[real], len(ids)) / ln10
@@ -395,7 +473,7 @@ def scored(docs: DataFrame, training: Column) -> DataFrame:
                 uid += len(ids)
 
     parts = rows.select("doc_id", "_text").mapInArrow(tidied(run), schema)
-    table = counts.where(F.col("c") < max(MIN_COUNT, COMMON * n)).select("token", "c", F.lit(0.0).alias("held"), F.lit(0.0).alias("scale"))
+    table = counts.where(F.col("c") < min(tokens.values(), default=1 << 62)).select("token", "c", F.lit(0.0).alias("held"), F.lit(0.0).alias("scale"))
     if grams is not None:
         table = table.unionByName(grams.select(F.concat(F.lit(" g"), F.col("key").cast("string")).alias("token"), F.lit(None).cast("long").alias("c"), "held", "scale"))
     met = parts.join(table.hint("shuffle_hash"), "token", "left")

@@ -227,6 +227,68 @@ def test_contexts_follow_the_corpus_and_not_shares_of_it(corpus, monkeypatch):
     assert got[0] == pytest.approx(got[1_000_000])
 
 
+class BruteTree:
+    """The suffix tree by its definition, from counts of all grams of the training texts."""
+
+    def __init__(self, texts, longest=9):
+        lm = suffix_tree_lm
+        self.n, seqs = Counter(), [["", *tokens(t)] for t in texts]
+        for s in seqs:
+            for k in range(1, longest + 1):
+                self.n.update(tuple(s[i : i + k]) for i in range(k == 1, len(s) - k + 1))
+        self.total, self.vocabulary = sum(len(s) - 1 for s in seqs), len({w for s in seqs for w in s})
+        follow = {}
+        for g, c in self.n.items():
+            if len(g) > 1 and c >= lm.MIN_COUNT:
+                follow.setdefault(g[:-1], []).append(g[-1])
+        self.beyond, age = {}, {(): 0}
+        for ctx in sorted(follow, key=len):
+            parent = ctx[1:]
+            if parent not in age or age[parent] >= lm.LENGTHS_WITHOUT or (parent and self.n[parent] - max(self.n[*parent, a] for a in follow[parent]) < lm.MIN_COUNT):
+                continue
+            p = {a: (self.n[*ctx, a] - lm.DISCOUNT) / self.n[ctx] for a in follow[ctx]}
+            q = {a: self.log(parent, a) for a in p}
+            rest, q_rest = 1 - sum(p.values()), max(1e-9, 1 - sum(map(math.exp, q.values())))
+            beyond = math.log(max(rest, 1e-12) / q_rest)
+            gain = sum(x * (math.log(x) - q[a]) for a, x in p.items()) + rest * beyond
+            state = gain >= lm.MIN_DIVERGENCE and 2 * self.n[ctx] * gain > len(p) + lm.BEYOND_CHANCE * math.sqrt(2 * len(p))
+            age[ctx] = 0 if state else age[parent] + 1
+            if state:
+                self.beyond[ctx] = beyond
+
+    def log(self, history, a):
+        """By the longest state that the history ends in."""
+        if not history:
+            c = self.n[(a,)]
+            return math.log((c - suffix_tree_lm.DISCOUNT) / self.total if c else suffix_tree_lm.DISCOUNT * self.vocabulary / self.total)
+        if history in self.beyond:
+            c = self.n[*history, a]
+            if c >= suffix_tree_lm.MIN_COUNT:
+                return math.log((c - suffix_tree_lm.DISCOUNT) / self.n[history])
+            return self.beyond[history] + self.log(history[1:], a)
+        return self.log(history[1:], a)
+
+    def score(self, text, longest=8):
+        s = ["", *tokens(text)]
+        return sum(self.log(tuple(s[max(0, i - longest) : i]), s[i]) for i in range(1, len(s))) / math.log(10)
+
+
+def test_scores_are_those_of_a_brute_tree(corpus, edges, monkeypatch):
+    rnd = random.Random(19)
+    words = ["le", "la", "de", "un", "et"]
+    cue = [f"{a} mid dle {b}" for a, b in (("red", "one"), ("blue", "two")) for _ in range(12)]
+    docs = [*edges, *cue, *(" ".join(rnd.choice(words[: 2 + i % 4]) for _ in range(40)) for i in range(60)), "red mid dle one la", "blue mid dle one"]
+    docs += ["a passage that is met again and again word for word"] * 9 + ["so a passage that is met again but not word for word"] * 3
+    aside = F.col("doc_id") % 5 == 0
+    brute = BruteTree([t for i, t in enumerate(docs) if i % 5])
+    assert max(map(len, brute.beyond)) > 2
+    monkeypatch.setattr(suffix_tree_lm, "COMMON", 6)
+    monkeypatch.setattr(suffix_tree_lm, "CACHED", 9)
+    monkeypatch.setattr(suffix_tree_lm, "HOT", 0.05)
+    for r in suffix_tree_lm.scored(corpus(docs), ~aside).collect():
+        assert r["score"] == pytest.approx(brute.score(docs[r["doc_id"]]), abs=1e-6), docs[r["doc_id"]][:80]
+
+
 def bag_of(t):
     w = (t or "").lower().split()
     return Counter(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4)))
