@@ -34,11 +34,13 @@ from .common import LOWER, UPPER, Sent, stored, text_or_empty, tidied
 from .word_bpe import blocks
 
 #: The most tokens and the most grams that are broadcast, the frequent ones first.  Others are joined.
-COMMON, CACHED = 300_000, 1_000_000
-#: A token with this share of all tokens, as a context, is dealt out over so many parts that none has more.
-HOT = 1e-4
+COMMON, CACHED = 300_000, 2_000_000
+#: What follows a common token met more often than this is dealt out over so many parts that each has about as many.
+HOT = 1_000_000
 #: Least count of a continuation (a context with what follows) that a state holds.
-MIN_COUNT = 4
+MIN_COUNT = 8
+#: Pairs or grams that a worker counts at once.
+COUNT_AT_ONCE = 2_000_000
 #: Most bits of a filter, as a power of two.
 FILTER_BITS = 27
 
@@ -75,6 +77,22 @@ def hashes(words: list[str]) -> np.ndarray:
     return (np.fromiter(map(hash, words), np.int64, len(words)).view(np.uint64) + _SHIFT) * _STEP
 
 
+class Codes:
+    """64-bit codes of tokens: small numbers for the common ones, which compress, and hashes for all others."""
+
+    def __init__(self, common: list[str]) -> None:
+        self.place = {w: i for i, w in enumerate(common)}
+
+    def ids(self, words: list[str]) -> np.ndarray:
+        return np.fromiter(map(self.place.get, words, repeat(-1)), np.int64, len(words))
+
+    def __call__(self, words: list[str], ids: np.ndarray | None = None) -> np.ndarray:
+        ids = self.ids(words) if ids is None else ids
+        out, rare = ids.view(np.uint64) + np.uint64(1), np.flatnonzero(ids < 0)
+        out[rare] = hashes([words[i] for i in rare])
+        return out
+
+
 def before(x: np.ndarray) -> np.ndarray:
     return np.concatenate([x[:1], x[:-1]])
 
@@ -119,8 +137,8 @@ class Filter:
 class SuffixTree:
     """What is broadcast of the tree: the common tokens with their root, the frequent grams with their weights."""
 
-    def __init__(self, tokens: dict[str, int], hashed: np.ndarray, total: int, vocabulary: int) -> None:
-        self.place, self.hashed = {w: i for i, w in enumerate(tokens)}, hashed
+    def __init__(self, tokens: dict[str, int], total: int, vocabulary: int) -> None:
+        self.codes = Codes(list(tokens))
         count = np.fromiter(tokens.values(), np.float64, len(tokens))
         self.root = np.log((count - DISCOUNT) / max(1, total))
         self.unknown = math.log(DISCOUNT * vocabulary / total) if total else 0.0
@@ -130,9 +148,6 @@ class SuffixTree:
         self.known: Filter | None = None
         self.whole = True  # no gram is left to the join
 
-    def ids(self, words: list[str]) -> np.ndarray:
-        return np.fromiter(map(self.place.get, words, repeat(-1)), np.int64, len(words))
-
     def add(self, grams: pa.Table, orders: int, whole: bool, known: Filter) -> None:
         keys, held, scale, order = (grams.column(c).to_numpy() for c in ("key", "held", "scale", "order"))
         by = np.argsort(keys.view(np.uint64))
@@ -140,7 +155,7 @@ class SuffixTree:
         self.next = [np.flatnonzero(order[by] == k) for k in range(2, orders + 1)]
         self.known, self.whole = known, whole
 
-    def score(self, ids: np.ndarray, start: np.ndarray, h: np.ndarray | None = None, missed: list | None = None) -> np.ndarray:
+    def score(self, words: list[str], ids: np.ndarray, start: np.ndarray, missed: list | None = None) -> np.ndarray:
         """Natural log of each token's probability; for a token that is not common, only what is added to the root's.
 
         Grams that may have weights but are not here are put into `missed`: their last positions and keys.
@@ -148,8 +163,7 @@ class SuffixTree:
         root = np.where(ids >= 0, self.root[np.maximum(ids, 0)], 0.0) if len(self.root) else np.zeros(len(ids))
         if not self.next:
             return root
-        if h is None:
-            h = np.where(ids >= 0, self.hashed[np.maximum(ids, 0)], np.uint64(0))
+        h = self.codes(words, ids)
         at, key, after = place_in_text(start), h, np.zeros(len(h))
         for order in range(1, len(self.next) + 2):
             key = longer(key, h) if order > 1 else h
@@ -192,14 +206,15 @@ def token_counts(docs: DataFrame) -> DataFrame:
     return docs.select("_text").mapInArrow(tidied(run), "token string, c bigint").groupBy("token").agg(F.sum("c").alias("c"))
 
 
-def hashed_tokens(counts: DataFrame) -> DataFrame:
-    """(token, c, key) of the tokens that are frequent enough for a continuation."""
+def coded_tokens(counts: DataFrame, codes: Sent) -> DataFrame:
+    """(c, key) of the tokens that are frequent enough for a continuation."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        code = codes.get()
         for b in batches:
-            yield pa.record_batch([*b.columns, pa.array(hashes(b.column(0).to_pylist()).view(np.int64))], ["token", "c", "key"])
+            yield pa.record_batch([b.column(1), signed(code(b.column(0).to_pylist()))], ["c", "key"])
 
-    return counts.where(F.col("c") >= MIN_COUNT).select("token", "c").mapInArrow(run, "token string, c bigint, key bigint")
+    return counts.where(F.col("c") >= MIN_COUNT).select("token", "c").mapInArrow(run, "c bigint, key bigint")
 
 
 def slices(batch: pa.RecordBatch, column: int) -> Iterator[tuple[pa.RecordBatch, list[str]]]:
@@ -211,30 +226,33 @@ def slices(batch: pa.RecordBatch, column: int) -> Iterator[tuple[pa.RecordBatch,
             yield rows.slice(part.start, part.stop - part.start), texts[part]
 
 
-def token_runs(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Hashes of the tokens in a row, and where a text or a run starts, from texts or from runs of hashes."""
-    if pa.types.is_list(batch.column(0).type):
+def coded_texts(batches: Iterator[pa.RecordBatch], codes: Codes) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Codes of the tokens of texts in a row, and where a text starts."""
+    for batch in batches:
+        for _, texts in slices(batch, 0):
+            words, start, _ = flat(texts)
+            yield codes(words), start
+
+
+def coded_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    for batch in batches:
         size = batch.column(0).value_lengths().to_numpy()
         start = np.zeros(int(size.sum()), bool)
         start[np.cumsum(size) - size] = True
         yield batch.column(0).flatten().to_numpy().view(np.uint64), start
-        return
-    for _, texts in slices(batch, 0):
-        words, start, _ = flat(texts)
-        yield hashes(words), start
 
 
 def signed(x: np.ndarray) -> pa.Array:
     return pa.array(x.view(np.int64))
 
 
-def pair_counts(docs: DataFrame, frequent: Sent, hot: Sent) -> DataFrame:
+def pair_counts(docs: DataFrame, codes: Sent, frequent: Sent, hot: Sent) -> DataFrame:
     """(ctx, suffix, key, n): pairs of tokens met MIN_COUNT times, of tokens that are as frequent (`frequent`, a filter).
 
     A worker sends what follows a context as one list, so the context travels once.  What follows a hot one (`hot` has
-    hashes and bits) is dealt out by that many bits of the follower's hash.
+    codes and bits) is dealt out by that many bits of the follower's code.  Lists of a context meet in one task, which
+    counts them a few contexts at a time.
     """
-    schema = "ctx bigint, part int, last array<bigint>, n array<int>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, (hot_keys, hot_bits) = frequent.get(), hot.get()
@@ -245,55 +263,78 @@ def pair_counts(docs: DataFrame, frequent: Sent, hot: Sent) -> DataFrame:
             met.clear()
             _, first, n = np.unique(ctx * _STEP + last, return_index=True, return_counts=True)
             ctx, last = ctx[first], last[first]
-            place = found_in(hot_keys, ctx)
-            bits = np.where(place >= 0, hot_bits[place] if len(hot_bits) else 0, 0).astype(np.uint64)
-            part = np.where(bits > 0, last >> (np.uint64(64) - np.maximum(bits, np.uint64(1))), np.uint64(0))
-            by = np.lexsort((part, ctx))
+            part = np.zeros(len(ctx), np.int32)
+            if len(hot_keys):
+                place = found_in(hot_keys, ctx)
+                bits = np.where(place >= 0, hot_bits[place], 0).astype(np.uint64)
+                part = (last & (np.uint64(1) << bits) - np.uint64(1)).astype(np.int32)
+            by = np.lexsort((last, part, ctx))
             ctx, last, part, n = ctx[by], last[by], part[by], n[by]
             edge = np.flatnonzero(np.concatenate([[True], (ctx[1:] != ctx[:-1]) | (part[1:] != part[:-1])]))
             offsets = pa.array(np.append(edge, len(ctx)), pa.int32())
             lists = [pa.ListArray.from_arrays(offsets, x) for x in (signed(last), pa.array(n, pa.int32()))]
-            return pa.record_batch([signed(ctx[edge]), pa.array(part[edge].astype(np.int32)), *lists], ["ctx", "part", "last", "n"])
-
-        for batch in batches:
-            for h, start in token_runs(batch):
-                fit = known(h)
-                fit = np.flatnonzero(fit & before(fit) & ~start)
-                met.append((before(h)[fit], h[fit]))
-                if sum(len(x[0]) for x in met) > 2_000_000:
-                    yield rows()
+            return pa.record_batch([signed(ctx[edge]), pa.array(part[edge]), *lists], ["ctx", "part", "last", "n"])
+
+        for h, start in coded_texts(batches, codes.get()):
+            fit = known(h)
+            fit = np.flatnonzero(fit & before(fit) & ~start)
+            met.append((before(h)[fit], h[fit]))
+            if sum(len(x[0]) for x in met) > COUNT_AT_ONCE:
+                yield rows()
         if sum(len(x[0]) for x in met):
             yield rows()
 
-    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            ctx, last = (b.column(i).to_numpy().view(np.uint64) for i in (0, 1))
-            yield pa.record_batch([b.column(0), b.column(1), signed(ctx * _STEP + last), b.column(2)], ["ctx", "suffix", "key", "n"])
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # ctx, last, n; sorted by context
 
-    lists = docs.select("_text").mapInArrow(tidied(run), schema).repartition("ctx", "part")
-    pairs = lists.select("ctx", "part", F.inline(F.arrays_zip("last", "n"))).groupBy("ctx", "part", "last").agg(F.sum("n").alias("n")).where(F.col("n") >= MIN_COUNT)
-    return pairs.select("ctx", "last", "n").mapInArrow(keyed, "ctx bigint, suffix bigint, key bigint, n bigint")
+        def merged() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+            ctx, last, n = (np.concatenate(x) for x in zip(*held))
+            _, first, group = np.unique(ctx * _STEP + last, return_index=True, return_inverse=True)
+            return ctx[first], last[first], np.bincount(group, n).astype(np.int64)
 
+        def rows(ctx: np.ndarray, last: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
+            often = n >= MIN_COUNT
+            ctx, last = ctx[often], last[often]
+            return pa.record_batch([signed(ctx), signed(last), signed(ctx * _STEP + last), pa.array(n[often])], ["ctx", "suffix", "key", "n"])
 
-def frequent_runs(docs: DataFrame, pairs: Sent) -> DataFrame:
-    """(h): tokens, as hashes, of each unbroken run of at least two frequent pairs.
+        size, full = 0, COUNT_AT_ONCE
+        for b in batches:
+            ctx, length = b.column(0).to_numpy().view(np.uint64), b.column(1).value_lengths().to_numpy()
+            held.append((np.repeat(ctx, length), b.column(1).flatten().to_numpy().view(np.uint64), b.column(2).flatten().to_numpy()))
+            size += len(held[-1][0])
+            if size > full and len(ctx):
+                c, last, n = merged()
+                done = c != ctx[-1]  # lists of the last context may go on
+                yield rows(c[done], last[done], n[done])
+                held[:] = [(c[~done], last[~done], n[~done])]
+                size = len(held[0][0])
+                full = max(COUNT_AT_ONCE, 2 * size)
+        if size:
+            yield rows(*merged())
+
+    lists = docs.select("_text").mapInArrow(tidied(run), "ctx bigint, part int, last array<bigint>, n array<int>")
+    lists = lists.repartition("ctx", "part").sortWithinPartitions("ctx").select("ctx", "last", "n")
+    return lists.mapInArrow(tidied(counted), "ctx bigint, suffix bigint, key bigint, n bigint")
+
+
+def frequent_runs(docs: DataFrame, codes: Sent, pairs: Sent) -> DataFrame:
+    """(h): codes of the tokens of each unbroken run of at least two frequent pairs.
 
     Any longer frequent gram lies in one run, and only one at each place, so longer grams are counted in the runs alone.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = pairs.get()
-        for batch in batches:
-            for h, start in token_runs(batch):
-                fit = known(longer(h, h)) & ~start
-                edge = np.diff(np.concatenate([[0], fit.astype(np.int8), [0]]))
-                first, end = np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)
-                long = end - first > 1
-                first, end = first[long] - 1, end[long]
-                size = end - first
-                offset = np.concatenate([[0], np.cumsum(size)])
-                at = np.repeat(first - offset[:-1], size) + np.arange(offset[-1])
-                yield pa.record_batch([pa.ListArray.from_arrays(pa.array(offset, pa.int32()), signed(h[at]))], ["h"])
+        for h, start in coded_texts(batches, codes.get()):
+            fit = known(longer(h, h)) & ~start
+            edge = np.diff(np.concatenate([[0], fit.astype(np.int8), [0]]))
+            first, end = np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)
+            long = end - first > 1
+            first, end = first[long] - 1, end[long]
+            size = end - first
+            offset = np.concatenate([[0], np.cumsum(size)])
+            at = np.repeat(first - offset[:-1], size) + np.arange(offset[-1])
+            yield pa.record_batch([pa.ListArray.from_arrays(pa.array(offset, pa.int32()), signed(h[at]))], ["h"])
 
     return docs.select("_text").mapInArrow(tidied(run), "h array<bigint>")
 
@@ -313,21 +354,20 @@ def longer_counts(runs: DataFrame, opened: Sent, order: int) -> DataFrame:
             key, first, n = np.unique(key, return_index=True, return_counts=True)
             return pa.record_batch([signed(ctx[first]), signed(suffix[first]), signed(key), pa.array(n)], ["ctx", "suffix", "key", "n"])
 
-        for batch in batches:
-            for h, start in token_runs(batch):
-                at, parent, suffix = place_in_text(start), h, h
-                for k in range(2, order):
-                    parent, suffix = suffix, longer(suffix, h)
-                # at a position: `suffix` is the gram of order - 1 tokens that ends there, `parent` the one a token shorter
-                fit = (at >= order - 2) & open_contexts(parent)
-                if order > 3:  # pairs have all been counted
-                    here = np.flatnonzero(fit)
-                    met.append((suffix[here], suffix[here], suffix[here]))
-                fit = np.flatnonzero(before(fit) & (at >= order - 1) & follow(suffix))
-                ctx = before(suffix)[fit]
-                met.append((ctx, suffix[fit], ctx * _STEP + h[fit]))
-                if sum(len(x[0]) for x in met) > 2_000_000:
-                    yield rows()
+        for h, start in coded_runs(batches):
+            at, parent, suffix = place_in_text(start), h, h
+            for k in range(2, order):
+                parent, suffix = suffix, longer(suffix, h)
+            # at a position: `suffix` is the gram of order - 1 tokens that ends there, `parent` the one a token shorter
+            fit = (at >= order - 2) & open_contexts(parent)
+            if order > 3:  # pairs have all been counted
+                here = np.flatnonzero(fit)
+                met.append((suffix[here], suffix[here], suffix[here]))
+            fit = np.flatnonzero(before(fit) & (at >= order - 1) & follow(suffix))
+            ctx = before(suffix)[fit]
+            met.append((ctx, suffix[fit], ctx * _STEP + h[fit]))
+            if sum(len(x[0]) for x in met) > COUNT_AT_ONCE:
+                yield rows()
         if sum(len(x[0]) for x in met):
             yield rows()
 
@@ -353,15 +393,16 @@ def judged(grams: DataFrame, shorter: DataFrame, sizes: DataFrame) -> DataFrame:
     return rows.select("key", "ctx", "n", "size", F.when(state, log_p).otherwise(F.col("q")).alias("log"), F.when(state, log_p - F.col("q") - F.col("beyond")).alias("held"), F.when(state, F.col("beyond")).alias("scale"), age.alias("age"), goes_on.alias("open"))
 
 
-def weighted_grams(docs: DataFrame, tokens: DataFrame, total: int) -> tuple[DataFrame | None, int]:
+def weighted_grams(docs: DataFrame, tokens: DataFrame, codes: Sent, total: int) -> tuple[DataFrame | None, int]:
     """(key, order, n, held, scale): all grams that weigh, as continuations of `order` tokens (1: none), as states, or as both; the longest order."""
     spark = docs.sparkSession
-    hot = tokens.where(F.col("c") > HOT * total).select("key", F.ceil(F.log2(F.col("c") / (HOT * total))).alias("bits")).toArrow()
+    # common tokens have the small codes, so this list is bounded as they are
+    hot = tokens.where((F.col("c") > HOT) & F.col("key").between(0, COMMON)).select("key", F.ceil(F.log2(F.col("c") / HOT)).alias("bits")).toArrow()
     hot_keys, hot_bits = hot.column(0).to_numpy().view(np.uint64), hot.column(1).to_numpy()
     by = np.argsort(hot_keys)
     sent = [Sent(spark, Filter(tokens)), Sent(spark, (hot_keys[by], hot_bits[by]))]
     roots = tokens.select("key", F.col("c").alias("n"), F.log((F.col("c") - DISCOUNT) / F.lit(float(total))).alias("log"), F.lit(0).alias("age"))
-    grams = stored(judged(pair_counts(docs, *sent), roots, roots))
+    grams = stored(judged(pair_counts(docs, codes, *sent), roots, roots))
     parts, longest, order, zero, runs, sizes = [], 1, 2, F.lit(0.0), None, grams
     while True:
         states = grams.where("scale is not null")
@@ -376,7 +417,7 @@ def weighted_grams(docs: DataFrame, tokens: DataFrame, total: int) -> tuple[Data
             s.destroy()
         if runs is None:
             pairs = Sent(spark, Filter(grams))
-            runs = stored(frequent_runs(docs, pairs))
+            runs = stored(frequent_runs(docs, codes, pairs))
             pairs.destroy()
         order += 1
         sent = [Sent(spark, (Filter(going.select(F.col("ctx").alias("key")).distinct()), Filter(going)))]
@@ -400,14 +441,15 @@ def least_grade(table: DataFrame, grade: Column, room: int) -> int | None:
 def learnt_tree(docs: DataFrame, counts: DataFrame) -> tuple[SuffixTree, dict[str, int], int, int, DataFrame | None]:
     """The tree, the common tokens with their counts, all tokens and distinct ones of `docs` (_text), and the grams left to the join."""
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    tokens = stored(hashed_tokens(counts))
+    enough = counts.where(F.col("c") >= MIN_COUNT).select("token", "c")
     grade = F.floor(8 * F.log2("c"))
-    least = least_grade(tokens, grade, COMMON)
-    common = (tokens if least is None else tokens.where(grade > least)).toArrow()
-    rows = sorted(zip(*(common.column(i).to_pylist() for i in (0, 1, 2))), key=lambda x: (-x[1], x[0]))
-    tree = SuffixTree({w: c for w, c, _ in rows}, np.array([k for *_, k in rows], np.int64).view(np.uint64), n, v)
-    held = {w: c for w, c, _ in rows}
-    grams, order = weighted_grams(docs, tokens, n) if n else (None, 1)
+    least = least_grade(enough, grade, COMMON)
+    common = (enough if least is None else enough.where(grade > least)).toArrow()
+    held = dict(sorted(zip(*(common.column(i).to_pylist() for i in (0, 1))), key=lambda x: (-x[1], x[0])))
+    tree = SuffixTree(held, n, v)
+    codes = Sent(docs.sparkSession, tree.codes)
+    tokens = stored(coded_tokens(counts, codes))
+    grams, order = weighted_grams(docs, tokens, codes, n) if n else (None, 1)
     if grams is None:
         return tree, held, n, v, None
     grade = F.floor(8 * F.log2("n"))
@@ -435,48 +477,55 @@ def scored(docs: DataFrame, training: Column) -> DataFrame:
     below, ln10 = math.log10(n + v + 1), math.log(10)
     sent = Sent(docs.sparkSession, (tree, np.array([math.log10(c + 1) - below for c in tokens.values()])))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    schema = f"uid bigint, doc_id {kind}, token string, n bigint, as_next bigint, as_state bigint, n_tokens bigint, n_known bigint, base double, score double"
+    schema = f"uid bigint, doc_id {kind}, token string, key bigint, n bigint, as_next bigint, as_state bigint, n_tokens bigint, n_known bigint, base double, score double"
     names = [x.split()[0] for x in schema.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tree, base_of = sent.get()
         uid = TaskContext.get().partitionId() << 36
 
-        def looked_up(owner: np.ndarray, tokens: pa.Array, *met: np.ndarray) -> pa.RecordBatch:
+        def looked_up(owner: np.ndarray, tokens: pa.Array, keys: pa.Array, *met: np.ndarray) -> pa.RecordBatch:
             """Rows whose tokens or grams the join weighs; `met` are n, as_next, as_state."""
             zero = np.zeros(len(owner), np.int64)
-            return pa.record_batch([pa.array(uid + owner), pa.nulls(len(owner), kind_of), tokens, *map(pa.array, met), pa.array(zero), pa.array(zero), pa.array(zero * 0.0), pa.array(zero * 0.0)], names)
+            return pa.record_batch([pa.array(uid + owner), pa.nulls(len(owner), kind_of), tokens, keys, *map(pa.array, met), pa.array(zero), pa.array(zero), pa.array(zero * 0.0), pa.array(zero * 0.0)], names)
 
         for batch in batches:
             kind_of = batch.column(0).type
             for part, texts in slices(batch, 1):
                 ids = part.column(0)
                 words, start, owner = flat(texts)
-                k, missed = tree.ids(words), []
+                k, missed = tree.codes.ids(words), []
                 real, known = ~start, k >= 0
-                score = np.bincount(owner[real], tree.score(k, start, hashes(words), missed)[real], len(ids)) / ln10
+                score = np.bincount(owner[real], tree.score(words, k, start, missed)[real], len(ids)) / ln10
                 base = np.bincount(owner[real & known], base_of[k[real & known]], len(ids)) if len(base_of) else np.zeros(len(ids))
                 n_known, size = np.bincount(owner[real & known], minlength=len(ids)), np.bincount(owner[real], minlength=len(ids))
                 mine, zero = uid + np.arange(len(ids)), pa.array(np.zeros(len(ids), np.int64))
-                # a document's own row has a key that no token can be: it matches nothing, and falls anywhere
-                yield pa.record_batch([pa.array(mine), ids, pa.array([f" {x}" for x in mine]), zero, zero, zero, pa.array(size), pa.array(n_known), pa.array(base), pa.array(score)], names)
+                # a document's own row has a token that no text can have, and its number as the key: it falls anywhere
+                yield pa.record_batch([pa.array(mine), ids, pa.array([" "] * len(ids)), pa.array(mine), zero, zero, zero, pa.array(size), pa.array(n_known), pa.array(base), pa.array(score)], names)
                 at_rare = np.flatnonzero(real & ~known)
                 rare = Counter(zip(owner[at_rare].tolist(), map(words.__getitem__, at_rare.tolist())))
                 if rare:
                     o, w = zip(*rare)
                     none = np.zeros(len(w), np.int64)
-                    yield looked_up(np.array(o), pa.array(w, pa.string()), np.array(list(rare.values())), none, none)
+                    yield looked_up(np.array(o), pa.array(w, pa.string()), signed(hashes(w)), np.array(list(rare.values())), none, none)
                 followed = np.append(~start[1:], False)
-                for last, key in missed:
+                if missed:
+                    last, key = (np.concatenate(x) for x in zip(*missed))
                     one = np.ones(len(last), np.int64)
-                    yield looked_up(owner[last], pa.array([f" g{x}" for x in key.view(np.int64).tolist()], pa.string()), one * 0, one, followed[last].astype(np.int64))
+                    yield looked_up(owner[last], pa.nulls(len(last), pa.string()), signed(key), one * 0, one, followed[last].astype(np.int64))
                 uid += len(ids)
 
+    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.record_batch([b.column(0), signed(hashes(b.column(0).to_pylist())), b.column(1)], ["token", "key", "c"])
+
+    # tokens meet under their hash and are told apart by themselves; a gram is its key
     parts = rows.select("doc_id", "_text").mapInArrow(tidied(run), schema)
-    table = counts.where(F.col("c") < min(tokens.values(), default=1 << 62)).select("token", "c", F.lit(0.0).alias("held"), F.lit(0.0).alias("scale"))
+    table = counts.where(F.col("c") < min(tokens.values(), default=1 << 62)).select("token", "c").mapInArrow(keyed, "token string, key bigint, c bigint")
+    table = table.select("key", F.col("token").alias("of"), "c", F.lit(0.0).alias("held"), F.lit(0.0).alias("scale"))
     if grams is not None:
-        table = table.unionByName(grams.select(F.concat(F.lit(" g"), F.col("key").cast("string")).alias("token"), F.lit(None).cast("long").alias("c"), "held", "scale"))
-    met = parts.join(table.hint("shuffle_hash"), "token", "left")
+        table = table.unionByName(grams.select("key", F.lit(None).cast("string").alias("of"), F.lit(None).cast("long").alias("c"), "held", "scale"))
+    met = parts.join(table.hint("shuffle_hash"), (parts["key"] == table["key"]) & F.col("token").eqNullSafe(F.col("of")), "left")
     base = F.col("base") + F.col("n") * (F.log10(F.coalesce("c", F.lit(0)) + 1.0) - F.lit(below))
     root = F.when(F.col("c").isNull(), F.lit(tree.unknown)).otherwise(F.log((F.col("c") - DISCOUNT) / F.lit(float(max(1, n)))))
     added = F.col("n") * root + F.col("as_next") * F.coalesce("held", F.lit(0.0)) + F.col("as_state") * F.coalesce("scale", F.lit(0.0))

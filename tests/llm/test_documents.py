@@ -193,8 +193,9 @@ def test_scores(corpus, edges):
     assert {r["score"] for r in suffix_tree_lm.scored(corpus(["a b"]), F.lit(False)).collect()} == {0.0}
 
 
-def test_states_sum_to_one(corpus):
+def test_states_sum_to_one(corpus, monkeypatch):
     """Each state's distribution over all symbols, the unknown one included, is proper, and contexts of two tokens occur."""
+    monkeypatch.setenv("PYTHONHASHSEED", "0")  # as in workers; here the hash is of a word that no state knows
     docs = ["the cat sat on the mat"] * 50 + ["the dog ran to the mat"] * 50 + ["le chat le mat le chien"] * 40
     learnt = corpus(docs).select(F.col("text").alias("_text"))
     counts = common.durable(suffix_tree_lm.token_counts(learnt))
@@ -206,9 +207,9 @@ def test_states_sum_to_one(corpus):
         total = 0.0
         for w in [*symbols, "never-seen"]:
             words = ["", *history, w] if history[0] != "" else [*history, w]
-            ids, start = tree.ids(words), np.zeros(len(words), bool)
+            ids, start = tree.codes.ids(words), np.zeros(len(words), bool)
             start[0] = True
-            got = tree.score(ids, start)[-1]
+            got = tree.score(words, ids, start)[-1]
             total += math.exp(got + (tree.unknown if ids[-1] < 0 else 0.0))
         assert total == pytest.approx(1, abs=1e-6)
 
@@ -246,7 +247,7 @@ class BruteTree:
             parent = ctx[1:]
             if parent not in age or age[parent] >= lm.LENGTHS_WITHOUT or (parent and self.n[parent] - max(self.n[*parent, a] for a in follow[parent]) < lm.MIN_COUNT):
                 continue
-            p = {a: (self.n[*ctx, a] - lm.DISCOUNT) / self.n[ctx] for a in follow[ctx]}
+            p = {a: (self.n[(*ctx, a)] - lm.DISCOUNT) / self.n[ctx] for a in follow[ctx]}
             q = {a: self.log(parent, a) for a in p}
             rest, q_rest = 1 - sum(p.values()), max(1e-9, 1 - sum(map(math.exp, q.values())))
             beyond = math.log(max(rest, 1e-12) / q_rest)
@@ -284,7 +285,8 @@ def test_scores_are_those_of_a_brute_tree(corpus, edges, monkeypatch):
     assert max(map(len, brute.beyond)) > 2
     monkeypatch.setattr(suffix_tree_lm, "COMMON", 6)
     monkeypatch.setattr(suffix_tree_lm, "CACHED", 9)
-    monkeypatch.setattr(suffix_tree_lm, "HOT", 0.05)
+    monkeypatch.setattr(suffix_tree_lm, "HOT", 50)
+    monkeypatch.setattr(suffix_tree_lm, "COUNT_AT_ONCE", 100)
     for r in suffix_tree_lm.scored(corpus(docs), ~aside).collect():
         assert r["score"] == pytest.approx(brute.score(docs[r["doc_id"]]), abs=1e-6), docs[r["doc_id"]][:80]
 
