@@ -6,9 +6,11 @@ whose weight lies under the shingle's count.  The earliest accepted point of a c
 two texts agree in a component with the probability of their weighted Jaccard similarity.
 
 Texts that agree in a band meet in a bucket, named by its least text, its hub.  The members of all buckets of a hub are
-one group, so a text is sent to each of its hubs once.  A group's overlaps are exact products of blocks, inside a task,
-and only the links that join its texts come out, not their pairs.  A group beyond a task's bounds is cut into blocks, and
-each two blocks meet in a task.  Classes are the connected components of the links, found by contraction.
+one group, so a text is sent to each of its hubs once.  A group is cut into parts of bounded size.  In a part each text is
+first compared with the hub, and only those that it does not link are compared with the rest of the part, in exact blocked
+products.  Texts of a group of several parts that are not linked to the hub then meet the other parts.  So a group of near
+copies of one text costs a comparison each, however large it is, and no link is lost in any.  Only the links that join texts
+come out, not their pairs.  Classes are the connected components of the links, found by contraction.
 """
 
 from __future__ import annotations
@@ -19,10 +21,11 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, LongType
 
-from .common import durable, lookup_left, text_or_empty, tidied
+from .common import durable, lookup_left, one_of_each, stored, text_or_empty, tidied, with_row_keys
 from .word_bpe import blocks
 
 WORDS, THRESHOLD = 5, (4, 5)  # shingle length; the similarity as a fraction, compared in whole numbers
@@ -30,8 +33,8 @@ WORDS, THRESHOLD = 5, (4, 5)  # shingle length; the similarity as a fraction, co
 #: A pair at the threshold is missed with a chance of (1 - 0.8 ** BAND_ROWS) ** BANDS, which is 1.5e-5.
 BANDS, BAND_ROWS = 28, 5
 
-#: Texts, and shingles of texts, of a block of a group: two blocks are compared in a task.
-BLOCK_TEXTS, BLOCK_SHINGLES = 1_500, 1_500_000
+#: Texts, and shingles of texts, that a part of a group has on average at most.
+PART_TEXTS, PART_SHINGLES = 200, 200_000
 
 #: Columns of the products that overlaps are summed from.
 COLUMNS = 2_048
@@ -117,13 +120,19 @@ def band_hashes(sig: np.ndarray, bands: int, rows: int) -> np.ndarray:
     return out.view(np.int64)
 
 
-def _sketched(docs: DataFrame, bands: int, rows: int) -> DataFrame:
-    """doc_id, node (a hash of the text), size (shingles of the bag), bands: a row a document."""
+def node_of(text: str = "_text") -> Column:
+    """What stands for a text: 128 bits, so that no two texts of a corpus have the same."""
+    return F.unhex(F.md5(text))
+
+
+def _sketched(docs: DataFrame, carry: list[str], bands: int, rows: int) -> DataFrame:
+    """carry..., node, size (shingles of the bag), bands: a row a document."""
+    width = len(carry)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = WordHashes()
         for batch in (b.slice(at, 1_000) for b in batches for at in range(0, b.num_rows, 1_000)):
-            texts, nodes = batch.column(2).to_pylist(), batch.column(1).to_pylist()
+            texts, nodes = batch.column(width + 1).to_pylist(), batch.column(width).to_pylist()
             for part in blocks(texts):
                 first = {node: i for i, node in reversed(list(enumerate(nodes[part])))}  # a text that repeats is sketched once
                 order = sorted(first.values())
@@ -134,10 +143,16 @@ def _sketched(docs: DataFrame, bands: int, rows: int) -> DataFrame:
                 size = np.array([int(c.sum()) for _, c in bags], np.int64)[pick]
                 flat = pa.array(hashes[pick].ravel())
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, bands, dtype=np.int32)), flat)
-                yield pa.record_batch([batch.column(0)[part], batch.column(1)[part], pa.array(size), lists], ["doc_id", "node", "size", "bands"])
+                yield pa.record_batch([*(batch.column(i)[part] for i in range(width + 1)), pa.array(size), lists], [*carry, "node", "size", "bands"])
+
+    schema = docs.select(*carry).schema.add("node", "binary").add("size", "long").add("bands", ArrayType(LongType()))
+    return docs.select(*carry, node_of().alias("node"), "_text").mapInArrow(tidied(run), schema)
 
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", F.xxhash64("_text").alias("node"), "_text").mapInArrow(tidied(run), f"doc_id {kind}, node bigint, size bigint, bands array<bigint>")
+
+def overlap(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> int:
+    """Shingles that two bags share."""
+    at = np.minimum(np.searchsorted(a[0], b[0]), len(a[0]) - 1)
+    return int(np.where(a[0][at] == b[0], np.minimum(a[1][at], b[1]), 0).sum())
 
 
 def overlaps(bags: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
@@ -151,7 +166,7 @@ def overlaps(bags: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
     _, column, seen = np.unique(code, return_inverse=True, return_counts=True)
     shared = seen[column] > 1
     row, column = row[shared], column[shared]
-    out = np.zeros((n, n), np.float32)
+    out = np.zeros((n, n), np.int64)
     if len(column):
         column = np.unique(column, return_inverse=True)[1]
         order = np.argsort(column, kind="stable")
@@ -161,16 +176,20 @@ def overlaps(bags: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
             if b > a:
                 table = np.zeros((n, min(COLUMNS, int(column[-1]) + 1 - k * COLUMNS)), np.float32)
                 table[row[a:b], column[a:b] - k * COLUMNS] = 1
-                out += table @ table.T
-    return out.astype(np.int64)
+                out += (table @ table.T).astype(np.int64)  # a block's products are below 2 ** 24, so exact
+    return out
+
 
+def alike(met, size_a, size_b):
+    return met * THRESHOLD[1] >= (size_a + size_b - met) * THRESHOLD[0]
 
-def _links(nodes: list[int], bags: list[tuple[np.ndarray, np.ndarray]]) -> list[tuple[int, int]]:
+
+def _links(nodes: list[bytes], bags: list[tuple[np.ndarray, np.ndarray]]) -> list[tuple[bytes, bytes]]:
     """(root, node): enough links to join what pairs at the threshold join; each lies in one component with its root."""
     if len(nodes) < 2:
         return []
     met, size = overlaps(bags), np.array([int(c.sum()) for _, c in bags], np.int64)
-    near = met * THRESHOLD[1] >= (size[:, None] + size - met) * THRESHOLD[0]
+    near = alike(met, size[:, None], size)
     root, out = np.full(len(nodes), -1), []
     for i in range(len(nodes)):
         if root[i] >= 0:
@@ -183,40 +202,101 @@ def _links(nodes: list[int], bags: list[tuple[np.ndarray, np.ndarray]]) -> list[
     return [(nodes[r], node) for r, node in zip(root.tolist(), nodes) if nodes[r] != node]
 
 
+def _part_links(nodes: list[bytes], bags: list[tuple[np.ndarray, np.ndarray]], new: int) -> tuple[list[tuple[bytes, bytes]], list[bytes]]:
+    """Links of a part whose first text is the hub, and the texts that the hub does not link.
+
+    With `new`, the first `new` texts are instead such ones of another part, and each is compared with all of this part.
+    """
+    size = [int(c.sum()) for _, c in bags]
+    if new:
+        # what is linked already needs no comparison among itself: only the rows of the new texts count
+        met = overlaps(bags)[:new]
+        sizes = np.array(size, np.int64)
+        return [(nodes[i], nodes[j]) for i, j in np.argwhere(alike(met, sizes[:new, None], sizes)).tolist() if i < j], []
+    near = [alike(overlap(bags[0], b), size[0], n) for b, n in zip(bags, size)]
+    links = [(nodes[0], node) for node, x in zip(nodes[1:], near[1:]) if x]
+    far = [i for i, x in enumerate(near) if not x]
+    if far:  # each component of what the hub does not link, with what it does link
+        links += _links(nodes, bags)
+    return links, [nodes[i] for i in far]
+
+
+def _compared(dealt: DataFrame) -> DataFrame:
+    """(a, b, far) from parts (hub, task, role, node, _text): links, and as (node, hub, true) what no hub links.
+
+    Rows of role 0 lead a part: the hub, or, of role 1, texts of another part that are compared with it (role 2).
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, held, roles, nodes, bags = WordHashes(), None, [], [], []
+        out: list[tuple[bytes, bytes, bool]] = []
+
+        def close() -> None:
+            if nodes:
+                links, far = _part_links(nodes, bags, roles.count(1))
+                out.extend((a, b, False) for a, b in links)
+                out.extend((node, held[0], True) for node in far)
+
+        def send() -> pa.RecordBatch:
+            a, b, far = zip(*out)
+            out.clear()
+            return pa.record_batch([pa.array(a, pa.binary()), pa.array(b, pa.binary()), pa.array(far)], ["a", "b", "far"])
+
+        for batch in batches:
+            hub, task, role, node = (batch.column(i).to_pylist() for i in range(4))
+            for i, key in enumerate(zip(hub, task)):
+                if key != held:
+                    close()
+                    held, roles, nodes, bags = key, [], [], []
+                    if len(out) > 10_000:
+                        yield send()
+                roles.append(role[i])
+                nodes.append(node[i])
+                bags.append(bag(batch.column(4)[i].as_py(), known))
+        close()
+        if out:
+            yield send()
+
+    dealt = dealt.select("hub", "task", "role", "node", "_text").repartition("hub", "task").sortWithinPartitions("hub", "task", "role", "node")
+    return dealt.mapInArrow(tidied(run), "a binary, b binary, far boolean")
+
+
 def _linked(groups: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame:
     """(a, b): links inside the groups (hub, node, size), from exact overlaps of whole texts.
 
     Only texts of the groups move, one for each node.
     """
     sizes = groups.groupBy("hub").agg(F.count("*").alias("_n"), F.sum("size").alias("_s"))
-    cuts = durable(sizes.select("hub", "_n", F.when((F.col("_n") <= 2 * BLOCK_TEXTS) & (F.col("_s") <= 2 * BLOCK_SHINGLES), 1).otherwise(F.ceil(F.greatest(F.col("_n") / BLOCK_TEXTS, F.col("_s") / BLOCK_SHINGLES))).cast("long").alias("cut")))
-    mine = F.pmod(F.xxhash64("node"), F.col("cut"))
-    tasks = F.when(F.col("cut") == 1, F.array(F.lit(0).cast("long"))).otherwise(F.transform(F.sequence(F.lit(0).cast("long"), F.col("cut") - 1), lambda j: F.least(mine, j) * F.col("cut") + F.greatest(mine, j)))
-    sent = lookup_left(groups.select("hub", "node"), cuts, ["hub"], "node").select("hub", F.explode(tasks).alias("task"), "node")
+    cuts = durable(sizes.select("hub", "_n", F.ceil(F.greatest(F.col("_n") / PART_TEXTS, F.col("_s") / PART_SHINGLES)).cast("long").alias("parts")))
+    part = F.pmod(F.xxhash64("node"), F.col("parts"))
+    members = durable(lookup_left(groups.select("hub", "node"), cuts, ["hub"], "node").select("hub", "node", "parts", part.alias("part")))
+
     # one text of each node: the row of its first document
     need = durable(groups.groupBy("node").agg(F.count("*").alias("_n")).join(firsts, "node"))
-    row = docs.select(F.xxhash64("_text").alias("node"), "doc_id", "_text")
+    row = docs.select(node_of().alias("node"), "doc_id", "_text")
     texts = lookup_left(row, need, ["node"], "doc_id").where("_n is not null and doc_id <=> first").select("node", "_text").dropDuplicates(["node"])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, held, nodes, bags = WordHashes(), None, [], []
-        out: list[tuple[int, int]] = []
-        for batch in batches:
-            for key, node, t in zip(zip(*(batch.column(i).to_pylist() for i in (0, 1))), batch.column(2).to_pylist(), batch.column(3)):
-                if key != held:
-                    out += _links(nodes, bags)
-                    held, nodes, bags = key, [], []
-                nodes.append(node)
-                bags.append(bag(t.as_py(), known))
-            if len(out) > 10_000:
-                yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], ["a", "b"])
-                out = []
-        out += _links(nodes, bags)
-        if out:
-            yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], ["a", "b"])
-
-    dealt = sent.join(texts, "node").select("hub", "task", "node", "_text").repartition("hub", "task").sortWithinPartitions("hub", "task", "node")
-    return dealt.mapInArrow(tidied(run), "a bigint, b bigint")
+    texts = stored(texts)
+
+    own = members.where("hub <> node").select("hub", F.col("part").alias("task"), F.lit(2).alias("role"), "node")
+    lead = cuts.select("hub", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("task"), F.lit(0).alias("role"), F.col("hub").alias("node"))
+    first = durable(_compared(own.unionByName(lead).join(texts, "node")))
+    links = first.where("not far").select("a", "b")
+    far = durable(first.where("far").select(F.col("b").alias("hub"), F.col("a").alias("node")).distinct().join(members.where("parts > 1"), ["hub", "node"]))
+    if far.isEmpty():
+        return links
+    # what the hub does not link meets the other parts, a block at a time: `mine` numbers blocks of a part's far texts
+    sizes = far.groupBy("hub", "part").agg(F.count("*").alias("_n"))
+    block = F.struct("part", F.pmod(F.xxhash64(F.lit("block"), "node"), F.ceil(F.col("_n") / PART_TEXTS)).alias("at"))
+    far = durable(lookup_left(far, durable(sizes), ["hub", "part"], "node").select("hub", "node", "parts", "part", block.alias("block")))
+    blocks_of = far.select("hub", "parts", "block").distinct().groupBy("hub").agg(F.collect_list("block").alias("blocks"), F.max("parts").alias("_n"))
+    task = lambda b, p: F.xxhash64(b["part"], b["at"], p)
+    other = F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)
+    new = far.select("hub", F.explode(F.transform(F.filter(other, lambda p: p != F.col("part")), lambda p: task(F.col("block"), p))).alias("task"), F.lit(1).alias("role"), "node")
+    met = members.where("parts > 1 and hub <> node").select("hub", "node", "part")
+    met = lookup_left(met, durable(blocks_of), ["hub"], "node").where("blocks is not null")
+    met = met.select("hub", F.explode(F.transform(F.filter("blocks", lambda b: b["part"] != F.col("part")), lambda b: task(b, F.col("part")))).alias("task"), F.lit(2).alias("role"), "node")
+    second = _compared(new.unionByName(met).join(texts, "node"))
+    return links.unionByName(second.select("a", "b"))
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -235,11 +315,12 @@ def components(edges: DataFrame) -> DataFrame:
         for side in ("a", "b"):
             edges = lookup_left(edges.withColumnRenamed(side, "node"), taken, ["node"], "b" if side == "a" else "a").drop("_n", "node").withColumnRenamed("to", side)
         edges = durable(edges.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-    labels = nodes.withColumn("label", F.col("node"))
+    labels = durable(nodes.withColumn("label", F.col("node")))
     for taken in steps:
-        names = taken.select(F.col("node").alias("label"), F.col("to"))
-        labels = labels.join(names, "label", "left").select("node", F.coalesce("to", "label").alias("label"))
-    return durable(labels)
+        rows = labels.groupBy("label").agg(F.count("*").alias("_n"))
+        names = durable(taken.select(F.col("node").alias("label"), "to").join(rows, "label"))
+        labels = durable(lookup_left(labels, names, ["label"], "node").select("node", F.coalesce("to", "label").alias("label")))
+    return labels
 
 
 def near_duplicate_classes(docs: DataFrame, bands: int = BANDS, rows: int = BAND_ROWS) -> DataFrame:
@@ -249,16 +330,31 @@ def near_duplicate_classes(docs: DataFrame, bands: int = BANDS, rows: int = BAND
     doc_id in it.  Texts are compared after lower-casing, by words.  A null text counts as empty; texts without words are
     one class, as are equal texts, whatever their ids.  A class whose ids are all null has a null class_id.
     """
-    docs = docs.select("doc_id", text_or_empty().alias("_text"))
-    sketch = durable(_sketched(docs, bands, rows))
+    return _classes(docs, ["doc_id"], bands, rows).select("doc_id", "class_id", "class_size")
+
+
+def one_of_each_class(docs: DataFrame, bands: int = BANDS, rows: int = BAND_ROWS) -> DataFrame:
+    """`docs` with one row of each class of near duplicates: the one with the least doc_id, null ids last.
+
+    It is decided by row, so ids may repeat, and of rows that are alike in all columns one stays.
+    """
+    keyed, keys = with_row_keys(docs)
+    members = _classes(keyed, ["doc_id", *keys], bands, rows).where("class_size > 1")
+    behind = F.when(F.col("doc_id") == F.col("class_id"), 0).otherwise(1)
+    return one_of_each(keyed, keys, members.select(F.col("label").alias("group"), *keys, behind.alias("_behind")), [F.col("_behind")])
+
+
+def _classes(docs: DataFrame, carry: list[str], bands: int, rows: int) -> DataFrame:
+    """carry..., label, class_id, class_size of each row; a label names a class."""
+    docs = docs.select(*carry, text_or_empty().alias("_text"))
+    sketch = durable(_sketched(docs, carry, bands, rows))
     # copies are one node from here on
     nodes = durable(sketch.groupBy("node").agg(F.min("doc_id").alias("first"), F.count("*").alias("copies"), F.min("size").alias("size"), F.min("bands").alias("bands")))
     held = nodes.select("node", "size", F.explode("bands").alias("bucket"))
     hubs = durable(held.groupBy("bucket").agg(F.min("node").alias("hub"), F.count("*").alias("_n")).where("_n > 1"))
     groups = durable(lookup_left(held, hubs, ["bucket"], "node").where("hub is not null").select("hub", "node", "size").distinct())
     labels = components(_linked(groups, docs, nodes.select("node", "first")))
-    label = nodes.select("node", "first", "copies").join(labels, "node", "left").select("node", "first", "copies", F.coalesce("label", "node").alias("label"))
-    label = durable(label)
+    label = durable(nodes.join(labels, "node", "left").select("node", "first", "copies", F.coalesce("label", "node").alias("label")))
     classes = durable(label.groupBy("label").agg(F.min("first").alias("class_id"), F.sum("copies").alias("class_size"), F.count("*").alias("_n")))
-    named = durable(lookup_left(label, classes, ["label"], "node").select("node", "class_id", "class_size", F.col("copies").alias("_n")))
-    return lookup_left(sketch.select("doc_id", "node"), named, ["node"], "doc_id").select("doc_id", "class_id", "class_size")
+    named = durable(lookup_left(label, classes, ["label"], "node").select("node", "label", "class_id", "class_size", F.col("copies").alias("_n")))
+    return lookup_left(sketch.select(*carry, "node"), named, ["node"], carry[-1]).select(*carry, "label", "class_id", "class_size")

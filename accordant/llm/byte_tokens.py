@@ -20,9 +20,15 @@ from .word_bpe import byte_letters
 #: Chunks that a task remembers at once, and the longest worth remembering.
 REMEMBER, REMEMBER_CHARS = 150_000, 80
 
-#: The cuts.  Texts with the separators x1C to x1F, which only Python takes for white space, go the slow way.
-CHUNKS = re.compile(r" ?\S+|\s+(?!\S)|\s+").findall
-ODD = re.compile("[\x1c-\x1f]").search
+#: White space as the library has it, which is not Python's: x1C to x1F are none.
+BLANK = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
+
+#: The cuts.
+CHUNKS = re.compile(f" ?[^{BLANK}]+|[{BLANK}]+(?![^{BLANK}])|[{BLANK}]+").findall
+
+#: A run of white space is one piece; from this length on it is merged as such, since a pattern over it could overflow.
+LONG_RUN = 64
+BLANKS_ALONE = re.compile(f"[{BLANK}]+").fullmatch
 
 #: Fixed value: the pre-tokenisation pattern of the public byte-level vocabularies.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -40,7 +46,8 @@ class ByteTokens(dict):
         self.cut = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")").split
 
     def fresh(self, chunk: str) -> bytes:
-        return np.array(self.encoding.encode_ordinary(chunk), "<u4").tobytes()
+        run = len(chunk) >= LONG_RUN and chunk[1] <= "\u3000" and BLANKS_ALONE(chunk)
+        return np.array(self.encoding._encode_single_piece(chunk) if run else self.encoding.encode_ordinary(chunk), "<u4").tobytes()
 
     def __missing__(self, chunk: str) -> bytes:
         got = self.fresh(chunk)
@@ -51,7 +58,7 @@ class ByteTokens(dict):
         return got
 
     def plain(self, text: str) -> bytes:
-        return self.fresh(text) if ODD(text) else b"".join(map(self.__getitem__, CHUNKS(text)))
+        return b"".join(map(self.__getitem__, CHUNKS(text)))
 
     def ids(self, text: str) -> bytes:
         """Ids of a whole text, four bytes each; special tokens of the file are found in it, as the library does."""

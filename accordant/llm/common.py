@@ -3,18 +3,20 @@
 from __future__ import annotations
 
 import ctypes
+import operator
 import pickle
 import sys
 import tempfile
 import uuid
+from functools import reduce
 
 import pyarrow as pa
 from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Rows that a join side may have to be broadcast; beyond it the join shuffles.  At 8 to 60 bytes a row: 30 MB at most.
-BROADCAST_ROWS = 500_000
+#: Bytes that a join side may have to be broadcast, as measured; beyond it the join shuffles.
+BROADCAST_BYTES = 8_000_000
 
 #: A key is heavy when it holds at least this share of the rows, so at most 1 / HEAVY_SHARE keys can be.
 HEAVY_SHARE = 1e-5
@@ -63,28 +65,74 @@ def text_or_empty(c: str = "text") -> Column:
     return F.coalesce(F.col(c).cast("string"), F.lit(""))
 
 
+def row_bytes(df: DataFrame) -> Column:
+    """About how many bytes a row of flat columns takes."""
+    sized = [F.coalesce(F.octet_length(f.name), F.lit(0)) for f in df.schema if f.dataType.typeName() in ("string", "binary")]
+    return sum(sized, F.lit(8 + 8 * len(df.columns)))
+
+
+def is_small(df: DataFrame) -> bool:
+    """Whether a durable table is within the bound of a broadcast."""
+    return (df.agg(F.sum(row_bytes(df))).first()[0] or 0) <= BROADCAST_BYTES
+
+
 def lookup_left(left: DataFrame, right: DataFrame, keys: list[str], spread: str, weight: str = "_n") -> DataFrame:
-    """Left join to a durable `right` with unique `keys`, safe under hot keys.
+    """Left join to a durable `right` with unique `keys`, safe under hot keys and under many null ones, which match nothing.
 
-    `weight` says how many rows of `left` a key of `right` has; it stays in the result.  A small `right` is broadcast
-    after its rows are counted.  Otherwise its heavy keys, at most 1 / HEAVY_SHARE by construction, are broadcast, and the
-    rest are joined by a shuffle in which rows of heavy keys are spread by the column `spread`.
+    `weight` says how many rows of `left` a key of `right` has; it stays in the result.  A `right` of few bytes is broadcast.
+    Otherwise its heavy keys, at most 1 / HEAVY_SHARE by construction, are broadcast, and the rest are joined by a shuffle
+    in which rows of heavy keys, and of null ones, are spread by the column `spread`.
     """
-    n, total = right.agg(F.count("*"), F.sum(weight)).first()
-    if n <= BROADCAST_ROWS:
+    size, total = right.agg(F.sum(row_bytes(right)), F.sum(weight)).first()
+    if (size or 0) <= BROADCAST_BYTES:
         return left.join(F.broadcast(right), keys, "left")
     heavy = (F.col(weight) >= F.lit(total * HEAVY_SHARE)) & (F.col(weight) >= HEAVY_ROWS)
     values = [c for c in right.columns if c not in keys]
     top = right.where(heavy).withColumnsRenamed({c: f"_top_{c}" for c in values})
     rest = right.where(~heavy).withColumnsRenamed({k: f"_rest_{k}" for k in keys}).withColumn("_alone", F.lit(0).cast("long"))
     df = left.join(F.broadcast(top), keys, "left")
-    alone = F.when(F.col(f"_top_{weight}").isNull(), F.lit(0).cast("long")).otherwise(F.xxhash64(F.lit("alone"), F.col(spread)))
+    lost = reduce(operator.or_, (F.col(k).isNull() for k in keys))
+    alone = F.when(F.col(f"_top_{weight}").isNull() & ~lost, F.lit(0).cast("long")).otherwise(F.xxhash64(F.lit("alone"), F.col(spread)))
     on = [F.col("_spread") == F.col("_alone"), *(F.col(k) == F.col(f"_rest_{k}") for k in keys)]
     df = df.withColumn("_spread", alone).join(rest, on, "left")
     out = [c for c in left.columns] + [F.coalesce(F.col(f"_top_{c}"), F.col(c)).alias(c) for c in values]
     return df.select(*out)
 
 
+def unused(name: str, columns: list[str]) -> str:
+    """`name`, with as many underscores before it as no column has."""
+    while name.lower() in (c.lower() for c in columns):
+        name = "_" + name
+    return name
+
+
+def with_row_keys(docs: DataFrame) -> tuple[DataFrame, list[str]]:
+    """`docs` with two 64-bit hashes over all columns, which rows have in common only when they are alike; and their names."""
+    names = [unused(n, docs.columns) for n in ("_row_a", "_row_b")]
+    text = [F.to_json(F.struct(c)) if f.dataType.typeName() in ("map", "variant") else F.col(f"`{c}`") for c, f in zip(docs.columns, docs.schema)]
+    return docs.withColumns({n: F.xxhash64(F.lit(n), *text) for n in names}), names
+
+
+def one_of_each(docs: DataFrame, keys: list[str], members: DataFrame, order: list[Column]) -> DataFrame:
+    """Rows of `docs` (with `keys`, as `with_row_keys` gives them), but of each group in `members` only its first by `order`.
+
+    `members` (group, keys..., what `order` needs) has a row for each row of `docs` that has company.  Rows that are alike
+    in all columns count as one.  Texts are shuffled only when there are too many rows to drop for a broadcast.
+    """
+    members = durable(members.withColumn("_place", F.struct(*order, *keys)))
+    best = durable(members.groupBy("group").agg(F.min("_place").alias("_best"), F.count("*").alias("_n")).select("group", F.struct(*(F.col(f"_best.{k}") for k in keys)).alias("_best"), "_n"))
+    best = best.select("group", *(F.col(f"_best.{k}").alias(f"_best{k}") for k in keys), "_n")
+    placed = lookup_left(members.select("group", *keys), durable(best), ["group"], keys[0])
+    stays = reduce(operator.and_, (F.col(k) == F.col(f"_best{k}") for k in keys))
+    placed = durable(placed.select(*keys, stays.alias("_stays")).groupBy(*keys).agg(F.max("_stays").alias("_stays"), F.count("*").alias("_times")))
+    gone, again = (durable(placed.where(c).select(*keys)) for c in ("not _stays", "_stays and _times > 1"))
+    out = docs.join(F.broadcast(gone) if is_small(gone) else gone, keys, "left_anti")
+    if again.isEmpty():
+        return out.drop(*keys)
+    again = F.broadcast(again) if is_small(again) else again
+    return out.join(again, keys, "left_anti").unionByName(out.join(again, keys, "left_semi").dropDuplicates(keys)).drop(*keys)
+
+
 def tidied(run):
     """`run` (batches to batches), after which the worker gives freed memory back: it outlives the task, and is reused."""
 

@@ -1,9 +1,9 @@
 """Quality by nearest-neighbour voting in a latent-semantic space.
 
-The terms of a text are the trigrams of its characters' classes (letters, capitals, digits, blanks, marks, ...) and its
-words that come again within a few words, so they say how a text is written in any language.  Labelled rows, a bounded sample,
-give term weights and a truncated decomposition.  Their latent vectors are broadcast, every document is compared with all
-of them in blocks of exact cosine products, and the nearest ones vote with their similarities.
+The terms of a text are the trigrams of its characters' classes (letters, capitals, digits, blanks, marks, ...), its words
+that come again within a few words, and its words themselves, hashed: how a text is written, in any language, and of what.
+Labelled rows, a bounded sample, give term weights and a truncated decomposition.  Their latent vectors are broadcast, every
+document is compared with all of them in blocks of exact cosine products, and the nearest ones vote with their similarities.
 """
 
 from __future__ import annotations
@@ -17,7 +17,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty, tidied
+from .bag_minhash import WordHashes
+from .common import Sent, text_or_empty, tidied
 from .word_bpe import blocks
 
 #: Labelled rows that are learnt from, at most: a sample by a hash of the id.  This bounds the model and its broadcast.
@@ -31,7 +32,11 @@ TRIGRAMS = CLASSES**3
 
 #: Distances at which a word that comes again is a term.
 AGAIN = (1, 2, 3, 4)
-TERMS = TRIGRAMS + len(AGAIN)
+
+#: Terms that words are hashed to, in lower case, and their share of the length of a text's vector.
+WORDS, WORD_SHARE = 1024, 0.3
+STYLE = TRIGRAMS + len(AGAIN)
+TERMS = STYLE + WORDS
 
 
 def _class_table() -> np.ndarray:
@@ -42,8 +47,9 @@ def _class_table() -> np.ndarray:
     return table
 
 
-def term_counts(texts: list[str]) -> np.ndarray:
-    """Counts of TERMS terms, a row a text."""
+def term_counts(texts: list[str], known: WordHashes | None = None) -> np.ndarray:
+    """Counts of TERMS terms, a row a text; `known` remembers the hashes of words."""
+    known = WordHashes() if known is None else known
     data = [t.encode("utf-8", "replace") for t in texts]
     size = np.fromiter(map(len, data), np.int64, len(data))
     kind = _class_table()[np.frombuffer(b"".join(data), np.uint8)]
@@ -60,7 +66,9 @@ def term_counts(texts: list[str]) -> np.ndarray:
         out[:, :TRIGRAMS] = flat.reshape(len(data), TRIGRAMS)
     for i, t in enumerate(texts):
         words = t.split()
-        out[i, TRIGRAMS:] = [sum(map(operator.eq, words, words[d:])) for d in AGAIN]
+        out[i, TRIGRAMS:STYLE] = [sum(map(operator.eq, words, words[d:])) for d in AGAIN]
+        place = np.fromiter(map(known.__getitem__, t.lower().split()), np.uint64) % np.uint64(WORDS)
+        out[i, STYLE:] = np.bincount(place.astype(np.int64), minlength=WORDS)
     return out
 
 
@@ -79,7 +87,8 @@ class Voter:
         self.prior = float(self.labels.mean())
 
     def weighted(self, counts: np.ndarray) -> np.ndarray:
-        return _unit(np.log1p(counts[:, self.terms]) * self.idf)
+        x, style = np.log1p(counts[:, self.terms]) * self.idf, self.terms < STYLE
+        return _unit(np.hstack([_unit(x[:, style]), WORD_SHARE * _unit(x[:, ~style])]))
 
     def latent(self, counts: np.ndarray) -> np.ndarray:
         return _unit(self.weighted(counts) @ self.axes)
@@ -121,30 +130,29 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, usable: Colu
     return counts, np.array([x for _, x in found], np.int64)
 
 
-def scored(docs: DataFrame, labels: DataFrame, label: str = "quality", usable: Column | None = None, threshold: float = 0.3, bound: int = MAX_LABELLED, keep_text: bool = True) -> DataFrame:
+def scored(docs: DataFrame, labels: DataFrame, label: str = "quality", usable: Column | None = None, threshold: float = 0.3, bound: int = MAX_LABELLED, keep_text: bool = True, names: tuple[str, str] = ("score", "predicted")) -> DataFrame:
     """`docs` with score (0 to 1, higher: label 1 likelier) and predicted (1 from `threshold` on); whole texts are read.
 
     `usable` says which rows of `labels` (doc_id, label) may be learnt from.  A null text counts as empty; an empty text
     gets the share of label 1.  Without any labelled row all scores are 0.5.  All columns of `docs` stay (the text only
-    with `keep_text`), but those named score and predicted are replaced.
+    with `keep_text`), but those called as in `names`, the names of what is new, are replaced.
     """
     counts, known = labelled_sample(docs, labels, label, F.lit(True) if usable is None else usable, bound)
-    voter = docs.sparkSession.sparkContext.broadcast(Voter(counts, known) if len(known) else None)
-    names = [c for c in docs.columns if c not in ("score", "predicted") and (keep_text or c != "text")]
-    schema = docs.select(*names).schema.add("score", "double").add("predicted", "integer")
-
-    at = names.index("text") if keep_text else len(names)
+    voter = Sent(docs.sparkSession, Voter(counts, known) if len(known) else None)
+    kept = [c for c in docs.columns if c not in names and (keep_text or c != "text")]
+    schema = docs.select(*kept).schema.add(names[0], "double").add(names[1], "integer")
+    text_at = kept.index("text") if keep_text else len(kept)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = voter.value
-        for batch in (b.slice(at, 1_000) for b in batches for at in range(0, b.num_rows, 1_000)):
-            texts = [t or "" for t in batch.column(at).to_pylist()]
+        model, words = voter.get(), WordHashes()
+        for batch in (b.slice(at, 500) for b in batches for at in range(0, b.num_rows, 500)):
+            texts = [t or "" for t in batch.column(text_at).to_pylist()]
             for part in blocks(texts):
-                score = model.scores(term_counts(texts[part])) if model else np.full(len(texts[part]), 0.5)
+                score = model.scores(term_counts(texts[part], words)) if model else np.full(len(texts[part]), 0.5)
                 rows = batch.slice(part.start, part.stop - part.start)
-                yield pa.record_batch([*rows.columns[: len(names)], pa.array(score), pa.array((score >= threshold).astype(np.int32))], [*names, "score", "predicted"])
+                yield pa.record_batch([*rows.columns[: len(kept)], pa.array(score), pa.array((score >= threshold).astype(np.int32))], [*kept, *names])
 
-    return docs.select(*names, *([] if keep_text else ["text"])).mapInArrow(tidied(run), schema)
+    return docs.select(*kept, *([] if keep_text else ["text"])).mapInArrow(tidied(run), schema)
 
 
 def held_out(modulus: int, remainder: int) -> Column:

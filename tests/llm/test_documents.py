@@ -33,7 +33,7 @@ def test_exact_groups(corpus, edges):
 
 
 def test_lookup_beyond_the_broadcast_bound(spark, monkeypatch):
-    monkeypatch.setattr(common, "BROADCAST_ROWS", 3)
+    monkeypatch.setattr(common, "BROADCAST_BYTES", 90)
     left = spark.range(5000).select("id", (F.col("id") % 40).alias("k")).withColumn("k", F.when(F.col("id") < 3000, 7).otherwise(F.col("k")))
     right = common.durable(left.where("k < 20").groupBy("k").agg(F.count("*").alias("_n")))
     out = common.lookup_left(left, right, ["k"], "id")
@@ -315,9 +315,10 @@ def near_corpus(seed=11):
     return out + ["same words again " * 40, "same words again " * 44, "same words again " * 90]
 
 
-@pytest.mark.parametrize("block", [1_500, 2])
-def test_near_duplicates_are_the_components_of_all_pairs(corpus, edges, monkeypatch, block):
-    monkeypatch.setattr(bag_minhash, "BLOCK_TEXTS", block)
+@pytest.mark.parametrize("part, broadcast", [(200, 8_000_000), (2, 8_000_000), (3, 0)])
+def test_near_duplicates_are_the_components_of_all_pairs(corpus, edges, monkeypatch, part, broadcast):
+    monkeypatch.setattr(bag_minhash, "PART_TEXTS", part)
+    monkeypatch.setattr(common, "BROADCAST_BYTES", broadcast)
     docs = [*edges, *near_corpus(), "Exact Copy of five words here", "exact copy of FIVE words here"]
     bags = [bag_of(t) for t in docs]
     label = list(range(len(docs)))
