@@ -26,8 +26,19 @@ BARE_WORDS = 40
 #: A document must keep more than this share of its characters in words.
 MIN_LEFT = 0.5
 
-#: Openings of lines that are furniture of a page and not text.
-BOILERPLATE = r"(?i)^\s*(cookies?\b|accept (all )?cookies|privacy policy|terms of (use|service)|all rights reserved|subscribe\b|sign in\b|log in\b|share (this|on)\b|skip to\b|read more\b|click here\b|javascript\b)"
+#: Signs of a page's furniture that need no language: rights, bullets and arrows between short entries, addresses, code.
+FURNITURE = r"[\u00A9\u00AE\u2122]|\([cC]\) *[0-9]{4}"
+BULLETS = r"[\u2022\u00B7\u00BB\u203A\u25B6\u25BA\u2192]"
+ADDRESS = r"https?://|www\.|[{};] *$"
+MAX_ADDRESSED = 12
+
+#: Openings of such lines, by language: English, French, German, Spanish.
+BOILERPLATE = (
+    r"(?i)^\s*(cookies?\b|accept (all )?cookies|privacy policy|terms of (use|service)|all rights reserved|subscribe\b|sign (in|up)\b|log in\b|share (this|on)\b|skip to\b|read more\b|click here\b|javascript\b"
+    r"|accepter (les|tous)\b|politique de confidentialit|mentions l.gales|tous droits r.serv.s|s.abonner\b|se connecter\b|lire la suite|cliquez ici"
+    r"|cookies akzeptieren|datenschutz|impressum\b|alle rechte vorbehalten|abonnieren\b|anmelden\b|weiterlesen\b|hier klicken"
+    r"|aceptar (las )?cookies|pol.tica de privacidad|aviso legal|todos los derechos reservados|suscr.bete\b|iniciar sesi.n|leer m.s|haga clic)"
+)
 
 
 def line_passes(line: Column) -> Column:
@@ -39,8 +50,10 @@ def line_passes(line: Column) -> Column:
     words = F.regexp_count(line, F.lit(r"[^\x20\x09-\x0D]+"))
     navigation = (bars >= 2) & (bars > MAX_BARS * words)
     loud = (words >= 5) & (capitals > MAX_CAPITALS * letters)
+    listed = (F.regexp_count(line, F.lit(BULLETS)) >= 2) & (words < BARE_WORDS)
+    addressed = line.rlike(ADDRESS) & (words < MAX_ADDRESSED)
     bare = (words >= BARE_WORDS) & ~line.rlike(r"[.,;:!?\u2026\u3002\uFF0C\uFF1F\uFF01]")
-    return ~(navigation | loud | bare | (signs > MAX_SYMBOLS * length) | line.rlike(BOILERPLATE))
+    return ~(navigation | loud | bare | listed | addressed | line.rlike(FURNITURE) | (signs > MAX_SYMBOLS * length) | line.rlike(BOILERPLATE))
 
 
 def _hash_steps(words: Column):

@@ -1,20 +1,22 @@
-"""Harmonic packing: reciprocal-capacity classes, bins of a fixed number of pieces, filled by each worker alone.
+"""Harmonic packing: reciprocal-capacity classes, bins of a fixed number of documents, filled by each worker alone.
 
-A document is cut into whole sequences, powers of two down to a limit, and a rest.  A piece of length n is of class
-j = capacity // n (rests in steps of GRAIN), and j pieces of a class fill a bin.  Powers of two fill their bins exactly; rests are short, so their
-bins lose little.  Workers fill bins from their own pieces.  What is left over in a class, less than one bin a worker,
-meets the leftovers of other workers and is packed in the same way.
+A document of length n that fits a sequence is of class j = capacity // n and stays whole; j documents of a class make a
+bin.  What a bin then lacks is filled by cutting other documents: those too long for a sequence, which have to be cut
+anyway, and, when there are none, the documents of a bin that is given up for it.  At the end a worker lays what is left
+end to end; its last tokens are cut into sequences of powers of two, which need no padding.  So workers share nothing, there
+is no shuffle, nothing is padded, and few documents are cut that need not be.
 """
 
 from __future__ import annotations
 
 import zlib
+from collections import deque
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .byte_tokens import load_tokens
@@ -22,91 +24,134 @@ from .common import text_or_empty, tidied
 
 CAPACITY = 1024
 
-#: The shortest power of two that is cut off; a rest is shorter.
-LEAST = 64
-
-#: A rest counts as the next multiple of this, so that few classes, and few bins that stay open, hold all rests.
-GRAIN = 8
-
-#: Workers whose leftovers meet.
-TOGETHER = 256
-
-#: Bins of leftovers that a class can have in a group, with room to spare: each worker leaves less than one.
-LEFT_BINS = 4 * TOGETHER
+#: Bins that wait for filling in a worker, and tokens of cut documents that wait to fill them.
+WAITING_BINS, WAITING_TOKENS = 64, 1 << 20
 
 #: Rows that a worker sends on at once.
 SEND = 20_000
 
-
-def piece_lengths(n: int, capacity: int = CAPACITY, least: int = LEAST) -> list[int]:
-    """Cuts of a document of `n` tokens."""
-    out = [capacity] * (n // capacity)
-    n %= capacity
-    size = capacity >> 1
-    while size >= least:
-        if n >= size:
-            out.append(size)
-            n -= size
-        size >>= 1
-    return [*out, n] if n else out
-
-
-def pieces_per_bin(length: int, capacity: int = CAPACITY, least: int = LEAST) -> int:
-    """The class of a piece: how many like it share a bin."""
-    return capacity // (length if length >= least else -(-length // GRAIN) * GRAIN)
+#: A piece: document, place of its first token, tokens of the document, and the ids (four bytes each).
+Piece = tuple[object, int, int, memoryview]
 
 
-def packed(docs: DataFrame, tokenizer_file: str, end_id: int = 0, capacity: int = CAPACITY, least: int = LEAST) -> DataFrame:
+def power_lengths(n: int, capacity: int = CAPACITY) -> list[int]:
+    """`n` tokens as whole sequences and powers of two, the long ones first."""
+    out = [capacity] * (n // capacity)
+    return out + [1 << k for k in range(capacity.bit_length(), -1, -1) if n % capacity >> k & 1]
+
+
+class Packer:
+    """One worker's bins.  `take` a document, then `done` bins are those that are full; `close` ends."""
+
+    def __init__(self, capacity: int = CAPACITY) -> None:
+        self.capacity, self.done = capacity, []
+        self.open: dict[int, list[Piece]] = {}  # by class
+        self.lacking: deque[list[Piece]] = deque()
+        self.filling: deque[Piece] = deque()
+        self.filling_tokens = 0
+
+    def take(self, doc, ids: memoryview) -> None:
+        n = len(ids) // 4
+        if n > self.capacity:
+            self._pour((doc, 0, n, ids))
+        else:
+            j = self.capacity // n
+            waiting = self.open.setdefault(j, [])
+            waiting.append((doc, 0, n, ids))
+            if len(waiting) == j:
+                self._settle(self.open.pop(j))
+        while len(self.lacking) > WAITING_BINS:  # give a bin up: its documents fill others
+            for piece in self.lacking.popleft():
+                self._pour(piece)
+            self._fill()
+        while self.filling_tokens > WAITING_TOKENS:
+            self.done.append(self._drawn(self.capacity))
+
+    def _settle(self, pieces: list[Piece]) -> None:
+        if sum(len(p[3]) for p in pieces) == 4 * self.capacity:
+            self.done.append(pieces)
+        else:
+            self.lacking.append(pieces)
+            self._fill()
+
+    def _pour(self, piece: Piece) -> None:
+        self.filling.append(piece)
+        self.filling_tokens += len(piece[3]) // 4
+
+    def _drawn(self, n: int) -> list[Piece]:
+        """Pieces of the next `n` tokens of what fills."""
+        out = []
+        self.filling_tokens -= n
+        while n:
+            doc, at, size, ids = self.filling.popleft()
+            k = min(n, len(ids) // 4)
+            out.append((doc, at, size, ids[: 4 * k]))
+            if 4 * k < len(ids):
+                self.filling.appendleft((doc, at + k, size, ids[4 * k :]))
+            n -= k
+        return out
+
+    def _fill(self) -> None:
+        while self.lacking:
+            gap = self.capacity - sum(len(p[3]) for p in self.lacking[0]) // 4
+            if gap > self.filling_tokens:
+                return
+            self.done.append(self.lacking.popleft() + self._drawn(gap))
+
+    def close(self) -> None:
+        """All that is left, end to end; the short documents last, so that few of them are cut."""
+        left = [p for pieces in [*self.lacking, *self.open.values()] for p in pieces]
+        self.lacking.clear(), self.open.clear()
+        for piece in sorted(left, key=lambda p: -p[2]):
+            self._pour(piece)
+        for n in power_lengths(self.filling_tokens, self.capacity):
+            self.done.append(self._drawn(n))
+
+
+def packed(docs: DataFrame, tokenizer_file: str, end_id: int = 0, capacity: int = CAPACITY) -> DataFrame:
     """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
-    Each document (doc_id, text) is its ids and `end_id`, so a null or empty text is one token.  Every id lies in one
-    piece.  Repeated rows are packed each.  Sequence ids are unique, not gapless; an empty table gives no rows.
+    Each document (doc_id, text) is its ids and `end_id`, so a null or empty text is one token, however long a text or a run
+    in it is.  Every id lies in one piece.  Repeated rows are packed each.  `capacity` is a power of two.  Sequences are full,
+    or have a power of two of tokens.  Their ids are unique, not gapless; an empty table gives no rows.
     """
     with open(tokenizer_file, "rb") as f:
         data = docs.sparkSession.sparkContext.broadcast(f.read())
+    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokens, worker = load_tokens(data.value), TaskContext.get().partitionId()
-        end, made = np.array([end_id], "<u4").tobytes(), 0
-        names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "bin", "place", "class"]
-        kinds = [None, *[pa.int64()] * 7]
-        open_bins: dict[int, list[tuple]] = {}
-        rows: list[tuple] = []
+        end, made, kind = np.array([end_id], "<u4").tobytes(), 0, pa.int64()
+        packer, rows = Packer(capacity), []
+
+        def collect() -> None:
+            nonlocal made
+            for pieces in packer.done:
+                at = 0
+                for doc, start, size, ids in pieces:
+                    rows.append((doc, start, len(ids) // 4, zlib.crc32(ids), size, (worker << 32) | made, at))
+                    at += len(ids) // 4
+                made += 1
+            packer.done.clear()
+
+        def send() -> pa.RecordBatch:
+            out = pa.record_batch([pa.array(c, pa.int64() if i else kind) for i, c in enumerate(zip(*rows))], names)
+            rows.clear()
+            return out
 
-        def send(some: list[tuple], kind: pa.DataType) -> pa.RecordBatch:
-            return pa.record_batch([pa.array(c, k or kind) for c, k in zip(zip(*some), kinds)], names)
-
-        kind = pa.int64()
         for batch in batches:
             kind = batch.schema.field(0).type
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
-                ids = memoryview(tokens.ids(text.as_py()) + end)
-                n, at = len(ids) // 4, 0
-                for length in piece_lengths(n, capacity, least):
-                    fits = pieces_per_bin(length, capacity, least)
-                    waiting = open_bins.setdefault(fits, [])
-                    waiting.append((doc, at, length, zlib.crc32(ids[4 * at : 4 * (at + length)]), n))
-                    at += length
-                    if len(waiting) == fits:
-                        name = (worker << 32) | made
-                        rows += [(*piece, name, i, fits) for i, piece in enumerate(open_bins.pop(fits))]
-                        made += 1
+                packer.take(doc, memoryview(tokens.ids(text.as_py()) + end))
+                collect()
                 if len(rows) >= SEND:
-                    yield send(rows, kind)
-                    rows = []
-        rows += [(*piece, -1 - worker // TOGETHER, i, fits) for fits, waiting in open_bins.items() for i, piece in enumerate(waiting)]
+                    yield send()
+        packer.close()
+        collect()
         if rows:
-            yield send(rows, kind)
-
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    pieces = docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(tidied(run), f"doc_id {kind}, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, bin bigint, place bigint, class bigint")
-
-    # bins that are full keep their name; leftovers are counted off by class among the workers of a group
-    group = ["bin", F.when(F.col("bin") < 0, F.col("class")).otherwise(0)]
-    order = ["place", "doc_id", "start", "ids_crc32"]
-    nth = F.row_number().over(Window.partitionBy(*group).orderBy(*order)) - 1
-    named = pieces.withColumn("_k", F.when(F.col("bin") < 0, F.floor(nth / F.col("class"))).otherwise(0).cast("long"))
-    left = F.lit(1 << 62) + ((-1 - F.col("bin")) * (capacity + 1) + F.col("class")) * LEFT_BINS + F.col("_k")
-    before = Window.partitionBy(*group, "_k").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
-    offset = F.coalesce(F.sum("length").over(before), F.lit(0)).cast("long")
-    return named.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", F.when(F.col("bin") < 0, left).otherwise(F.col("bin")).alias("sequence_id"), offset.alias("offset"))
+            yield send()
+
+    schema = docs.select("doc_id").schema
+    for name in names[1:]:
+        schema = schema.add(name, "long")
+    return docs.select("doc_id", text_or_empty().alias("_text")).mapInArrow(tidied(run), schema)

@@ -1,9 +1,10 @@
 """Personal data: base patterns of four kinds, and a bootstrapped search for identifiers that they miss.
 
-Base matches are the seeds.  Each stands in a lexical context (the word before it, or a name glued to it by = or :).
-Contexts and fillers form a graph, whose edges are counted over all documents.  Confidence runs over it in rounds: a
-context is as good as the share of its fillers that are known, a filler as good as its contexts together.  Contexts that
-end above the bar, against all their fillers in the corpus, discover the identifiers that stand in them.
+Seeds are the base matches, and strings that have the shape of a key or token.  A seed induces lexical patterns: the one,
+two or three words before it, the one or two after it, and a name glued to it by = or :.  Patterns and what fills them form a
+graph, whose edges are counted over all documents.  Confidence runs over it in rounds: a pattern is as good as the share of
+what fills it, in the whole corpus, that is known, and a filler is as good as its best pattern.  Patterns that end above the
+bar discover the identifiers that stand in them.
 """
 
 from __future__ import annotations
@@ -30,7 +31,16 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 #: The kind of what contexts discover.
 FOUND = "context"
 
-#: A context needs so many distinct seeds, and at least this share of all seeds (so there are at most 1 / MIN_SHARE).
+#: Fixed value: the shape of a key or token.  It is a seed, and no base kind: it counts only where a pattern holds it.
+SECRET = re.compile(r"(?=[A-Za-z]*[0-9])(?=[0-9]*[A-Za-z])[0-9A-Za-z]{32,}")
+
+#: Words before and after that a pattern has at most.
+BEFORE, AFTER = 3, 2
+
+#: A pattern longer than this goes by its digest.
+PLAIN_CHARS = 64
+
+#: A context needs so many distinct seeds, and at least this share of all edges of seeds (so there are at most 1 / MIN_SHARE).
 MIN_SEEDS, MIN_SHARE = 5, 1e-5
 
 #: Rounds over the graph, and the bar for a context and for a filler.
@@ -38,7 +48,7 @@ ROUNDS, BAR = 3, 0.8
 
 SIGNS = re.compile(r"[0-9@]")
 TOKEN = re.compile(r"[^\x20\x09-\x0D]+")
-GLUE = re.compile(r"^[A-Za-z_][A-Za-z0-9_.-]{1,40}[=:](?=.)")
+GLUE = re.compile(r"[A-Za-z_][A-Za-z0-9_.-]*[=:](?=.)")
 EDGES = "\"'`()[]{}<>.,;:!?"
 
 
@@ -86,29 +96,52 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     return out
 
 
-def fillers(text: str, base: list[tuple[str, int, int]]) -> Iterator[tuple[str, int, int, bool]]:
-    """(context, start, end, seed): base matches, and tokens with a digit or @ that touch none, each with its context."""
+def pattern(side: str, words: list[str]) -> str:
+    """The name of a pattern: its side, the number of its words, and they, or their digest where they are long."""
+    text = " ".join(words)
+    if len(text) > PLAIN_CHARS:
+        text = "#" + hashlib.blake2b(text.encode("utf-8", "replace"), digest_size=16).hexdigest()
+    return f"{side}{len(words)}:{text}"
+
+
+def fillers(text: str, base: list[tuple[str, int, int]]) -> Iterator[tuple[list[str], int, int, bool]]:
+    """(patterns, start, end, seed): seeds, and other tokens with a digit or @ that touch no base match, each with its patterns.
+
+    Base matches in the same tokens share these tokens' neighbours.
+    """
     if not SIGNS.search(text):
         return
+    spans = [m.span() for m in TOKEN.finditer(text)]
     taken = sorted((a, b) for _, a, b in base)
-    at, before = 0, ""
-    for m in TOKEN.finditer(text):
-        start, end = m.span()
+    at = 0
+
+    def around(first: int, last: int) -> list[str]:
+        """Patterns of the tokens `first` to `last`."""
+        words = [text[a:b].lower() for a, b in spans[max(0, first - BEFORE) : first]]
+        more = [text[a:b].lower() for a, b in spans[last + 1 : last + 1 + AFTER]]
+        return [pattern("L", words[-k:]) for k in range(1, len(words) + 1)] + [pattern("R", more[:k]) for k in range(1, len(more) + 1)]
+
+    for i, (start, end) in enumerate(spans):
         while at < len(taken) and taken[at][1] <= start:
             at += 1
-        inside = at < len(taken) and taken[at][0] < end
-        if inside and taken[at][0] >= start:
-            yield (text[start : taken[at][0]].lower() if taken[at][0] > start else before), *taken[at], True
-        elif not inside and SIGNS.search(m.group()):
-            glued = GLUE.match(m.group())
-            a, b = start + (glued.end() if glued else 0), end
+        if at < len(taken) and taken[at][0] < end:
+            a, b = taken[at]
+            if a >= start:  # it starts here; it may reach over several tokens
+                last = i
+                while last + 1 < len(spans) and spans[last + 1][0] < b:
+                    last += 1
+                glued = [pattern("G", [text[start:a].lower()])] if a > start and text[a - 1] in "=:" else []
+                yield glued + around(i, last), a, b, True
+        elif SIGNS.search(text, start, end):
+            glued = GLUE.match(text, start, end)
+            a, b = (glued.end() if glued else start), end
             while a < b and text[a] in EDGES:
                 a += 1
             while b > a and text[b - 1] in EDGES:
                 b -= 1
             if a < b:
-                yield (glued.group().lower() if glued else before), a, b, False
-        before = m.group().lower()[:64]
+                more = [pattern("G", [glued.group().lower()])] if glued else []
+                yield more + around(i, i), a, b, SECRET.fullmatch(text, a, b) is not None
 
 
 def _edge_rows(docs: DataFrame) -> DataFrame:
@@ -120,9 +153,10 @@ def _edge_rows(docs: DataFrame) -> DataFrame:
             for t in batch.column(0):
                 text = t.as_py()
                 if SIGNS.search(text):
-                    for context, a, b, seed in fillers(text, base_spans(text)):
-                        if context:
-                            count[context, hashlib.blake2b(text[a:b].encode("utf-8", "replace"), digest_size=12).digest(), seed] += 1
+                    for contexts, a, b, seed in fillers(text, base_spans(text)):
+                        name = hashlib.blake2b(text[a:b].encode("utf-8", "replace"), digest_size=12).digest()
+                        for context in contexts:
+                            count[context, name, seed] += 1
             if count:
                 contexts, hashes, seeds = zip(*count)
                 yield pa.record_batch([pa.array(contexts, pa.string()), pa.array(hashes, pa.binary()), pa.array(seeds, pa.bool_()), pa.array(count.values(), pa.int64())], ["context", "filler", "seed", "n"])
@@ -132,21 +166,37 @@ def _edge_rows(docs: DataFrame) -> DataFrame:
 
 
 def _occurrences(docs: DataFrame, contexts: list[str]) -> DataFrame:
-    """How often each context occurs in the corpus, whatever stands in it."""
+    """How often each context occurs in the corpus, whatever fills it, by the tokens that edges are made of."""
     wanted = docs.sparkSession.sparkContext.broadcast(frozenset(contexts))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = wanted.value
-        glued = {w for w in words if w[-1] in "=:"}
+        names = wanted.value
+        plain = {n.split(":", 1)[1] for n in names if n[1] == "1" and n[0] != "G"}
+        sides = sorted({(n[0], int(n[1])) for n in names if n[0] != "G"})
+        glued = any(n[0] == "G" for n in names)
+        # a run of words is looked at only where its last one ends some pattern of as many words
+        ends = {k: {n.rsplit(" ", 1)[-1] for n in names if n[0] != "G" and n[1] == str(k)} for k in range(2, BEFORE + 1)}
+        digests = any(":#" in n for n in names)
         for batch in batches:
             count: Counter = Counter()
             for t in batch.column(0):
-                tokens = t.as_py().lower().split()
+                text = t.as_py()
+                tokens = [m.lower() for m in TOKEN.findall(text)]
                 for w, n in Counter(tokens).items():
-                    if w[:64] in words:
-                        count[w[:64]] += n
-                    if glued and (m := GLUE.match(w)) and m.group() in glued:
-                        count[m.group()] += n
+                    if w in plain or len(w) > PLAIN_CHARS:
+                        for side in ("L", "R"):
+                            name = pattern(side, [w])
+                            if name in names:
+                                count[name] += n
+                    if glued and (m := GLUE.match(w)) and (name := pattern("G", [m.group()])) in names:
+                        count[name] += n
+                for k in sorted({k for _, k in sides if k > 1}):
+                    for i in range(k - 1, len(tokens)):
+                        if tokens[i] in ends[k] or digests:
+                            for side in [s for s, size in sides if size == k]:
+                                name = pattern(side, tokens[i - k + 1 : i + 1])
+                                if name in names:
+                                    count[name] += 1
             if count:
                 yield pa.record_batch([pa.array(list(count), pa.string()), pa.array(count.values(), pa.int64())], ["context", "n"])
 
@@ -154,29 +204,35 @@ def _occurrences(docs: DataFrame, contexts: list[str]) -> DataFrame:
 
 
 def learn_contexts(docs: DataFrame, rounds: int = ROUNDS, bar: float = BAR, min_seeds: int = MIN_SEEDS) -> list[str]:
-    """Contexts to trust, at most 1 / MIN_SHARE of them."""
+    """Patterns to trust, at most 1 / MIN_SHARE of them; `L2:token =` stands for the two words before."""
     edges = durable(_edge_rows(docs))
     seeds = edges.where("seed").count()
     enough = max(min_seeds, MIN_SHARE * seeds)
-    hopeful = [r["context"] for r in edges.where("seed").groupBy("context").agg(F.count("*").alias("k")).where(F.col("k") >= enough).select("context").collect()]
-    if not hopeful:
+    hopeful = durable(edges.where("seed").groupBy("context").agg(F.count("*").alias("k")).where(F.col("k") >= enough).select("context"))
+    names = [r["context"] for r in hopeful.collect()]
+    if not names:
         return []
-    totals = durable(_occurrences(docs, hopeful))
-    graph = durable(edges.join(totals, "context"))
+    # patterns are few by construction, so they are broadcast, and fillers of a frequent one stay where they are
+    totals = durable(_occurrences(docs, names))
+    graph = durable(edges.join(F.broadcast(totals), "context"))
     known = F.when(F.col("seed"), 1.0).otherwise(F.coalesce("belief", F.lit(0.0)))
     belief = graph.select("filler").limit(0).withColumn("belief", F.lit(0.0))
+
+    def trusted(belief: DataFrame) -> DataFrame:
+        share = F.sum(known * F.col("n")) / F.greatest(F.max("total"), F.sum("n"))
+        return graph.join(belief, "filler", "left").groupBy("context").agg(share.alias("trust"))
+
     for _ in range(rounds):
-        trust = graph.join(belief, "filler", "left").groupBy("context").agg((F.sum(known * F.col("n")) / F.greatest(F.max("total"), F.sum("n"))).alias("trust"))
-        doubt = graph.where("not seed").join(trust, "context").groupBy("filler").agg(F.sum(F.log(F.greatest(1 - F.col("trust"), F.lit(1e-9)))).alias("doubt"))
-        belief = durable(doubt.select("filler", (1 - F.exp("doubt")).alias("belief")).where(F.col("belief") >= bar))
-    trust = graph.join(belief, "filler", "left").groupBy("context").agg((F.sum(known * F.col("n")) / F.greatest(F.max("total"), F.sum("n"))).alias("trust"))
-    return sorted(r["context"] for r in trust.where(F.col("trust") >= bar).collect())
+        best = graph.where("not seed").join(F.broadcast(trusted(belief)), "context").groupBy("filler").agg(F.max("trust").alias("belief"))
+        belief = durable(best.where(F.col("belief") >= bar))
+    return sorted(r["context"] for r in trusted(belief).where(F.col("trust") >= bar).collect())
 
 
 def all_spans(text: str, trusted: frozenset[str]) -> list[tuple[str, int, int]]:
     base = base_spans(text)
     if trusted:
-        base = base + [(FOUND, a, b) for context, a, b, seed in fillers(text, base) if not seed and context in trusted]
+        own = {(a, b) for _, a, b in base}
+        base = base + [(FOUND, a, b) for contexts, a, b, _ in fillers(text, base) if (a, b) not in own and not trusted.isdisjoint(contexts)]
     return base
 
 

@@ -107,6 +107,57 @@ def test_rules_judge_lines(corpus):
     assert kept[0] == clean
 
 
+def brute_passes(line):
+    words = re.findall(r"[^\x20\x09-\x0D]+", line)
+    bars, signs = line.count("|"), sum(c in "#*$%&|<>" for c in line)
+    letters, capitals = sum(c.isalpha() for c in line), sum(c.isupper() for c in line)
+    if bars >= 2 and bars > 0.1 * len(words):
+        return False
+    if len(words) >= 5 and capitals > 0.6 * letters:
+        return False
+    if len(words) >= 40 and not any(c in ".,;:!?\u2026\u3002\uff0c\uff1f\uff01" for c in line):
+        return False
+    if sum(c in "\u2022\u00b7\u00bb\u203a\u25b6\u25ba\u2192" for c in line) >= 2 and len(words) < 40:
+        return False
+    if len(words) < 12 and ("http://" in line or "https://" in line or "www." in line or re.search(r"[{};] *$", line)):
+        return False
+    if any(c in line for c in "\u00a9\u00ae\u2122") or re.search(r"\([cC]\) *[0-9]{4}", line) or signs > 0.1 * len(line):
+        return False
+    return not line.lower().lstrip().startswith(("privacy policy", "impressum", "all rights reserved", "mentions légales"))
+
+
+def test_verdicts_by_brute_force(corpus, edges):
+    rnd = random.Random(16)
+    parts = ["word", "Word", "WORD", "été", "|", "#", "©", "•", "»", "https://a.b/c", "end.", "x;", "(c) 2020", "{", "WE ARE LOUD HERE NOW", "several plain words in a row", "* *", "long " * 41]
+    starts = ["", "", "", "Privacy policy ", " Impressum ", "mentions légales ", "All rights reserved "]
+    docs = [*edges, *("\n".join(rnd.choice(starts) + " ".join(rnd.choice(parts) for _ in range(rnd.randint(0, 6))) for _ in range(rnd.randint(0, 8))) for _ in range(400))]
+    for r in line_rules.judged(corpus(docs)).collect():
+        t = docs[r["doc_id"]] or ""
+        left = sum(len(re.sub(r"[\x20\x09-\x0D]", "", x)) for x in t.split("\n") if brute_passes(x))
+        assert r["kept_chars"] == left, t
+        assert r["kept"] == (not r["base_failed"] and left > 0.5 * r["word_chars"])
+
+
+def test_votes_by_brute_force(spark, corpus, edges):
+    """Every labelled row's cosine, the nearest ones, and their weighted labels, one document at a time."""
+    docs, labels = labelled(spark, corpus)
+    aside = neighbour_quality.held_out(5, 0)
+    rows = {r["doc_id"]: r["score"] for r in neighbour_quality.scored(docs, labels, usable=~aside).collect()}
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    learnt = [r["doc_id"] for r in docs.where(~aside).collect()]
+    counts = neighbour_quality.term_counts([texts[i] for i in learnt])
+    order = sorted(range(len(learnt)), key=lambda k: (counts[k].astype("<u4").tobytes(), int(learnt[k] < 150)))
+    known = np.array([int(learnt[k] < 150) for k in order])
+    model = neighbour_quality.Voter(counts[order], known)
+    for i in list(texts)[::9]:
+        v = model.latent(neighbour_quality.term_counts([texts[i]]))[0].astype(float)
+        cosine = np.array([sum(v * u) / max(1e-30, math.sqrt(sum(v * v) * sum(u * u))) for u in model.known.astype(float)])
+        near = sorted(range(len(known)), key=lambda k: -cosine[k])[: neighbour_quality.NEIGHBOURS]
+        want = sum(cosine[k] * known[k] for k in near) / sum(cosine[k] for k in near)
+        if cosine[near[-1]] > sorted(cosine)[-neighbour_quality.NEIGHBOURS - 1] + 1e-5:  # no tie at the end
+            assert rows[i] == pytest.approx(want, abs=1e-4)
+
+
 def labelled(spark, corpus):
     rnd = random.Random(7)
     word = lambda: "".join(rnd.choice(["the", "an", "ing", "or", "ea"]) for _ in range(rnd.randint(1, 4)))
@@ -153,6 +204,20 @@ def test_base_spans():
     assert pii_bootstrap.base_spans(long) == brute_spans("1.2.3." * 20_000)[:0] + pii_bootstrap.base_spans(long)
 
 
+def test_patterns_of_several_words_and_after(corpus):
+    """Common last words, words after, and keys in code are found; what fills a pattern unknown otherwise is not."""
+    rnd = random.Random(18)
+    noise = [f"the number is {i} and my word is law" for i in range(40)]
+    cue = [f"we said my number is +1 555 0{i:02d} {rnd.randint(100, 999)} of course" for i in range(30)] + ["you said my number is 99x77 of late"]
+    after = [f"a{i}@mail.example.com writes hereby some things {i}" for i in range(30)] + ["user_at_9host writes hereby more things"]
+    code = [f'token = "{rnd.getrandbits(160):040x}" in the code' for _ in range(12)] + ['token = "hunter2" in the code']
+    docs = [*noise, *cue, *after, *code, "x " * 10 + "é" * 100 + " 7"]
+    found = {r["doc_id"]: [docs[r["doc_id"]][s["start"] : s["end"]] for s in r["spans"] if s["kind"] == pii_bootstrap.FOUND] for r in pii_bootstrap.spans(corpus(docs)).collect()}
+    assert found[70] == ["99x77"] and found[101] == ["user_at_9host"] and found[114] == ["hunter2"]
+    assert all(len(found[i]) == 1 and len(found[i][0]) == 40 for i in range(102, 114))
+    assert not any(found[i] for i in [*range(40), 115])
+
+
 def test_contexts_discover_what_patterns_miss(corpus, edges):
     known = [f"Some words here. contact: user{i}@mail.example.com and more words" for i in range(60)]
     hidden = ["Other words. contact: user-at-host9 follows here", "We saw the 9lives of it and 42 others"]

@@ -98,18 +98,47 @@ def check_packing(docs, rows, capacity=1024):
     return pad / total
 
 
+def cut_needlessly(rows, capacity=1024):
+    """Share of the documents that fit a sequence but are cut."""
+    fit = [r for r in rows if r["doc_tokens"] <= capacity]
+    return len({r["doc_id"] for r in fit if r["length"] < r["doc_tokens"]}) / len({r["doc_id"] for r in fit})
+
+
 def test_packing(corpus, edges):
     rnd = random.Random(4)
     docs = [*edges, *(" ".join(rnd.choice(["the", "of", "thing", "andor", "x"]) for _ in range(rnd.randint(0, 900))) for _ in range(600))]
-    assert check_packing(docs, packing.packed(corpus(docs), BYTE).collect()) < 0.06
+    rows = packing.packed(corpus(docs), BYTE).collect()
+    assert check_packing(docs, rows) == 0
+    assert cut_needlessly(rows) < 0.45
+    docs = [*edges, *(" ".join(rnd.choice(["the", "of", "thing"]) for _ in range(int(rnd.paretovariate(0.7) * 60) % 9000)) for _ in range(2000))]
+    rows = packing.packed(corpus(docs), BYTE).collect()
+    assert check_packing(docs, rows) == 0
+    assert cut_needlessly(rows) < 0.1
     assert packing.packed(corpus(docs).limit(0), BYTE).count() == 0
 
 
+def test_bins_hold_a_fixed_number_of_documents_of_a_class():
+    """Without long documents every bin that is not given up has its class's number of whole documents."""
+    packer, rnd = packing.Packer(), random.Random(5)
+    for i in range(3000):
+        packer.take(i, memoryview(bytes(4 * rnd.randint(1, 1024))))
+    for pieces in packer.done:
+        assert sum(len(p[3]) for p in pieces) == 4096
+        whole = [p[2] for p in pieces if len(p[3]) == 4 * p[2]]
+        assert any(sum(1024 // n == j for n in whole) >= j for j in {1024 // n for n in whole})
+
+
 @pytest.mark.parametrize("n", [1, 63, 64, 65, 511, 512, 1023, 1024, 1025, 5000])
-def test_cuts_cover_a_document(n):
-    lengths = packing.piece_lengths(n)
-    assert sum(lengths) == n and all(0 < x <= 1024 for x in lengths)
-    assert sum(x & (x - 1) != 0 for x in lengths) <= 1
+def test_cuts_of_what_is_left(n):
+    lengths = packing.power_lengths(n)
+    assert sum(lengths) == n and all(0 < x <= 1024 and x & (x - 1) == 0 for x in lengths)
+
+
+@pytest.mark.parametrize("text", [" " * 10**6, "\n" * 10**6, "a" + " \n\t" * 300_000 + "b  c", "x" * 10**6, "\x1c" * 300_000 + " " * 300_000 + "\x1d y", " \u3000" * 200_000 + "z"])
+def test_long_runs_are_encoded_as_the_library_does(text):
+    with open(BYTE, "rb") as f:
+        mine = byte_tokens.ByteTokens(f.read())
+    assert np.frombuffer(mine.ids(text), "<u4").tolist() == library(BYTE).encode(text, add_special_tokens=False).ids
 
 
 def test_histogram(corpus, edges):
