@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import itertools
+from collections.abc import Iterable
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .measures import all_parts, f_measure, f_of_parts, ratio
@@ -27,25 +30,32 @@ def with_mean(rep: DataFrame, by: tuple[str, ...] = ("system_id",)) -> DataFrame
     return wide.withColumn("avg3", (F.col("link") + F.col("b3") + F.col("ceafe")) / 3)
 
 
-def agreement(resp: DataFrame, measures: tuple[str, ...] = MEASURES) -> DataFrame:
-    """(s1, s2, measure, f) for every two systems, one taken as the key of the other.
+def paired_cells(resp: DataFrame) -> tuple[DataFrame, Column, Column]:
+    """Cells of every two systems, one taken as the key, by the number of the pair as `system_id`; and the two of a number.
 
     Mentions are gathered once, with what each system says of them; pairs of systems are made inside a row.
     """
+    systems = sorted(r["system_id"] for r in resp.select("system_id").distinct().collect())  # as long as the ensemble
+    pairs = list(itertools.combinations(systems, 2))
+    listed = F.array(*(F.struct(F.lit(n).alias("pair"), F.lit(a).alias("s1"), F.lit(b).alias("s2")) for n, (a, b) in enumerate(pairs)))
+    said = resp.groupBy("doc_id", "mention_id").agg(F.map_from_entries(F.collect_list(F.struct("system_id", "entity_id"))).alias("said"))
+    known = F.filter(listed, lambda p: F.map_contains_key("said", p["s1"]) | F.map_contains_key("said", p["s2"]))
+    met = said.select("doc_id", "said", F.explode(known).alias("p"))
+    met = met.select("doc_id", F.col("p.pair").alias("system_id"), F.try_element_at("said", "p.s1").alias("k"), F.try_element_at("said", "p.s2").alias("r"))
+    first, second = (F.element_at(F.array(*(F.lit(p[i]).cast("int") for p in pairs)), F.col("system_id") + 1) for i in (0, 1))
+    return met.groupBy("doc_id", "system_id", "k", "r").agg(F.count("*").alias("n")), first, second
+
+
+def agreement(resp: DataFrame, measures: tuple[str, ...] = MEASURES) -> DataFrame:
+    """(s1, s2, measure, f) for every two systems, one taken as the key of the other."""
     from .measures import b3, ceafe, link
 
-    systems = resp.select("system_id").distinct()
-    pairs = F.broadcast(systems.toDF("s1").join(systems.toDF("s2"), F.col("s1") < F.col("s2")))
-    said = resp.groupBy("doc_id", "mention_id").agg(F.map_from_entries(F.collect_list(F.struct("system_id", "entity_id"))).alias("said"))
-    met = said.join(pairs).select("doc_id", "s1", "s2", F.try_element_at("said", "s1").alias("k"), F.try_element_at("said", "s2").alias("r")).where("k is not null or r is not null")
-    # a pair of systems stands for one system in the measures
-    cells = met.groupBy("doc_id", (F.col("s1") * 1000 + F.col("s2")).cast("int").alias("system_id"), "k", "r").agg(F.count("*").alias("n"))
+    cells, first, second = paired_cells(resp)
     scores = None
     for m in measures:
         part = {"link": link, "b3": b3, "ceafe": ceafe}[m](cells)
         scores = part if scores is None else scores.unionByName(part)
-    rep = report(scores)
-    return rep.select(F.floor(F.col("system_id") / 1000).cast("int").alias("s1"), (F.col("system_id") % 1000).cast("int").alias("s2"), "measure", "f")
+    return report(scores).select(first.alias("s1"), second.alias("s2"), "measure", "f")
 
 
 def tiers(rep: DataFrame, measure: str = "link", size: int = 3) -> DataFrame:
@@ -76,16 +86,21 @@ def best_pick_medoid(resp: DataFrame) -> DataFrame:
     from .measures import link
 
     pairs = resp.select("doc_id", "system_id").distinct()
-    said = resp.groupBy("doc_id", "mention_id").agg(F.map_from_entries(F.collect_list(F.struct("system_id", "entity_id"))).alias("said"))
-    two = pairs.toDF("doc_id", "s1").join(pairs.toDF("doc_id", "s2"), "doc_id").where("s1 < s2")
-    met = said.join(two, "doc_id").select("doc_id", "s1", "s2", F.try_element_at("said", "s1").alias("k"), F.try_element_at("said", "s2").alias("r")).where("k is not null or r is not null")
-    cells = met.groupBy("doc_id", (F.col("s1") * 1000 + F.col("s2")).cast("int").alias("system_id"), "k", "r").agg(F.count("*").alias("n"))
-    f = link(cells).select("doc_id", F.floor(F.col("system_id") / 1000).cast("int").alias("s1"), (F.col("system_id") % 1000).cast("int").alias("s2"), f_of_parts(*(F.col(c) for c in ("r_num", "r_den", "p_num", "p_den"))).alias("f"))
+    cells, first, second = paired_cells(resp)
+    f = link(cells).select("doc_id", first.alias("s1"), second.alias("s2"), f_of_parts(*(F.col(c) for c in ("r_num", "r_den", "p_num", "p_den"))).alias("f"))
     total = f.select("doc_id", F.explode(F.array("s1", "s2")).alias("system_id"), "f").groupBy("doc_id", "system_id").agg(F.round(F.sum("f"), 9).alias("f"))
     total = pairs.join(total, ["doc_id", "system_id"], "left").fillna(0.0, ["f"])
     return total.groupBy("doc_id").agg(F.min(F.struct((-F.col("f")).alias("f"), "system_id")).alias("b")).select("doc_id", F.col("b.system_id").alias("system_id"))
 
 
+def best_picks(scores: DataFrame, pools: dict[int, Iterable[int]], by: str = "avg3") -> DataFrame:
+    """(pool, doc_id, system_id): `best_pick` for several pools of components at once."""
+    worse = F.struct((-F.col("f")).alias("f"), "system_id")
+    picks = f_by_document(scores, by).groupBy("doc_id").agg(*(F.min(F.when(F.col("system_id").isin(*ss), worse)).alias(str(n)) for n, ss in pools.items()))
+    each = F.explode(F.array(*(F.struct(F.lit(n).alias("pool"), F.col(f"`{n}`.system_id").alias("system_id")) for n in pools)))
+    return picks.select("doc_id", each.alias("p")).select("p.pool", "doc_id", "p.system_id").where("system_id is not null")
+
+
 def picked_scores(scores: DataFrame, pick: DataFrame) -> DataFrame:
     """Parts of the picked systems, as one system 0."""
     return scores.join(pick, ["doc_id", "system_id"], "left_semi").withColumn("system_id", F.lit(0))

@@ -1,28 +1,34 @@
 """Consensus growth: entities grow from single mentions by the merges that the components vote for.
 
 Documents are independent, so a document is a group and its growth a kernel: one exchange by document, no iteration at the
-driver.  Two kernels give the same partitions where both apply.  The dense one scores every pair, with any measure and
-every option.  The sparse one holds for link votes (each mention doubled) with a threshold of 0 or more: there a vote
-depends on the two entities alone, and a pair that shares no entity of any component cannot win.
+driver.  Three kernels give the same partitions where they apply.  The first takes any measure and option: clusters that
+stand alike to every component share a vote, so it scores classes of pairs and not pairs.  The second looks at the pairs one
+by one and can store their votes.  The sparse one holds for link votes (each mention doubled) with a threshold of 0 or more:
+there a vote depends on the two entities alone, and a pair that shares no entity of any component cannot win.
 """
 
 from __future__ import annotations
 
 import heapq
-from collections.abc import Iterator
+from bisect import bisect_left
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field, replace
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .assign import best_alignment, overlap_parts, part_gain
+from .durable import durable
 from .grouped import by_group
 
 #: Changes of a measure under this are none.
 EPS = 1e-12
 
-#: Mentions of the largest document that the dense kernel takes when all pairs count.
-N_DENSE = 300
+#: Rows of a document beyond which link growth first cuts it into the parts of its co-entity graph.
+LARGE = 20_000
+
+VIEWS = ("twin", "keep", "strip", "pad")
 
 
 @dataclass(frozen=True)
@@ -37,12 +43,15 @@ class Voting:
     theta: float = 0  # a merge needs a score above it
     memo: bool | None = None  # stored votes; None: `consensus` and `merge_log` use them where they stay right
     early_stop: bool = True
-    view: str = "twin"  # mentions doubled; keep: as they are; strip: single mentions unseen
+    view: str = "twin"  # mentions doubled; keep: as they are; strip: single mentions unseen; pad: see below
     represented: str = "any"  # an entity counts as known to a component by any, or by all, of its mentions
     approx: bool = False  # only pairs that share an entity, whatever the measure
 
+    # Under `pad` a document gets as many dummy entities of two mentions as it has mentions, alike in both partitions, and its
+    # own mentions stay as they are; under `twin` each mention's dummy stands in the mention's own entity.
+
     def __post_init__(self) -> None:
-        for value, allowed in ((self.measure, ("link", "b3", "ceafe", "avg3")), (self.granularity, ("binary", "continuous")), (self.view, ("twin", "keep", "strip")), (self.represented, ("any", "all"))):
+        for value, allowed in ((self.measure, ("link", "b3", "ceafe", "avg3")), (self.granularity, ("binary", "continuous")), (self.view, VIEWS), (self.represented, ("any", "all"))):
             if value not in allowed:
                 raise ValueError(f"{value!r} is not one of {allowed}")
 
@@ -78,9 +87,19 @@ class Component:
         self.has = {m: voting.measure in (m, "avg3") for m in ("link", "b3", "ceafe")}
         if voting.view == "strip":  # single mentions are seen by neither side
             self.k = {e: n for e, n in self.k.items() if n > 1}
-        self.all_k, self.all_r = sum(self.k.values()), 0
-        self.recall = self.precision = self.phi = 0.0
-        self.n_r = 0
+        self.holders: dict[int, int] = {}  # clusters that hold mentions of an entity
+        for e in entity_of.values():
+            self.holders[e] = self.holders.get(e, 0) + 1
+        dummies = len(mentions) if voting.view == "pad" else 0
+        self.kept, self.links = self.kept + dummies, self.links + 2 * dummies
+        self.all_k = sum(self.k.values()) + 2 * dummies
+        self.all_r, self.n_r = 2 * dummies, dummies
+        self.n_k = len(self.k) + dummies
+        self.recall = self.precision = 2.0 * dummies
+        self.phi = float(dummies)
+        self.n_parts = 0
+        self.kinds: dict[tuple, int] = {}
+        self.deltas: dict[tuple[int, int], tuple] = {}
         self.own: dict[int, tuple[float, float]] = {}  # by cluster, what it adds to recall and precision
         self.part: dict[int, int] = {}
         self.parts: dict[int, tuple[tuple[int, ...], float]] = {}
@@ -117,9 +136,10 @@ class Component:
         for cells in overlap_parts(gains):
             members = tuple({c for c, _, _ in cells})
             phi = part_gain(cells)
-            self.parts[members[0]] = (members, phi)
+            self.n_parts += 1
+            self.parts[self.n_parts] = (members, phi)
             self.phi += phi
-            self.part.update(dict.fromkeys(members, members[0]))
+            self.part.update(dict.fromkeys(members, self.n_parts))
 
     def _touched(self, a: int, b: int) -> set[int]:
         """Clusters in the overlap graph's parts that a merge can change.
@@ -140,9 +160,21 @@ class Component:
             out[e] = out.get(e, 0) + n
         return out
 
-    def merge(self, a: int, b: int) -> None:
-        shared = len(self.cells[a].keys() & self.cells[b].keys())
-        self.kept, self.links = self.kept + shared, self.links + 1
+    def kind(self, c: int) -> int:
+        """Clusters of one kind are interchangeable for this component: what a merge with one changes, it changes with the other."""
+        cells, size = self.cells[c], self.size[c]
+        if all(self.holders[e] == 1 for e in cells):
+            name = (size, *sorted((n, self.k.get(e, 0)) for e, n in cells.items()))
+        else:
+            name = (self.part.get(c, 0), size, -1, *sorted(cells.items()))
+        return self.kinds.setdefault(name, len(self.kinds))
+
+    def merge(self, a: int, b: int) -> set[int]:
+        """Clusters whose kind may be another now."""
+        both = self.cells[a].keys() & self.cells[b].keys()
+        for e in both:
+            self.holders[e] -= 1
+        self.kept, self.links = self.kept + len(both), self.links + 1
         touched = self._touched(a, b)
         for c in (a, b):
             self._enter(c, -1)
@@ -153,12 +185,16 @@ class Component:
         self.size[a] += self.size[b]
         del self.cells[b], self.size[b]
         self._enter(a)
+        changed = {a, *touched} - {b}
         if self.has["ceafe"]:
-            self._align([c for c in {a, *touched} if c != b and self._seen(c)])
+            self._align([c for c in changed if self._seen(c)])
+            if self.v.view == "strip":
+                self.deltas.clear()
+        return changed
 
-    def link_sign(self, a: int, b: int) -> int:
+    def link_sign(self, shared: int) -> int:
         """Exact: F is 2 kept / links, and a merge adds `shared` to the one and 1 to the other."""
-        gain = len(self.cells[a].keys() & self.cells[b].keys()) * self.links - self.kept
+        gain = shared * self.links - self.kept
         return (gain > 0) - (gain < 0)
 
     def _f(self, kept: int, links: int, recall: float, precision: float, all_r: int, phi: float, n_r: int) -> float:
@@ -168,78 +204,167 @@ class Component:
         if self.has["b3"] and self.all_k and all_r:
             r, p = recall / self.all_k, precision / all_r
             total += 2 * p * r / (p + r) if p + r else 0.0
-        if self.has["ceafe"] and (self.k or n_r):
-            total += 2 * phi / (len(self.k) + n_r)
+        if self.has["ceafe"] and (self.n_k or n_r):
+            total += 2 * phi / (self.n_k + n_r)
         return total / sum(self.has.values())
 
     def now(self) -> float:
         return self._f(self.kept, self.links, self.recall, self.precision, self.all_r, self.phi, self.n_r)
 
-    def change(self, a: int, b: int) -> float:
+    def delta(self, a: int, b: int) -> tuple[int, float, float, int, float, int]:
+        """What a merge adds to: kept links, recall, precision, mentions seen, the alignment, clusters seen."""
         shared = len(self.cells[a].keys() & self.cells[b].keys())
+        if self.v.measure == "link":
+            return shared, 0.0, 0.0, 0, 0.0, 0
         cells, size = self.merged(a, b), self.size[a] + self.size[b]
         recall, precision = self._b3(cells, size)
-        all_r, n_r = self.all_r + size, self.n_r + 1
+        all_r, n_r, phi = size, 1, 0.0
         for c in (a, b):
             if self._seen(c):
                 r, p = self.own[c]
                 recall, precision, all_r, n_r = recall - r, precision - p, all_r - self.size[c], n_r - 1
-        phi = self.phi
         if self.has["ceafe"]:
             gains, touched = self._gains(cells, size, a), self._touched(a, b)
             for c in touched:
                 if c != a and c != b:
                     gains |= self._gains(self.cells[c], self.size[c], c)
-            phi += best_alignment(gains) - sum(self.parts[name][1] for name in {self.part[c] for c in touched})
-        return self._f(self.kept + shared, self.links + 1, self.recall + recall, self.precision + precision, all_r, phi, n_r) - self.now()
+            phi = best_alignment(gains) - sum(self.parts[name][1] for name in {self.part[c] for c in touched})
+        return shared, recall, precision, all_r, phi, n_r
 
-    def vote(self, a: int, b: int) -> float:
-        if not (self.knows(a) and self.knows(b)):
-            return 0
-        if self.v.granularity == "continuous":
-            return self.change(a, b)
-        if self.v.measure == "link":
-            sign = self.link_sign(a, b)
+    def _vote_of(self, delta: tuple, now: float) -> float:
+        shared, recall, precision, all_r, phi, n_r = delta
+        if self.v.measure == "link" and self.v.granularity == "binary":
+            sign = self.link_sign(shared)
         else:
-            d = self.change(a, b)
+            d = self._f(self.kept + shared, self.links + 1, self.recall + recall, self.precision + precision, self.all_r + all_r, self.phi + phi, self.n_r + n_r) - now
+            if self.v.granularity == "continuous":
+                return d
             sign = (d > EPS) - (d < -EPS)
         return self.v.up if sign > 0 else self.v.down if sign < 0 else 0
 
+    def change(self, a: int, b: int) -> float:
+        """Of F, by a merge."""
+        shared, recall, precision, all_r, phi, n_r = self.delta(a, b)
+        return self._f(self.kept + shared, self.links + 1, self.recall + recall, self.precision + precision, self.all_r + all_r, self.phi + phi, self.n_r + n_r) - self.now()
+
+    def vote(self, a: int, b: int) -> float:
+        return self._vote_of(self.delta(a, b), self.now()) if self.knows(a) and self.knows(b) else 0
+
+    def votes(self, kinds: list[int], some: list[list[int]]) -> np.ndarray:
+        """Votes between clusters of each two kinds, of which `some` are one or two clusters each."""
+        out, now = np.zeros((len(kinds), len(kinds))), self.now()
+        known = [i for i, clusters in enumerate(some) if self.knows(clusters[0])]
+        for at, i in enumerate(known):
+            for j in known[at:]:
+                if i == j and len(some[i]) < 2:
+                    continue
+                name = (kinds[i], kinds[j]) if kinds[i] < kinds[j] else (kinds[j], kinds[i])
+                delta = self.deltas.get(name)
+                if delta is None:
+                    delta = self.deltas[name] = self.delta(some[i][0], some[j][-1] if i == j else some[j][0])
+                out[i, j] = out[j, i] = self._vote_of(delta, now)
+        return out
+
+
+def class_growth(systems: dict[int, dict[int, int]], mentions: list[int], v: Voting) -> tuple[dict[int, int], list[tuple]]:
+    """(cluster of each mention, log) of the plain greedy, without stored votes; as `pair_growth` gives them.
+
+    Clusters of the same kind for every component are a class.  Each scan scores the pairs of classes; the winner is the
+    least pair of clusters among those of the best classes, so ties go as in a scan of the pairs, and so do the counts.
+    """
+    parts = {s: Component(e, mentions, v) for s, e in systems.items()}
+    kind = {s: {c: p.kind(c) for c in mentions} for s, p in parts.items()}
+    members, alive, log = {m: [m] for m in mentions}, sorted(mentions), []
+    ceiling = v.up * sum(v.weight(s) for s in parts) if v.granularity == "binary" else None
+    slack = EPS if v.granularity == "continuous" else 0
+    step = 0
+    while True:
+        step, n = step + 1, len(alive)
+        classes: dict[tuple, list[int]] = {}
+        for c in alive:
+            classes.setdefault(tuple(k[c] for k in kind.values()), []).append(c)
+        total = np.zeros((len(classes), len(classes)))
+        for at, (s, p) in enumerate(parts.items()):
+            some: dict[int, list[int]] = {}
+            for name, clusters in classes.items():
+                some.setdefault(name[at], []).extend(clusters[:2])
+            place = {k: i for i, k in enumerate(some)}
+            pick = np.array([place[name[at]] for name in classes])
+            total += v.weight(s) * p.votes(list(some), [x[:2] for x in some.values()])[np.ix_(pick, pick)]
+        first = np.array([x[0] for x in classes.values()])
+        low, high = np.minimum.outer(first, first), np.maximum.outer(first, first)
+        alone = [i for i, x in enumerate(classes.values()) if len(x) < 2]
+        np.fill_diagonal(high, [x[1] if len(x) > 1 else 0 for x in classes.values()])
+        total[alone, alone] = -np.inf
+        best = total.max()
+        if n < 2 or best <= v.theta + slack:
+            log.append((step, None, None, float(best) if n > 1 else None, n * (n - 1) // 2))
+            return {m: c for c, ms in members.items() for m in ms}, log
+        ties = total >= best - slack
+        a = int(low[ties].min())
+        b = int(high[ties & (low == a)].min())
+        scored = n * (n - 1) // 2
+        if v.early_stop and ceiling is not None and best >= ceiling:  # pairs up to this one
+            i, j = bisect_left(alive, a), bisect_left(alive, b)
+            scored = i * (n - 1) - i * (i - 1) // 2 + j - i
+        log.append((step, a, b, float(best), scored))
+        for s, p in parts.items():
+            for c in p.merge(a, b):
+                kind[s][c] = p.kind(c)
+            del kind[s][b]
+        members[a] += members.pop(b)
+        alive.remove(b)
+
 
 def dense_growth(systems: dict[int, dict[int, int]], mentions: list[int], v: Voting) -> tuple[dict[int, int], list[tuple]]:
-    """(cluster of each mention, log); a log row is (iter, c1, c2, score, pairs scored), the last one without a merge."""
-    if v.measure in ("ceafe", "avg3") and len(mentions) > N_DENSE and not v.approx:
-        raise ValueError(f"{len(mentions)} mentions in a document: all pairs of over {N_DENSE} need approx=True or a split")
+    """(cluster of each mention, log), with any measure and option, for documents of any size."""
+    stored = v.memo is not False and v.granularity == "binary"
+    return (pair_growth if stored or v.approx else class_growth)(systems, mentions, v)
+
+
+def pair_growth(systems: dict[int, dict[int, int]], mentions: list[int], v: Voting) -> tuple[dict[int, int], list[tuple]]:
+    """(cluster of each mention, log), pair by pair, with stored votes unless `memo` is off.
+
+    A log row is (iter, c1, c2, score, pairs scored), the last one without a merge.  A scan ends at the first pair with the
+    highest score that there can be.
+    """
     parts = {s: Component(e, mentions, v) for s, e in systems.items()}
-    owner, alive, memo, log = {m: m for m in mentions}, sorted(mentions), {}, []
+    members, alive, memo, log = {m: [m] for m in mentions}, sorted(mentions), {}, []
     ceiling = v.up * sum(v.weight(s) for s in parts) if v.granularity == "binary" else None
     remember = v.memo is not False and v.granularity == "binary"
     step = 0
     while True:
-        step, scored, best = step + 1, 0, None
+        step, scored, best, full = step + 1, 0, None, False
         for i, a in enumerate(alive):
+            votes = memo.setdefault(a, {})
             for b in alive[i + 1 :]:
                 if v.approx and not any(p.cells[a].keys() & p.cells[b].keys() for p in parts.values()):
                     continue
-                score = memo.get((a, b)) if remember else None
+                score = votes.get(b) if remember else None
                 if score is None:
                     score, scored = sum(v.weight(s) * p.vote(a, b) for s, p in parts.items()), scored + 1
                     if remember:
-                        memo[a, b] = score
+                        votes[b] = score
                 if best is None or score > best[0]:
                     best = (score, a, b)
-            if v.early_stop and ceiling is not None and best and best[0] >= ceiling:
+                    full = v.early_stop and ceiling is not None and score >= ceiling
+                    if full:
+                        break
+            if full:
                 break
         if best is None or best[0] <= v.theta + (EPS if v.granularity == "continuous" else 0):
             log.append((step, None, None, best and float(best[0]), scored))
-            return owner, log
+            return {m: c for c, ms in members.items() for m in ms}, log
         score, a, b = best
         log.append((step, a, b, float(score), scored))
         for p in parts.values():
             p.merge(a, b)
-        owner = {m: a if c == b else c for m, c in owner.items()}
+        members[a] += members.pop(b)
         alive.remove(b)
-        memo = {k: x for k, x in memo.items() if a not in k and b not in k}
+        memo.pop(b, None)
+        memo[a] = {}
+        for votes in memo.values():
+            votes.pop(a, None), votes.pop(b, None)
 
 
 def sparse_growth(systems: dict[int, dict[int, int]], mentions: list[int], v: Voting) -> tuple[dict[int, int], list[tuple]]:
@@ -314,30 +439,58 @@ def _use_sparse(v: Voting, engine: str) -> bool:
     return v.sparse and engine != "dense"
 
 
-def consensus(resp: DataFrame, voting: Voting | None = None, engine: str = "auto", split: bool = False, **options) -> DataFrame:
+def consensus(resp: DataFrame, voting: Voting | None = None, engine: str = "auto", split: bool | None = None, **options) -> DataFrame:
     """CONSENSUS (doc_id, mention_id, entity_id, support): entities are named by their least mention.
 
     With `split`, for link votes, documents are first cut into the connected components of their co-entity graph, which
-    grow apart with the same result; so one huge document does not end in one task.
+    grow apart with the same result; so one huge document does not end in one task.  Unless said otherwise this is done
+    for documents of over LARGE rows, where the votes allow it.
     """
     v = (voting or Voting(**options)).settled
     sparse = _use_sparse(v, engine)
+    rows = resp.select("doc_id", "system_id", "mention_id", "entity_id")
+    if split and not v.sparse:
+        raise ValueError("a split is exact only for binary link votes")
+    if split is None and sparse and engine == "auto":
+        large = durable(rows.groupBy("doc_id").agg(F.count("*").alias("n")).where(F.col("n") > LARGE).select("doc_id"))
+        if not large.isEmpty():
+            small = consensus(rows.join(large, "doc_id", "left_anti"), v, engine, split=False)
+            return small.unionByName(consensus(rows.join(large, "doc_id", "left_semi"), v, engine, split=True))
 
     def grow(group: tuple, columns: dict[str, list]) -> Iterator[tuple]:
         owner, _, support = grow_document(columns, v, sparse)
         for m in sorted(owner):
             yield group[0], m, owner[m], support[m]
 
-    rows, keys = resp.select("doc_id", "system_id", "mention_id", "entity_id"), ["doc_id"]
+    keys = ["doc_id"]
     if split:
-        if not v.sparse:
-            raise ValueError("a split is exact only for binary link votes")
         from .splitting import with_parts
 
         rows, keys = with_parts(rows), ["doc_id", "part"]
     return by_group(rows, keys, grow, "doc_id bigint, mention_id bigint, entity_id bigint, support int", deal=keys)
 
 
+def consensus_of_ensembles(resp: DataFrame, ensembles: dict[int, Iterable[int]], voting: Voting | None = None, engine: str = "auto", **options) -> DataFrame:
+    """(doc_id, system_id, mention_id, entity_id): the consensus of each ensemble of systems, as the system of its number.
+
+    One pass over `resp` and one exchange for all: a row goes to each ensemble that its system is in.
+    """
+    v = (voting or Voting(**options)).settled
+    sparse = _use_sparse(v, engine)
+    of = {}
+    for number, systems in ensembles.items():
+        for s in systems:
+            of.setdefault(s, []).append(number)
+    numbers = F.create_map(*(x for s, ns in of.items() for x in (F.lit(s), F.array(*map(F.lit, ns)))))
+    rows = resp.select("doc_id", "system_id", "mention_id", "entity_id", F.explode(F.try_element_at(numbers, F.col("system_id"))).alias("ensemble"))
+
+    def grow(group: tuple, columns: dict[str, list]) -> Iterator[tuple]:
+        for m, c in sorted(grow_document(columns, v, sparse)[0].items()):
+            yield *group, m, c
+
+    return by_group(rows, ["doc_id", "ensemble"], grow, "doc_id bigint, system_id int, mention_id bigint, entity_id bigint", deal=["doc_id", "ensemble"])
+
+
 def merge_log(resp: DataFrame, voting: Voting | None = None, engine: str = "auto", **options) -> DataFrame:
     """MERGELOG (doc_id, iter, c1, c2, score, n_scored): each merge, and a last row, without entities, for the end."""
     v = (voting or Voting(**options)).settled

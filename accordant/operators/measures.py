@@ -20,13 +20,19 @@ PARTS = ["doc_id", "system_id", "measure", "r_num", "r_den", "p_num", "p_den"]
 def contingency(key: DataFrame, resp: DataFrame) -> DataFrame:
     """(doc_id, system_id, k, r, n): mentions by entity of the key and of the response; null where one side lacks them.
 
-    Each system meets the whole key, also in documents where it has no mention.  The list of systems is broadcast: it is
-    as long as the ensemble, whatever the data.
+    Each system meets the whole key, also in documents where it has no mention.  What the key and all systems say of a
+    mention is gathered in one row, by one exchange of both tables as they are; systems that lack it are added inside the
+    row, from the list of systems, which is as long as the ensemble.
     """
-    systems = F.broadcast(resp.select("system_id").distinct())
-    keys = key.crossJoin(systems).select("doc_id", "system_id", "mention_id", F.col("entity_id").alias("k"))
-    both = keys.join(resp.select("doc_id", "system_id", "mention_id", F.col("entity_id").alias("r")), ["doc_id", "system_id", "mention_id"], "full")
-    return both.groupBy("doc_id", "system_id", "k", "r").agg(F.count("*").alias("n"))
+    systems = resp.agg(F.sort_array(F.collect_set("system_id"))).scalar()
+    said = F.struct("system_id", F.col("entity_id").alias("r"))
+    rows = key.select("doc_id", "mention_id", F.col("entity_id").alias("k"), F.lit(None).cast(resp.select(said.alias("s")).schema["s"].dataType).alias("s"))
+    rows = rows.unionByName(resp.select("doc_id", "mention_id", F.lit(None).cast("long").alias("k"), said.alias("s")))
+    met = rows.groupBy("doc_id", "mention_id").agg(F.max("k").alias("k"), F.collect_list("s").alias("said"), F.first(systems).alias("systems"))
+    lacking = F.when(F.col("k").isNotNull(), F.transform(F.array_except("systems", F.col("said.system_id")), lambda x: F.struct(x.alias("system_id"), F.lit(None).cast("long").alias("r"))))
+    none = F.slice("said", 1, 0)
+    each = met.select("doc_id", "k", F.explode(F.concat("said", F.coalesce(lacking, none))).alias("s"))
+    return each.groupBy("doc_id", F.col("s.system_id").alias("system_id"), "k", F.col("s.r").alias("r")).agg(F.count("*").alias("n"))
 
 
 def _sizes(cells: DataFrame, side: str) -> DataFrame:
@@ -45,14 +51,23 @@ def link(cells: DataFrame) -> DataFrame:
     return met.select(*by, *_parts("link", r_num=F.col("kept"), r_den=F.col("n_k") - F.col("d_k"), p_num=F.col("kept"), p_den=F.col("n_r") - F.col("d_r")))
 
 
+#: Parts of one that shares are counted in, as whole numbers: so their sums do not depend on the order of rows.
+SHARE = 1_000_000_000
+
+
 def b3(cells: DataFrame) -> DataFrame:
     """For each mention the share of its entity that the other side holds together with it."""
     by = ["doc_id", "system_id"]
     sized = cells
     for s in "kr":
         sized = sized.join(_sizes(cells, s).withColumnRenamed("size", f"size_{s}"), [*by, s], "left")
-    square = F.when(F.col("k").isNotNull() & F.col("r").isNotNull(), F.col("n") * F.col("n"))
-    met = sized.groupBy(*by).agg(*(F.sum(square / F.col(f"size_{s}")).alias(f"num_{s}") for s in "kr"), *(F.sum(F.when(F.col(s).isNotNull(), F.col("n"))).alias(f"n_{s}") for s in "kr"))
+    shared = F.col("k").isNotNull() & F.col("r").isNotNull()
+
+    def share(s: str) -> Column:
+        whole, rest = F.expr(f"n * n div size_{s}"), F.expr(f"n * n % size_{s} * {SHARE} div size_{s}")
+        return F.sum(F.when(shared, whole)) + F.sum(F.when(shared, rest)) / F.lit(float(SHARE))
+
+    met = sized.groupBy(*by).agg(*(share(s).alias(f"num_{s}") for s in "kr"), *(F.sum(F.when(F.col(s).isNotNull(), F.col("n"))).alias(f"n_{s}") for s in "kr"))
     return met.select(*by, *_parts("b3", r_num=F.col("num_k"), r_den=F.col("n_k"), p_num=F.col("num_r"), p_den=F.col("n_r")))
 
 

@@ -6,12 +6,16 @@ naive scorer instead.
 
 from __future__ import annotations
 
+import itertools
+import operator
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from accordant.operators import cleanup, evaluate, growth, measures, votes
+from accordant.operators.durable import durable
 from accordant.sources import planted, resolvers
 from accordant.sources.workloads import LINES, NATIONS, ORDERS, WEEKS, Workload, table
 
@@ -189,6 +193,32 @@ def agree_extremes(spark, d):
 
 
 @query()
+def agree_extremes_avg3(spark, d):
+    """The two systems that are least and most alike by the mean of the measures."""
+    rep = evaluate.agreement(resp_of(spark, d))
+    a = rep.groupBy("s1", "s2").agg(F.avg("f").alias("f"))
+    ends = a.agg(F.min(F.struct("f", "s1", "s2")).alias("x"), F.min(F.struct((-F.col("f")).alias("f"), "s1", "s2")).alias("y"))
+    rows = ends.select(F.explode(F.array(F.struct(F.lit("least").alias("which"), "x.s1", "x.s2", F.col("x.f").alias("f")), F.struct(F.lit("most").alias("which"), "y.s1", "y.s2", (-F.col("y.f")).alias("f")))).alias("e"))
+    return rows.select("e.which", "e.s1", "e.s2", F.round("e.f", 6).alias("f"))
+
+
+_TOP3 = S.with_(
+    *S.planted_pieces(systems=T1),
+    "voices AS (SELECT doc_id, 0::INTEGER AS system_id, mention_id, entity_id FROM key UNION ALL SELECT * FROM resp)",
+    "two AS (SELECT a.s AS s1, b.s AS s2 FROM (SELECT DISTINCT system_id AS s FROM voices) a JOIN (SELECT DISTINCT system_id AS s FROM voices) b ON a.s < b.s)",
+    """cells AS (SELECT doc_id, s1 * 10 + s2 AS system_id, k, r, count(*) AS n FROM (
+        SELECT doc_id, s1, s2, mention_id, entity_id AS k FROM voices JOIN two ON system_id = s1) FULL JOIN (
+        SELECT doc_id, s1, s2, mention_id, entity_id AS r FROM voices JOIN two ON system_id = s2) USING (doc_id, s1, s2, mention_id) GROUP BY ALL)""",
+    *S.cells()[2:],
+    S.LINK,
+    S.B3,
+    *S.ceafe(30),
+    S.ALL,
+    S.report(),
+)
+
+
+@query(_TOP3 + "SELECT system_id // 10 AS s1, system_id % 10 AS s2, round(link, 6) AS link, round(b3, 6) AS b3, round(ceafe, 6) AS ceafe, round((link + b3 + ceafe) / 3, 6) AS avg3 FROM (SELECT system_id, max(f) FILTER (measure = 'link') AS link, max(f) FILTER (measure = 'b3') AS b3, max(f) FILTER (measure = 'ceafe') AS ceafe FROM rep GROUP BY 1)")
 def agree_top3(spark, d):
     """The three best systems and the key, as system 0, among each other by all measures."""
     key = key_of(spark, d).select("doc_id", F.lit(0).cast("int").alias("system_id"), "mention_id", "entity_id")
@@ -349,6 +379,30 @@ def consensus_continuous(spark, d):
     return _grown(spark, d, T1, granularity="continuous", theta=0.0)
 
 
+@query()
+def consensus_keep_view(spark, d):
+    return _grown(spark, d, T1, view="keep", measure="b3")
+
+
+@query()
+def consensus_pad_view(spark, d):
+    return _grown(spark, d, T1, view="pad", measure="ceafe")
+
+
+@query()
+def consensus_represented_all(spark, d):
+    """An entity counts as known to a component only if all its mentions are."""
+    return _grown(spark, d, T1, represented="all")
+
+
+@query()
+def consensus_agreement_weights(spark, d):
+    """Components that nearly agree share a vote: a weighted vote by how alike they are."""
+    resp = resp_of(spark, d, POOLS[6])
+    weights = {r["system_id"]: r["weight"] for r in evaluate.weights_by_agreement(resp, alike=0.7).collect()}
+    return growth.consensus(resp, weights=weights).select("doc_id", "mention_id", "entity_id")
+
+
 @query()
 def consensus_strip_view(spark, d):
     return _grown(spark, d, T1, view="strip", measure="b3")
@@ -359,29 +413,53 @@ def consensus_strip_view(spark, d):
 
 def _ensembles(spark, d, groups, which=evaluate.MEASURES, w: Workload = ORDERS, **options):
     resp = resp_of(spark, d, sorted({s for ss in groups.values() for s in ss}), w)
-    grown = {g: growth.consensus(evaluate.select_systems(resp, ss), **options) for g, ss in groups.items()}
-    return evaluate.report(evaluate.score_ensembles(key_of(spark, d, w), grown, which))
+    return evaluate.report(measures.all_parts(key_of(spark, d, w), growth.consensus_of_ensembles(resp, groups, **options), which))
+
+
+_MEASURES_SQL = "parts AS (SELECT * FROM link UNION ALL SELECT * FROM b3 UNION ALL SELECT * FROM ceafe)"
 
 
 def _ensembles_sql(groups, tail, w: Workload = ORDERS, **options):
     systems = sorted({s for ss in groups.values() for s in ss})
-    return S.with_(*S.planted_pieces(w, systems), *S.grown(groups, **options), *S.cells("ens"), S.LINK, S.B3, "parts AS (SELECT * FROM link UNION ALL SELECT * FROM b3)", S.report()) + tail
+    return S.with_(*S.planted_pieces(w, systems), *S.grown(groups, **options), *S.cells("ens"), S.LINK, S.B3, *S.ceafe(w.entities), _MEASURES_SQL, S.report()) + tail
+
+
+def _by_link(rep, name):
+    """Link recall, precision and F beside the mean of the three measures, as Tables 5 and 6 have them."""
+    link = rep.where("measure = 'link'").select(F.col("system_id").alias(name), *r6("recall", "precision", "f"))
+    return link.join(evaluate.with_mean(rep).select(F.col("system_id").alias(name), *r6("avg3")), name)
+
+
+def _by_link_sql(name):
+    return f"SELECT system_id AS {name}, round(max(recall) FILTER (measure = 'link'), 6) AS recall, round(max(precision) FILTER (measure = 'link'), 6) AS precision, round(max(f) FILTER (measure = 'link'), 6) AS f, round((max(f) FILTER (measure = 'link') + max(f) FILTER (measure = 'b3') + max(f) FILTER (measure = 'ceafe')) / 3, 6) AS avg3 FROM rep GROUP BY 1"
+
+
+@query(_ensembles_sql(TIERS, _by_link_sql("tier")))
+def table_tiers_link(spark, d):
+    """Ensembles of each tier, merged by link."""
+    return _by_link(_ensembles(spark, d, TIERS), "tier")
+
+
+@query(_ensembles_sql(POOLS, _by_link_sql("systems")))
+def table_pools_link(spark, d):
+    """Ensembles of growing size, merged by link, with the default threshold."""
+    return _by_link(_ensembles(spark, d, POOLS), "systems")
 
 
 @query(_ensembles_sql(TIERS, f"SELECT system_id AS tier, {S.REPORT_COLUMNS} FROM rep"))
 def tiers_link(spark, d):
-    return shown(_ensembles(spark, d, TIERS, ("link", "b3")).withColumnRenamed("system_id", "tier"), "tier")
+    return shown(_ensembles(spark, d, TIERS).withColumnRenamed("system_id", "tier"), "tier")
 
 
 @query(_ensembles_sql(POOLS, f"SELECT system_id AS systems, {S.REPORT_COLUMNS} FROM rep"))
 def pool_sizes(spark, d):
-    return shown(_ensembles(spark, d, POOLS, ("link", "b3")).withColumnRenamed("system_id", "systems"), "systems")
+    return shown(_ensembles(spark, d, POOLS).withColumnRenamed("system_id", "systems"), "systems")
 
 
-@query(_ensembles_sql(POOLS, f"SELECT system_id AS systems, {S.REPORT_COLUMNS} FROM rep", NATIONS))
+@query(S.with_(*S.planted_pieces(NATIONS), *S.grown(POOLS), *S.cells("ens"), S.LINK, S.B3, "parts AS (SELECT * FROM link UNION ALL SELECT * FROM b3)", S.report()) + f"SELECT system_id AS systems, {S.REPORT_COLUMNS} FROM rep")
 def pool_sizes_long(spark, d):
     """Long documents: weak systems raise recall and cost precision, most of all by mentions."""
-    return shown(_ensembles(spark, d, POOLS, ("link", "b3"), NATIONS, split=True).withColumnRenamed("system_id", "systems"), "systems")
+    return shown(_ensembles(spark, d, POOLS, ("link", "b3"), NATIONS).withColumnRenamed("system_id", "systems"), "systems")
 
 
 @query()
@@ -417,36 +495,65 @@ def strong3(spark, d):
 
 
 def _sweep(spark, d, w: Workload = ORDERS):
-    """(systems, theta, half, parts of link): half 0 holds documents of even id, the development part."""
-    key, rows = key_of(spark, d, w), None
+    """Partitions of all pools at all thresholds: (doc_id, system_id, mention_id, entity_id), system 100 systems + threshold."""
+    rows = None
     for n, ss in POOLS.items():
         resp = resp_of(spark, d, ss, w)
-        grid = [float(t) for t in range(2 * n)]
-        parts = growth.replay(resp, growth.merge_log(resp), grid)
-        scored = measures.all_parts(key, parts.select("doc_id", F.col("theta").cast("int").alias("system_id"), "mention_id", "entity_id"), ("link",))
-        one = scored.withColumn("systems", F.lit(n)).withColumnRenamed("system_id", "theta").withColumn("half", F.col("doc_id") % 2)
+        parts = growth.replay(resp, growth.merge_log(resp), [float(t) for t in range(2 * n)])
+        one = parts.select("doc_id", (F.col("theta") + 100 * n).cast("int").alias("system_id"), "mention_id", "entity_id")
         rows = one if rows is None else rows.unionByName(one)
     return rows
 
 
-@query()
+def _best_theta(spark, d, w: Workload = ORDERS):
+    """By pool the threshold that is best by link on documents of even id, the development part, and what it gives on the others."""
+    key, swept = key_of(spark, d, w), durable(_sweep(spark, d, w))
+    dev = evaluate.report(measures.all_parts(key.where("doc_id % 2 = 0"), swept.where("doc_id % 2 = 0"), ("link",)))
+    best = dev.groupBy(F.floor(F.col("system_id") / 100)).agg(F.min(F.struct((-F.round("f", 9)).alias("f"), "system_id")).alias("b")).select("b.system_id")
+    test = swept.where("doc_id % 2 = 1").join(F.broadcast(best), "system_id", "left_semi")
+    out = _by_link(evaluate.report(measures.all_parts(key.where("doc_id % 2 = 1"), test)), "at")
+    return out.select(F.floor(F.col("at") / 100).cast("int").alias("systems"), (F.col("at") % 100).alias("theta"), "recall", "precision", "f", "avg3")
+
+
+def _swept_sql(groups, w: Workload = ORDERS):
+    """Pieces up to `swept`, the partitions at all thresholds: those after the last merge before the first low score."""
+    values = ", ".join(f"({g}, {t})" for g in groups for t in range(2 * g))
+    return (
+        *S.planted_pieces(w, range(1, max(groups) + 1)),
+        *S.grown({g: POOLS[g] for g in groups}),
+        f"grid(g, theta) AS (VALUES {values})",
+        "cut AS (SELECT g, doc_id, theta, coalesce(min(it) FILTER (score <= theta) - 1, max(it)) AS upto FROM (SELECT g, doc_id, it, score FROM log UNION ALL SELECT DISTINCT g, doc_id, 0, NULL FROM st WHERE it = 0) JOIN grid USING (g) GROUP BY ALL)",
+        "swept AS (SELECT s.doc_id, (100 * s.g + theta)::INTEGER AS system_id, s.mention_id, s.cluster AS entity_id FROM st s JOIN cut c ON s.g = c.g AND s.doc_id = c.doc_id AND s.it = c.upto)",
+    )
+
+
+_BEST_THETA = S.with_(
+    *_swept_sql(POOLS),
+    *S.cells("swept"),
+    S.LINK,
+    "dev AS (SELECT * FROM link WHERE doc_id % 2 = 0)",
+    S.report("dev"),
+    "best AS (SELECT system_id AS chosen FROM rep QUALIFY row_number() OVER (PARTITION BY system_id // 100 ORDER BY round(f, 9) DESC, system_id) = 1)",
+)
+
+
+@query(_BEST_THETA + f"SELECT (system_id // 100)::INTEGER AS systems, (system_id % 100)::INTEGER AS theta, round(recall, 6) AS recall, round(precision, 6) AS precision, round({S.f_of('recall', 'precision')}, 6) AS f FROM (SELECT system_id, {S.ratio('sum(r_num)', 'sum(r_den)')} AS recall, {S.ratio('sum(p_num)', 'sum(p_den)')} AS precision FROM link WHERE doc_id % 2 = 1 AND system_id IN (SELECT chosen FROM best) GROUP BY 1)")
 def pool_sizes_best_theta(spark, d):
-    """For each pool the threshold that is best on development documents, and what it gives on the others."""
-    return _best_theta(_sweep(spark, d))
+    return _best_theta(spark, d).drop("avg3")
 
 
 @query()
-def pool_sizes_long_best_theta(spark, d):
-    return _best_theta(_sweep(spark, d, NATIONS))
+def table_pools_best_theta(spark, d):
+    """Ensembles of growing size, merged by link, with a tuned threshold: all measures."""
+    return _best_theta(spark, d)
 
 
-def _best_theta(swept):
-    rep = evaluate.report(swept, ("systems", "theta", "half"))
-    best = rep.where("half = 0").groupBy("systems").agg(F.min(F.struct((-F.round("f", 9)).alias("f"), "theta")).alias("b")).select("systems", F.col("b.theta").alias("theta"))
-    return rep.where("half = 1").join(F.broadcast(best), ["systems", "theta"]).select("systems", "theta", *r6("recall", "precision", "f"))
+@query()
+def pool_sizes_long_best_theta(spark, d):
+    return _best_theta(spark, d, NATIONS)
 
 
-@query()
+@query(S.with_(*_swept_sql((6,)), *S.cells("swept"), S.LINK, S.report("link")) + "SELECT system_id - 600 AS theta, round(f, 6) AS f, round(max(f) OVER (ORDER BY system_id), 6) AS best FROM rep")
 def theta_running_best(spark, d):
     """Link F by threshold for the pool of six, and the best so far."""
     resp, key = resp_of(spark, d, POOLS[6]), key_of(spark, d)
@@ -455,6 +562,36 @@ def theta_running_best(spark, d):
     return rep.select(F.col("system_id").alias("theta"), F.round("f", 6).alias("f"), F.round(F.max("f").over(Window.orderBy("system_id")), 6).alias("best"))
 
 
+@query()
+def ablation_view(spark, d):
+    """Merging by each measure with mentions as they are, doubled, padded with dummies, or single ones unseen; best tier."""
+    resp, key, rows = resp_of(spark, d, T1), key_of(spark, d), None
+    for i, (view, m) in enumerate(itertools.product(growth.VIEWS, ("link", "b3", "ceafe", "avg3"))):
+        one = growth.consensus(resp, measure=m, view=view).select("doc_id", F.lit(i).alias("system_id"), "mention_id", "entity_id")
+        rows = one if rows is None else rows.unionByName(one)
+    names = F.array(*(F.struct(F.lit(v).alias("view"), F.lit(m).alias("by")) for v, m in itertools.product(growth.VIEWS, ("link", "b3", "ceafe", "avg3"))))
+    wide = _wide(evaluate.report(measures.all_parts(key, rows))).withColumn("n", F.element_at(names, F.col("system_id") + 1))
+    return wide.select("n.view", "n.by", "link", "b3", "ceafe", "avg3")
+
+
+CLEANUPS = ("none", "support", "lone, own output", "lone, final entity", "no singletons")
+
+
+@query()
+def ablation_cleanup(spark, d):
+    """Link ensembles of the best and the worst tier, as they are and after each clean-up, against the key."""
+    key, rows = key_of(spark, d), None
+    for t in (1, 5):
+        resp = resp_of(spark, d, TIERS[t])
+        cons = durable(growth.consensus(resp))
+        for i, one in enumerate((cons, cleanup.support(cons, resp), cleanup.lone(cons, resp), cleanup.lone(cons, resp, scope="consensus"), cleanup.drop_singletons(cons))):
+            one = one.select("doc_id", F.lit(10 * t + i).alias("system_id"), "mention_id", "entity_id")
+            rows = one if rows is None else rows.unionByName(one)
+    names = F.array(*map(F.lit, CLEANUPS))
+    wide = _wide(evaluate.report(measures.all_parts(key, rows)))
+    return wide.select(F.floor(F.col("system_id") / 10).cast("int").alias("tier"), F.element_at(names, F.col("system_id") % 10 + 1).alias("cleanup"), "link", "b3", "ceafe", "avg3")
+
+
 # --- baselines -------------------------------------------------------------------------------------------------------
 
 
@@ -481,12 +618,9 @@ _BOUNDS = _MEASURED.rstrip() + ", " + _PICK + ", picked AS (" + " UNION ALL ".jo
 
 @query(_BOUNDS + f" SELECT systems, measure, round({S.f_of(S.ratio('sum(r_num)', 'sum(r_den)'), S.ratio('sum(p_num)', 'sum(p_den)'))}, 6) AS f FROM picked JOIN parts USING (doc_id, system_id) GROUP BY 1, 2")
 def best_pick_bounds(spark, d):
-    scores, rows = measures.all_parts(key_of(spark, d), resp_of(spark, d)), None
-    for n in (3, 6, 15):
-        pool = scores.where(F.col("system_id") <= n)
-        one = evaluate.report(evaluate.picked_scores(pool, evaluate.best_pick(pool))).select(F.lit(n).alias("systems"), "measure", *r6("f"))
-        rows = one if rows is None else rows.unionByName(one)
-    return rows
+    scores = durable(measures.all_parts(key_of(spark, d), resp_of(spark, d)))
+    picked = scores.join(evaluate.best_picks(scores, {n: POOLS[n] for n in (3, 6, 15)}), ["doc_id", "system_id"])
+    return evaluate.report(picked, ("pool",)).select(F.col("pool").alias("systems"), "measure", *r6("f"))
 
 
 @query(_MEASURED.rstrip() + ", " + _PICK + f" SELECT system_id, count(*) AS wins, round(count(*) / sum(count(*)) OVER (), 6) AS share FROM ({_picked('true')}) GROUP BY 1")
@@ -494,7 +628,16 @@ def win_share(spark, d):
     return evaluate.win_share(measures.all_parts(key_of(spark, d), resp_of(spark, d))).select("system_id", "wins", *r6("share"))
 
 
-@query()
+_MEDOID = S.with_(
+    *S.planted_pieces(systems=POOLS[6]),
+    "sz AS (SELECT doc_id, system_id, (count(*) - count(DISTINCT entity_id))::DOUBLE AS links FROM resp GROUP BY ALL)",
+    "kept AS (SELECT doc_id, s1, s2, sum(n - 1)::DOUBLE AS c FROM (SELECT a.doc_id, a.system_id AS s1, b.system_id AS s2, a.entity_id AS k, b.entity_id AS r, count(*) AS n FROM resp a JOIN resp b ON a.doc_id = b.doc_id AND a.mention_id = b.mention_id AND a.system_id < b.system_id GROUP BY ALL) GROUP BY ALL)",
+    f"two AS (SELECT a.doc_id, a.system_id AS s1, b.system_id AS s2, {S.ratio('coalesce(c, 0)', 'a.links')} AS r, {S.ratio('coalesce(c, 0)', 'b.links')} AS p FROM sz a JOIN sz b ON a.doc_id = b.doc_id AND a.system_id < b.system_id LEFT JOIN kept ON kept.doc_id = a.doc_id AND s1 = a.system_id AND s2 = b.system_id)",
+    f"f AS (SELECT doc_id, unnest([s1, s2]) AS system_id, {S.f_of('r', 'p')} AS f FROM two)",
+)
+
+
+@query(_MEDOID + "SELECT doc_id, system_id FROM (SELECT doc_id, system_id, coalesce(sum(f), 0) AS total FROM sz LEFT JOIN f USING (doc_id, system_id) GROUP BY ALL) QUALIFY row_number() OVER (PARTITION BY doc_id ORDER BY round(total, 9) DESC, system_id) = 1")
 def best_pick_medoid(spark, d):
     return evaluate.best_pick_medoid(resp_of(spark, d, POOLS[6]))
 
@@ -561,28 +704,67 @@ def _spans(spark, d):
     return resp, resp.select("doc_id", "mention_id", "start", "end").distinct()
 
 
-@query()
+#: Spans of capitalised runs and what three systems make of them; `\\s` is written out, as the engines differ on it.
+_SPANS = (
+    r"""items AS (SELECT item_id::BIGINT AS doc_id, string_split(regexp_replace(text, '[ \t\n\x0B\f\r]+', ' ', 'g'), ' ') AS words FROM benchmark)""",
+    "word AS (SELECT doc_id, i::BIGINT AS i, words[i] AS w, sum(length(words[i]) + 1) OVER (PARTITION BY doc_id ORDER BY i) - length(words[i]) - 1 AS pos, len(words) AS size FROM items, LATERAL (SELECT unnest(range(1, len(words) + 1)) AS i))",
+    "cap AS (SELECT *, regexp_matches(w, '^[A-Z]') AS c FROM word)",
+    "run AS (SELECT doc_id, r, min(i) AS a, max(i) AS b FROM (SELECT doc_id, i, c, sum(CASE WHEN c AND NOT coalesce(p, false) THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id ORDER BY i) AS r FROM (SELECT *, lag(c) OVER (PARTITION BY doc_id ORDER BY i) AS p FROM cap)) WHERE c GROUP BY 1, 2)",
+    "bound AS (SELECT r.doc_id, f.finder, r.a, CASE f.finder WHEN 1 THEN r.b WHEN 2 THEN r.a ELSE least(r.b + 1, len(words)) END AS b, words FROM run r JOIN items USING (doc_id), (VALUES (1), (2), (3)) f(finder))",
+    "span AS (SELECT doc_id, finder, x.pos::INTEGER AS start, (y.pos + length(y.w))::INTEGER AS fin, array_to_string(words[a:b], ' ') AS surface FROM bound JOIN (SELECT doc_id, i AS a, pos FROM word) x USING (doc_id, a) JOIN (SELECT doc_id, i AS b, pos, w FROM word) y USING (doc_id, b))",
+    "ment AS (SELECT *, start::BIGINT * 2147483648 + fin AS mention_id FROM span)",
+    """said AS (SELECT DISTINCT doc_id, s.s AS system_id, mention_id, start, fin, CASE s.s WHEN 1 THEN split_part(lower(surface), ' ', 1) WHEN 2 THEN split_part(lower(surface), ' ', -1) ELSE lower(surface) END AS rule
+        FROM ment, (VALUES (1), (2), (3)) s(s) WHERE s.s = finder OR s.s % 3 + 1 = finder)""",
+    "resp AS (SELECT doc_id, system_id, mention_id, min(mention_id) OVER (PARTITION BY doc_id, system_id, rule) AS entity_id FROM said)",
+)
+_SPAN_CONS = (
+    *_SPANS,
+    *S.grown({1: (1, 2, 3)}),
+    "pop AS (SELECT doc_id, mention_id, count(DISTINCT system_id)::INTEGER AS support FROM resp GROUP BY 1, 2)",
+    "held AS (SELECT c.doc_id, c.mention_id, c.entity_id, support, start, fin FROM cons c JOIN pop USING (doc_id, mention_id) JOIN (SELECT DISTINCT doc_id, mention_id, start, fin FROM ment) USING (doc_id, mention_id))",
+)
+
+
+@query(S.with_(*_SPANS) + 'SELECT doc_id, finder AS system_id, mention_id, start, fin AS "end", surface FROM ment')
 def span_mentions(spark, d):
     return resolvers.span_mentions(spark, d)
 
 
-@query()
+@query(S.with_(*_SPAN_CONS) + "SELECT doc_id, mention_id, entity_id, support FROM held")
 def span_consensus(spark, d):
     return growth.consensus(_spans(spark, d)[0])
 
 
-@query()
+_NESTED = "nests AS (SELECT a.doc_id, a.entity_id, a.mention_id AS outer_id, b.mention_id AS inner_id, a.support AS s_outer, b.support AS s_inner FROM held a JOIN held b ON a.doc_id = b.doc_id AND a.entity_id = b.entity_id AND a.mention_id <> b.mention_id AND a.start <= b.start AND b.fin <= a.fin AND a.fin - a.start > b.fin - b.start)"
+
+
+@query(S.with_(*_SPAN_CONS, _NESTED) + 'SELECT doc_id, entity_id, outer_id AS "outer", inner_id AS "inner" FROM nests')
 def nested_pairs(spark, d):
     resp, spans = _spans(spark, d)
     return cleanup.nested_pairs(growth.consensus(resp), spans)
 
 
-@query()
+_KEPT = (
+    "ranked AS (SELECT *, row_number() OVER (PARTITION BY doc_id, entity_id ORDER BY support DESC, fin - start, start, mention_id) AS place FROM held)",
+    """walk AS (SELECT DISTINCT doc_id, entity_id, 0::BIGINT AS place, [{'s': -1, 'e': -1, 'm': -1::BIGINT}] AS kept FROM ranked UNION ALL
+        SELECT w.doc_id, w.entity_id, r.place, CASE WHEN len(list_filter(w.kept, x -> ((x.s <= r.start AND r.fin <= x.e) OR (r.start <= x.s AND x.e <= r.fin)) AND x.s >= 0 AND NOT (x.s = r.start AND x.e = r.fin))) = 0
+        THEN list_append(w.kept, {'s': r.start, 'e': r.fin, 'm': r.mention_id}) ELSE w.kept END FROM walk w JOIN ranked r ON r.doc_id = w.doc_id AND r.entity_id = w.entity_id AND r.place = w.place + 1)""",
+    "stays AS (SELECT doc_id, entity_id, unnest(kept).m AS mention_id FROM (SELECT * FROM walk QUALIFY row_number() OVER (PARTITION BY doc_id, entity_id ORDER BY place DESC) = 1))",
+)
+
+
+@query(S.with_(*_SPAN_CONS, *_KEPT) + "SELECT doc_id, mention_id, entity_id, support FROM held JOIN stays USING (doc_id, entity_id, mention_id)")
 def nested_cleanup(spark, d):
     resp, spans = _spans(spark, d)
     return cleanup.nested(growth.consensus(resp), spans)
 
 
+@query(S.with_(*_SPAN_CONS, _NESTED) + "SELECT doc_id, mention_id, entity_id, support FROM held h WHERE NOT EXISTS (SELECT 1 FROM nests n WHERE n.doc_id = h.doc_id AND h.mention_id = CASE WHEN s_outer > s_inner THEN inner_id ELSE outer_id END)")
+def nested_pairwise(spark, d):
+    resp, spans = _spans(spark, d)
+    return cleanup.nested_pairwise(growth.consensus(resp), spans)
+
+
 @query()
 def cleanup_chain(spark, d):
     resp, spans = _spans(spark, d)
@@ -615,7 +797,7 @@ def cost_plain_vs_memo(spark, d):
 def cost_counters(spark, d):
     """Evaluations over the large documents of nations by option; all with the same result for the link measure."""
     resp, rows = resp_of(spark, d, T1, NATIONS), None
-    for name, options in {"memo": {"engine": "dense", "early_stop": False}, "memo and stop": {"engine": "dense"}, "sparse": {}}.items():
+    for name, options in {"plain": {"engine": "dense", "memo": False, "early_stop": False}, "stop": {"engine": "dense", "memo": False}, "memo": {"engine": "dense", "early_stop": False}, "memo and stop": {"engine": "dense"}, "sparse": {}}.items():
         one = growth.merge_log(resp, **options).agg(F.lit(name).alias("option"), F.sum("n_scored").alias("runs"), F.count("c1").alias("merges"))
         rows = one if rows is None else rows.unionByName(one)
     return rows
@@ -663,18 +845,21 @@ def tier_ranking(spark, d):
     return evaluate.tiers(rep).select("system_id", *r6("f"), "rank", "tier")
 
 
-_GAIN = S.with_(*S.planted_pieces(), *S.grown(TIERS), "joint AS (SELECT * FROM resp UNION ALL SELECT doc_id, (100 + system_id)::INTEGER, mention_id, entity_id FROM ens)", *S.cells("joint"), S.LINK, S.report("link"))
+_GAIN = S.with_(*S.planted_pieces(), *S.grown(TIERS), "joint AS (SELECT * FROM resp UNION ALL SELECT doc_id, (100 + system_id)::INTEGER, mention_id, entity_id FROM ens)", *S.cells("joint"), S.LINK, S.B3, *S.ceafe(5), S.ALL, S.report(), "wide AS (" + _WIDE.replace("round(link, 6)", "link").replace("round(b3, 6)", "b3").replace("round(ceafe, 6)", "ceafe").replace("round((link + b3 + ceafe) / 3, 6)", "(link + b3 + ceafe) / 3") + ")")
 
 
-@query(_GAIN + "SELECT e.system_id - 100 AS tier, round(e.f, 6) AS f, round(e.f - max(c.f), 6) AS gain, bool_and(e.recall > c.recall AND e.precision > c.precision) AS dominates FROM rep e JOIN rep c ON c.system_id < 100 AND (c.system_id - 1) // 3 + 1 = e.system_id - 100 WHERE e.system_id > 100 GROUP BY 1, e.f")
+@query(_GAIN + "SELECT e.system_id - 100 AS tier, round(e.link, 6) AS f, round(e.link - max(c.link), 6) AS gain, round(e.avg3 - max(c.avg3), 6) AS gain_avg3, bool_and(e.link > c.link AND e.b3 > c.b3 AND e.ceafe > c.ceafe AND e.avg3 > c.avg3) AS dominates FROM wide e JOIN wide c ON c.system_id < 100 AND (c.system_id - 1) // 3 + 1 = e.system_id - 100 WHERE e.system_id > 100 GROUP BY 1, e.link, e.avg3")
 def gain_vs_best(spark, d):
+    """By tier the gain of the link ensemble over its best component, and whether it is above all of them by every measure."""
     key, resp = key_of(spark, d), resp_of(spark, d)
-    parts = evaluate.score_ensembles(key, {100 + t: growth.consensus(evaluate.select_systems(resp, ss)) for t, ss in TIERS.items()}, ("link",)).unionByName(measures.all_parts(key, resp, ("link",)))
-    rep = evaluate.report(parts)
-    e = rep.where("system_id > 100").select((F.col("system_id") - 100).alias("tier"), *(F.col(c).alias(f"e_{c}") for c in ("recall", "precision", "f")))
-    c = rep.where("system_id < 100").withColumn("tier", (F.floor((F.col("system_id") - 1) / 3) + 1).cast("int"))
-    out = e.join(F.broadcast(c), "tier").groupBy("tier", "e_f").agg(F.max("f").alias("best"), F.bool_and((F.col("e_recall") > F.col("recall")) & (F.col("e_precision") > F.col("precision"))).alias("dominates"))
-    return out.select("tier", F.round("e_f", 6).alias("f"), F.round(F.col("e_f") - F.col("best"), 6).alias("gain"), "dominates")
+    cons = growth.consensus_of_ensembles(resp, {100 + t: ss for t, ss in TIERS.items()})
+    wide = evaluate.with_mean(evaluate.report(measures.all_parts(key, cons.unionByName(resp))))
+    names = ("link", "b3", "ceafe", "avg3")
+    e = wide.where("system_id > 100").select((F.col("system_id") - 100).alias("tier"), *(F.col(c).alias(f"e_{c}") for c in names))
+    c = wide.where("system_id < 100").withColumn("tier", (F.floor((F.col("system_id") - 1) / 3) + 1).cast("int"))
+    above = reduce(operator.and_, (F.col(f"e_{m}") > F.col(m) for m in names))
+    out = e.join(F.broadcast(c), "tier").groupBy("tier", "e_link", "e_avg3").agg(F.max("link").alias("best"), F.max("avg3").alias("best_avg3"), F.bool_and(above).alias("dominates"))
+    return out.select("tier", F.round("e_link", 6).alias("f"), F.round(F.col("e_link") - F.col("best"), 6).alias("gain"), F.round(F.col("e_avg3") - F.col("best_avg3"), 6).alias("gain_avg3"), "dominates")
 
 
 # --- rule-based components -------------------------------------------------------------------------------------------
@@ -722,6 +907,11 @@ def page_consensus(spark, d):
     return growth.consensus(resolvers.page_rules(spark, d)).select("doc_id", "mention_id", "entity_id")
 
 
+@query(_rules_sql(_VECTOR, 2))
+def vector_consensus(spark, d):
+    return growth.consensus(resolvers.vector_rules(spark, d)).select("doc_id", "mention_id", "entity_id")
+
+
 @query(S.with_(_VECTOR) + "SELECT doc_id, system_id::INTEGER AS system_id, mention_id, entity_id FROM resp")
 def vector_rules(spark, d):
     return resolvers.vector_rules(spark, d)

@@ -36,8 +36,10 @@ LINK = """link AS (SELECT doc_id, system_id, 'link' AS measure, coalesce(sum(n -
     (coalesce(sum(n) FILTER (k IS NOT NULL), 0) - count(DISTINCT k))::DOUBLE AS r_den, coalesce(sum(n - 1) FILTER (k IS NOT NULL AND r IS NOT NULL), 0)::DOUBLE AS p_num,
     (coalesce(sum(n) FILTER (r IS NOT NULL), 0) - count(DISTINCT r))::DOUBLE AS p_den FROM cells GROUP BY ALL)"""
 
-B3 = """b3 AS (SELECT c.doc_id, c.system_id, 'b3' AS measure, coalesce(sum(CASE WHEN c.k IS NOT NULL AND c.r IS NOT NULL THEN n * n / ks.size END), 0)::DOUBLE AS r_num,
-    coalesce(sum(n) FILTER (c.k IS NOT NULL), 0)::DOUBLE AS r_den, coalesce(sum(CASE WHEN c.k IS NOT NULL AND c.r IS NOT NULL THEN n * n / rs.size END), 0)::DOUBLE AS p_num,
+_SHARE = "(sum(CASE WHEN c.k IS NOT NULL AND c.r IS NOT NULL THEN n * n // {0}.size::BIGINT END)::DOUBLE + sum(CASE WHEN c.k IS NOT NULL AND c.r IS NOT NULL THEN n * n % {0}.size::BIGINT * 1000000000 // {0}.size::BIGINT END)::DOUBLE / 1e9)"
+
+B3 = f"""b3 AS (SELECT c.doc_id, c.system_id, 'b3' AS measure, coalesce({_SHARE.format('ks')}, 0)::DOUBLE AS r_num,
+    coalesce(sum(n) FILTER (c.k IS NOT NULL), 0)::DOUBLE AS r_den, coalesce({_SHARE.format('rs')}, 0)::DOUBLE AS p_num,
     coalesce(sum(n) FILTER (c.r IS NOT NULL), 0)::DOUBLE AS p_den FROM cells c LEFT JOIN ks USING (doc_id, system_id, k) LEFT JOIN rs USING (doc_id, system_id, r) GROUP BY ALL)"""
 
 

@@ -15,7 +15,9 @@ from pyspark.sql import functions as F
 BEGIN = re.compile(r"#begin document \(?(.*?)\)?;?(?: part (\d+))?\s*$")
 MARK = re.compile(r"(\(?)(\d+)(\)?)")
 SCHEMA = "doc string, mention_id bigint, entity_id bigint, start int, end int"
-WIDTH = 100_000
+
+#: A mention is named start * WIDTH + end, so that no two spans of a document share a name.
+WIDTH = 1 << 31
 
 
 def parse_document(text: str) -> Iterator[tuple[str, int, int, int, int]]:

@@ -1,7 +1,7 @@
 """Rule-based components over text, turns, pages and vectors: real black boxes, loosely coupled, without a gold partition.
 
 Each rule maps a mention to a string; mentions of a document with the same string are one entity, named by the least of
-them.  Strings are hashed nowhere, so results can be compared with SQL.
+them.  Strings meet by their SHA-256, so that whole texts need not travel.
 """
 
 from __future__ import annotations
@@ -11,12 +11,13 @@ from pyspark.sql import functions as F
 
 from .workloads import table
 
-SPAN_WIDTH = 100_000
+SPAN_WIDTH = 1 << 31
 
 
 def by_rules(mentions: DataFrame, rules: list[Column]) -> DataFrame:
     """RESPONSE of one system for each rule over (doc_id, mention_id, ...); a rule that gives null skips the mention."""
     said = F.array(*(F.struct(F.lit(i + 1).cast("int").alias("system_id"), r.cast("string").alias("rule")) for i, r in enumerate(rules)))
+    said = F.transform(said, lambda s: F.struct(s["system_id"].alias("system_id"), F.unhex(F.sha2(s["rule"], 256)).alias("rule")))
     rows = mentions.select("doc_id", "mention_id", F.explode(said).alias("s")).select("doc_id", "mention_id", "s.*").where("rule is not null")
     entity = F.min("mention_id").over(Window.partitionBy("doc_id", "system_id", "rule"))
     return rows.select("doc_id", "system_id", "mention_id", entity.alias("entity_id"))
@@ -27,7 +28,7 @@ def text_mentions(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "source", "text")
     block = F.dense_rank().over(Window.orderBy("lang", "source"))
     blocks = docs.select("lang", "source").distinct().withColumn("block", block.cast("long"))
-    return docs.join(F.broadcast(blocks), ["lang", "source"]).select(F.col("block").alias("doc_id"), F.col("doc_id").alias("mention_id"), "text")
+    return docs.join(blocks, ["lang", "source"]).select(F.col("block").alias("doc_id"), F.col("doc_id").alias("mention_id"), "text")
 
 
 def text_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -46,7 +47,7 @@ def page_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages of a host: same first part of the path; same first two parts; same length band of the source."""
     pages = table(spark, sf_dir, "pages").select("page_id", "url", "html").withColumn("host", F.split_part("url", F.lit("/"), F.lit(3)))
     hosts = pages.select("host").distinct().withColumn("doc_id", F.row_number().over(Window.orderBy("host")).cast("long"))
-    rows = pages.join(F.broadcast(hosts), "host").withColumn("mention_id", F.col("page_id").cast("long"))
+    rows = pages.join(hosts, "host").withColumn("mention_id", F.col("page_id").cast("long"))
     part = lambda i: F.split_part("url", F.lit("/"), F.lit(i))
     return by_rules(rows, [part(4), F.concat_ws("/", part(4), part(5)), F.floor(F.char_length("html") / 1000)])
 

@@ -6,7 +6,8 @@ import random
 import pytest
 
 from accordant.operators.assign import best_alignment
-from accordant.operators.growth import Voting, consensus, dense_growth, merge_log, sparse_growth
+from accordant.operators import growth
+from accordant.operators.growth import Voting, class_growth, consensus, consensus_of_ensembles, dense_growth, merge_log, pair_growth, sparse_growth
 
 
 def naive_f(entity_of, clusters, v):
@@ -17,6 +18,9 @@ def naive_f(entity_of, clusters, v):
     ks, rs = list(key.values()), [{(m, 0) for m in c} for c in clusters]
     if v.view == "twin":
         ks, rs = ([x | {(m, 1) for m, _ in x} for x in side] for side in (ks, rs))
+    if v.view == "pad":
+        dummies = [{("dummy", i, 0), ("dummy", i, 1)} for i in range(sum(map(len, clusters)))]
+        ks, rs = ks + dummies, rs + dummies
     if v.view == "strip":
         ks, rs = ([x for x in side if len(x) > 1] for side in (ks, rs))
     out = []
@@ -31,18 +35,25 @@ def naive_f(entity_of, clusters, v):
         out.append(2 * p * r / (p + r) if p + r else 0)
     if v.measure in ("ceafe", "avg3"):
         gain = [[2 * len(a & b) / (len(a) + len(b)) for b in rs] for a in ks]
+        if v.view == "pad":  # dummies align with themselves
+            n = sum(map(len, clusters))
+            gain, ks, rs = [row[: len(rs) - n] for row in gain[: len(ks) - n]], ks[: len(ks) - n], rs[: len(rs) - n]
         small, big = (len(ks), len(rs)) if len(ks) <= len(rs) else (len(rs), len(ks))
         g = gain if len(ks) <= len(rs) else [list(x) for x in zip(*gain)] or [[] for _ in rs]
         phi = max((sum(g[i][j] for i, j in enumerate(p)) for p in itertools.permutations(range(big), small)), default=0)
-        out.append(2 * phi / (len(ks) + len(rs)) if ks or rs else 0)
+        dummy = sum(map(len, clusters)) if v.view == "pad" else 0
+        out.append(2 * (phi + dummy) / (len(ks) + len(rs) + 2 * dummy) if ks or rs or dummy else 0)
     return sum(out) / len(out)
 
 
 def naive_growth(systems, mentions, v):
+    ceiling = v.up * sum(v.weight(s) for s in systems) if v.early_stop and v.granularity == "binary" else float("inf")
     clusters, runs, log = [{m} for m in sorted(mentions)], 0, []
     while True:
-        best = None
+        best, full = None, False
         for i, j in itertools.combinations(range(len(clusters)), 2):
+            if full:
+                break
             runs += 1
             a, b = clusters[i], clusters[j]
             score = 0
@@ -55,7 +66,7 @@ def naive_growth(systems, mentions, v):
                 vote = d if v.granularity == "continuous" else v.up if d > 1e-12 else v.down if d < -1e-12 else 0
                 score += v.weight(s) * vote
             if best is None or score > best[0] + (1e-12 if v.granularity == "continuous" else 0):
-                best = (score, i, j)
+                best, full = (score, i, j), score >= ceiling
         if best is None or best[0] <= v.theta + (1e-12 if v.granularity == "continuous" else 0):
             return {m: min(c) for c in clusters for m in c}, log, runs
         _, i, j = best
@@ -78,7 +89,7 @@ def documents(n, size=6, seed=1, systems=3):
 
 
 @pytest.mark.parametrize("measure", ["link", "b3", "ceafe", "avg3"])
-@pytest.mark.parametrize("view", ["twin", "keep", "strip"])
+@pytest.mark.parametrize("view", ["twin", "keep", "strip", "pad"])
 @pytest.mark.parametrize("granularity", ["binary", "continuous"])
 def test_kernel_is_the_naive_greedy(measure, view, granularity):
     for options in ({}, {"represented": "all"}, {"weights": {0: 2}, "theta": 1 if granularity == "binary" else 0.01}):
@@ -97,6 +108,9 @@ def test_ceiling_stop_never_changes_the_result(measure):
         runs = [dense_growth(systems, mentions, Voting(measure=measure, memo=False, early_stop=stop)) for stop in (False, True)]
         assert runs[0][0] == runs[1][0]
         assert sum(x[-1] for x in runs[0][1]) >= sum(x[-1] for x in runs[1][1])
+    for systems, mentions in documents(25, 5, seed=6):  # the stop comes at the first pair with the highest score
+        v = Voting(measure=measure, memo=False)
+        assert sum(x[-1] for x in dense_growth(systems, mentions, v)[1]) == naive_growth(systems, mentions, v)[2]
 
 
 def test_memo_and_sparse_are_exact_for_link():
@@ -165,10 +179,36 @@ def test_edges():
     assert dense_growth(apart, [1, 2], Voting())[0] == {1: 1, 2: 2}
 
 
-def test_large_documents_are_refused_for_all_pairs_measures():
-    entity_of = {m: m // 2 for m in range(301)}
-    with pytest.raises(ValueError, match="approx"):
-        dense_growth({1: entity_of}, list(range(301)), Voting(measure="avg3"))
+@pytest.mark.parametrize("measure", ["link", "b3", "ceafe", "avg3"])
+def test_classes_of_clusters_are_the_pairs(measure):
+    """Scoring classes is scoring pairs: partitions, merges, scores and counts, on documents of up to 40 mentions."""
+    for n, (systems, mentions) in enumerate(documents(8, 40, seed=7, systems=4)):
+        for view in ("twin", "strip"):
+            v = Voting(measure=measure, view=view, memo=False, early_stop=n % 2 == 0)
+            a, b = class_growth(systems, mentions, v), pair_growth(systems, mentions, v)
+            assert a[0] == b[0] and [x[:3] + x[4:] for x in a[1]] == [x[:3] + x[4:] for x in b[1]]
+
+
+def test_large_documents_grow_by_any_measure():
+    rnd = random.Random(9)
+    gold = {m: rnd.randrange(40) for m in range(600)}
+    systems = {s: {m: (g if rnd.random() > 0.1 else 1000 + m) for m, g in gold.items() if rnd.random() > 0.1} for s in range(3)}
+    owner, log = dense_growth(systems, sorted(gold), Voting(measure="avg3", memo=False))
+    together = sum(owner[a] == owner[b] for a, b in itertools.combinations(gold, 2) if gold[a] == gold[b])
+    assert len(log) > 400 and together > 0.6 * sum(gold[a] == gold[b] for a, b in itertools.combinations(gold, 2))
+
+
+def test_ensembles_grow_in_one_pass_and_large_documents_in_parts(spark, monkeypatch):
+    docs = list(documents(40, 9, seed=8, systems=5))
+    resp = spark.createDataFrame([(i, s, m, e) for i, (systems, _) in enumerate(docs) for s, of in systems.items() for m, e in of.items()], "doc_id bigint, system_id int, mention_id bigint, entity_id bigint")
+    groups = {7: (0, 1, 2), 8: (1, 2, 3, 4)}
+    rows = consensus_of_ensembles(resp, groups).collect()
+    for g, ss in groups.items():
+        want = {(r["doc_id"], r["mention_id"], r["entity_id"]) for r in consensus(resp.where(resp["system_id"].isin(*ss))).collect()}
+        assert {(r["doc_id"], r["mention_id"], r["entity_id"]) for r in rows if r["system_id"] == g} == want
+    whole = sorted(map(tuple, consensus(resp).collect()))
+    monkeypatch.setattr(growth, "LARGE", 15)
+    assert sorted(map(tuple, consensus(resp).collect())) == whole
 
 
 def test_alignment_of_large_parts():
