@@ -747,7 +747,7 @@ def nested_pairs(spark, d):
 _KEPT = (
     "ranked AS (SELECT *, row_number() OVER (PARTITION BY doc_id, entity_id ORDER BY support DESC, fin - start, start, mention_id) AS place FROM held)",
     """walk AS (SELECT DISTINCT doc_id, entity_id, 0::BIGINT AS place, [{'s': -1, 'e': -1, 'm': -1::BIGINT}] AS kept FROM ranked UNION ALL
-        SELECT w.doc_id, w.entity_id, r.place, CASE WHEN len(list_filter(w.kept, x -> ((x.s <= r.start AND r.fin <= x.e) OR (r.start <= x.s AND x.e <= r.fin)) AND x.s >= 0 AND NOT (x.s = r.start AND x.e = r.fin))) = 0
+        SELECT w.doc_id, w.entity_id, r.place, CASE WHEN len([1 FOR x IN w.kept IF ((x.s <= r.start AND r.fin <= x.e) OR (r.start <= x.s AND x.e <= r.fin)) AND x.s >= 0 AND NOT (x.s = r.start AND x.e = r.fin)]) = 0
         THEN list_append(w.kept, {'s': r.start, 'e': r.fin, 'm': r.mention_id}) ELSE w.kept END FROM walk w JOIN ranked r ON r.doc_id = w.doc_id AND r.entity_id = w.entity_id AND r.place = w.place + 1)""",
     "stays AS (SELECT doc_id, entity_id, unnest(kept).m AS mention_id FROM (SELECT * FROM walk QUALIFY row_number() OVER (PARTITION BY doc_id, entity_id ORDER BY place DESC) = 1))",
 )
