@@ -7,10 +7,10 @@ two texts agree in a component with the probability of their weighted Jaccard si
 
 Texts that agree in a band meet in a bucket, named by its least text, its hub.  The members of all buckets of a hub are
 one group, so a text is sent to each of its hubs once.  A group is cut into parts of bounded size.  In a part each text is
-first compared with the hub, and only those that it does not link are compared with the rest of the part, in exact blocked
-products.  Texts of a group of several parts that are not linked to the hub then meet the other parts.  So a group of near
-copies of one text costs a comparison each, however large it is, and no link is lost in any.  Only the links that join texts
-come out, not their pairs.  Classes are the connected components of the links, found by contraction.
+first compared with the hub, and only where some are not linked to it the part is compared in itself, in exact blocked
+products.  Of a group of several parts, texts that no chain of these links joins to the hub then meet the other parts.  So a
+group that is one class costs as much as it has texts, and no link between different classes is lost in any.  Only the
+links that join texts come out, not their pairs.  Classes are the connected components of the links, found by contraction.
 """
 
 from __future__ import annotations
@@ -282,6 +282,14 @@ def _linked(groups: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame:
     first = durable(_compared(own.unionByName(lead).join(texts, "node")))
     links = first.where("not far").select("a", "b")
     far = durable(first.where("far").select(F.col("b").alias("hub"), F.col("a").alias("node")).distinct().join(members.where("parts > 1"), ["hub", "node"]))
+    if far.isEmpty():
+        return links
+    # texts that are in one class with their hub already, by a chain of links, need no more
+    labels = components(links)
+    links = labels.toDF("a", "b")
+    leads = far.groupBy("hub").agg(F.count("*").alias("_n")).join(labels.toDF("hub", "lead"), "hub", "left")
+    far = lookup_left(far, durable(leads), ["hub"], "node").drop("_n").join(labels, "node", "left")
+    far = durable(far.where(F.coalesce("label", "node") != F.coalesce("lead", "hub")).select("hub", "node", "parts", "part"))
     if far.isEmpty():
         return links
     # what the hub does not link meets the other parts, a block at a time: `mine` numbers blocks of a part's far texts
