@@ -8,9 +8,9 @@ two texts agree in a component with the probability of their weighted Jaccard si
 Texts that agree in a band meet in a bucket, named by its least text, its hub.  The members of all buckets of a hub are
 one group, so a text is sent to each of its hubs once.  A group is cut into parts of bounded size.  In a part each text is
 first compared with the hub, and only where some are not linked to it the part is compared in itself, in exact blocked
-products.  Of a group of several parts, texts that no chain of these links joins to the hub then meet the other parts.  So a
-group that is one class costs as much as it has texts, and no link between different classes is lost in any.  Only the
-links that join texts come out, not their pairs.  Classes are the connected components of the links, found by contraction.
+products.  In a group of several parts, texts outside the class that most of it is in by then meet all its parts.  So a group
+costs as much as it has texts, and that once more for each block of texts outside its main class; no link between different
+classes is lost.  Only the links that join texts come out, not their pairs.  Classes are the connected components of the links, found by contraction.
 """
 
 from __future__ import annotations
@@ -189,8 +189,11 @@ def _links(nodes: list[bytes], bags: list[tuple[np.ndarray, np.ndarray]]) -> lis
     if len(nodes) < 2:
         return []
     met, size = overlaps(bags), np.array([int(c.sum()) for _, c in bags], np.int64)
-    near = alike(met, size[:, None], size)
-    root, out = np.full(len(nodes), -1), []
+    return _spanning(nodes, alike(met, size[:, None], size))
+
+
+def _spanning(nodes: list[bytes], near: np.ndarray) -> list[tuple[bytes, bytes]]:
+    root = np.full(len(nodes), -1)
     for i in range(len(nodes)):
         if root[i] >= 0:
             continue
@@ -205,14 +208,14 @@ def _links(nodes: list[bytes], bags: list[tuple[np.ndarray, np.ndarray]]) -> lis
 def _part_links(nodes: list[bytes], bags: list[tuple[np.ndarray, np.ndarray]], new: int) -> tuple[list[tuple[bytes, bytes]], list[bytes]]:
     """Links of a part whose first text is the hub, and the texts that the hub does not link.
 
-    With `new`, the first `new` texts are instead such ones of another part, and each is compared with all of this part.
+    With `new`, the first `new` texts are instead ones from outside the group's main class, which meet all of this part.
     """
     size = [int(c.sum()) for _, c in bags]
     if new:
-        # what is linked already needs no comparison among itself: only the rows of the new texts count
-        met = overlaps(bags)[:new]
         sizes = np.array(size, np.int64)
-        return [(nodes[i], nodes[j]) for i, j in np.argwhere(alike(met, sizes[:new, None], sizes)).tolist() if i < j], []
+        near = np.zeros((len(nodes), len(nodes)), bool)
+        near[:new] = alike(overlaps(bags)[:new], sizes[:new, None], sizes)
+        return _spanning(nodes, near | near.T), []
     near = [alike(overlap(bags[0], b), size[0], n) for b, n in zip(bags, size)]
     links = [(nodes[0], node) for node, x in zip(nodes[1:], near[1:]) if x]
     far = [i for i, x in enumerate(near) if not x]
@@ -281,28 +284,25 @@ def _linked(groups: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame:
     lead = cuts.select("hub", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("task"), F.lit(0).alias("role"), F.col("hub").alias("node"))
     first = durable(_compared(own.unionByName(lead).join(texts, "node")))
     links = first.where("not far").select("a", "b")
-    far = durable(first.where("far").select(F.col("b").alias("hub"), F.col("a").alias("node")).distinct().join(members.where("parts > 1"), ["hub", "node"]))
+    far = durable(first.where("far").select(F.col("b").alias("hub"), F.col("a").alias("node")).join(cuts.where("parts > 1").select("hub"), "hub", "left_semi"))
     if far.isEmpty():
         return links
-    # texts that are in one class with their hub already, by a chain of links, need no more
+    # classes so far: links are needed only between different ones; the hub has met all
     labels = components(links)
     links = labels.toDF("a", "b")
-    leads = far.groupBy("hub").agg(F.count("*").alias("_n")).join(labels.toDF("hub", "lead"), "hub", "left")
-    far = lookup_left(far, durable(leads), ["hub"], "node").drop("_n").join(labels, "node", "left")
-    far = durable(far.where(F.coalesce("label", "node") != F.coalesce("lead", "hub")).select("hub", "node", "parts", "part"))
-    if far.isEmpty():
+    some = members.where("parts > 1 and hub <> node").join(far.select("hub").distinct(), "hub", "left_semi").join(labels, "node", "left")
+    some = durable(some.select("hub", "node", "parts", "part", F.coalesce("label", "node").alias("label")))
+    main = some.groupBy("hub", "label").agg(F.count("*").alias("_k")).groupBy("hub").agg(F.max(F.struct("_k", "label")).alias("_m"), F.sum("_k").alias("_n"))
+    some = durable(lookup_left(some, durable(main.select("hub", F.col("_m.label").alias("main"), F.col("_m._k").alias("_k"), "_n")), ["hub"], "node"))
+    outside = some.where("label <> main")
+    if outside.isEmpty():
         return links
-    # what the hub does not link meets the other parts, a block at a time: `mine` numbers blocks of a part's far texts
-    sizes = far.groupBy("hub", "part").agg(F.count("*").alias("_n"))
-    block = F.struct("part", F.pmod(F.xxhash64(F.lit("block"), "node"), F.ceil(F.col("_n") / PART_TEXTS)).alias("at"))
-    far = durable(lookup_left(far, durable(sizes), ["hub", "part"], "node").select("hub", "node", "parts", "part", block.alias("block")))
-    blocks_of = far.select("hub", "parts", "block").distinct().groupBy("hub").agg(F.collect_list("block").alias("blocks"), F.max("parts").alias("_n"))
-    task = lambda b, p: F.xxhash64(b["part"], b["at"], p)
-    other = F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)
-    new = far.select("hub", F.explode(F.transform(F.filter(other, lambda p: p != F.col("part")), lambda p: task(F.col("block"), p))).alias("task"), F.lit(1).alias("role"), "node")
-    met = members.where("parts > 1 and hub <> node").select("hub", "node", "part")
-    met = lookup_left(met, durable(blocks_of), ["hub"], "node").where("blocks is not null")
-    met = met.select("hub", F.explode(F.transform(F.filter("blocks", lambda b: b["part"] != F.col("part")), lambda b: task(b, F.col("part")))).alias("task"), F.lit(2).alias("role"), "node")
+    # blocks of those outside the main class meet all parts
+    some = some.withColumn("blocks", F.ceil((F.col("_n") - F.col("_k")) / PART_TEXTS).cast("long")).where("blocks > 0")
+    block = F.pmod(F.xxhash64(F.lit("block"), "node"), F.col("blocks"))
+    up_to = lambda c: F.sequence(F.lit(0).cast("long"), F.col(c) - 1)
+    new = some.where("label <> main").select("hub", F.explode(F.transform(up_to("parts"), lambda p: block * F.col("parts") + p)).alias("task"), F.lit(1).alias("role"), "node")
+    met = some.select("hub", F.explode(F.transform(up_to("blocks"), lambda b: b * F.col("parts") + F.col("part"))).alias("task"), F.lit(2).alias("role"), "node")
     second = _compared(new.unionByName(met).join(texts, "node"))
     return links.unionByName(second.select("a", "b"))
 
