@@ -30,6 +30,8 @@ def example_spans(spark: SparkSession) -> DataFrame:
 
 
 def grown_example(spark: SparkSession, cleaned: bool = True, **options) -> DataFrame:
+    """The example's ensemble in the published setting, which stores votes.  Without stored votes link and b3 give the same,
+    but the mean of three merges two more entities (mentions 6 and 7 with 19 to 21)."""
     resp = example_response(spark)
-    cons = growth.consensus(resp, **options)
+    cons = growth.consensus(resp, **({"memo": True} | options))
     return cleanup.clean(cons, resp, example_spans(spark)) if cleaned else cons
