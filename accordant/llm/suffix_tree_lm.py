@@ -165,10 +165,16 @@ class SuffixTree:
             return root
         h = self.codes(words, ids)
         at, key, after = place_in_text(start), h, np.zeros(len(h))
+        live, seen = np.arange(len(h)), np.zeros(len(h), np.int64)
         for order in range(1, len(self.next) + 2):
+            if order > LENGTHS_WITHOUT + 1:  # of the grams that end here, one of the lengths just below weighs too
+                live = live[seen[live] >= order - LENGTHS_WITHOUT]
+            if not len(live):
+                break
             key = longer(key, h) if order > 1 else h
-            met = np.flatnonzero(at >= order - 1)
+            met = live[at[live] >= order - 1]
             met = met[self.known(key[met])]
+            seen[met] = order
             place = found_in(self.keys, key[met])
             here = place >= 0
             root[met[here]] += self.held[place[here]]
