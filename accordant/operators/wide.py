@@ -47,7 +47,13 @@ def wide(resp: DataFrame, systems: Iterable[int], key: DataFrame | None = None)
     said = [F.max(F.when(F.col("system_id") == s, F.col("entity_id"))).alias(column(s)) for s in systems]
     if key is not None:
         said.insert(0, F.max(F.when(F.col("system_id").isNull(), F.col("entity_id"))).alias(KEY))
-    return rows.repartition("doc_id").groupBy("doc_id", "mention_id").agg(*said)
+    return spread(rows).groupBy("doc_id", "mention_id").agg(*said)
+
+
+def spread(rows: DataFrame) -> DataFrame:
+    """Dealt by document to as many tasks as a shuffle has: kernels cost by what they do and not by bytes, so tasks that read
+    little must not be put together again."""
+    return rows.repartition(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), "doc_id")
 
 
 def dealt(rows: DataFrame) -> DataFrame:

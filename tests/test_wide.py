@@ -1,12 +1,14 @@
 """Wide rows and their kernels, against narrow rows, plain sums and the kernels that take one document at a time."""
 
+import inspect
 import random
 
 import numpy as np
 import pytest
 
-from accordant.operators import evaluate, measures, wide
+from accordant.operators import evaluate, manygrowth, measures, wide
 from accordant.operators.assign import best_alignment
+from accordant.operators.growth import Voting, sparse_growth
 from accordant.plans import catalog
 from accordant.plans.facts import plan_facts, plan_text
 
@@ -81,3 +83,51 @@ def test_documents_larger_than_a_chunk_and_null_ids(spark, monkeypatch):
     rows = [(d, m, m % 2) for d in (None, 1, 2) for m in range(8)]
     key = spark.createDataFrame(rows, "doc_id bigint, mention_id bigint, entity_id bigint")
     assert [len(c.doc) for c in wide.chunks(wide.dealt(key).repartition(1).sortWithinPartitions("doc_id", "mention_id").toArrow().to_batches(4), ["entity_id"])] == [8, 8, 8]
+
+
+def random_chunk(seed):
+    """A chunk of small and large documents, and what each system says of each mention of each document."""
+    rng = random.Random(seed)
+    n, doc, mention, said = rng.choice((2, 3, 6)), [], [], []
+    for d in range(9):
+        size = rng.choice((2, 5, 9, 40))
+        for m in range(rng.choice((1, 2, 5, 9, 15, 70, 130))):
+            doc.append(d), mention.append(3 * m + 1)
+            said.append([rng.randrange(size) if rng.random() < 0.6 else 1000 + m if rng.random() < 0.5 else None for _ in range(n)])
+    columns = {wide.column(s): (np.array([x[s] or 0 for x in said]), np.array([x[s] is not None for x in said])) for s in range(n)}
+    columns[wide.KEY] = np.array([x % 3 for x in mention]), np.ones(len(doc), bool)
+    return wide._chunk(np.array(doc), np.array(mention), columns), said, n, rng
+
+
+@pytest.mark.parametrize("seed", range(12))
+def test_growth_by_masks_is_the_sparse_kernel(seed):
+    c, said, n, rng = random_chunk(seed)
+    v = Voting(up=rng.choice((1, 2)), theta=rng.choice((0, 0, 1, 2)), weights=rng.choice(({}, {0: 3, 1: 2})))
+    got = manygrowth.grow(c, list(range(n)), v)
+    for d in range(9):
+        rows = np.flatnonzero(c.doc == d).tolist()
+        systems = {s: {r: said[r][s] for r in rows if said[r][s] is not None} for s in range(n)}
+        owner, _ = sparse_growth(systems, sorted({r for e in systems.values() for r in e}), v)
+        assert {r: got[r] for r in rows if got[r] >= 0} == owner
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_sweep_is_growth_at_each_threshold(seed):
+    c, _, n, _ = random_chunk(seed)
+    sweep = manygrowth.Sweep(2 * n)
+    manygrowth.grow(c, list(range(n)), Voting(), sweep)
+    for t, (kept, merges) in enumerate(zip(np.cumsum(sweep.kept), np.cumsum(sweep.merges)[:-1])):
+        link = wide.sums(c.lead[wide.KEY], manygrowth.grow(c, list(range(n)), Voting(theta=t)), c.number, ("link",))["link"]
+        assert (kept, merges) == (link[0], link[3])
+
+
+@pytest.mark.parametrize("name", ["pool_sizes", "table_pools_link", "pool_sizes_long", "pool_sizes_long_all", "pool_sizes_lines_all", "pool_sizes_best_theta", "table_pools_best_theta", "pool_sizes_long_best_theta"])
+def test_ensembles_grow_and_are_scored_behind_one_exchange_of_the_key(spark, name):
+    lines = int("lines" in name)  # its mentions are numbered by a window first
+    assert exchanges_of_mentions(catalog.QUERIES[name](spark, DIR)) <= 3 + lines
+
+
+def test_gains_come_from_one_pass(spark):
+    rows = catalog.wide_of(spark, DIR)
+    assert exchanges_of_mentions(manygrowth.ensemble_sums(rows, {101: catalog.T1}, ("link",), Voting(), beside=catalog.T1)) <= 2
+    assert "measures.all_parts" not in inspect.getsource(catalog.gain_vs_best)
