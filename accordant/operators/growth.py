@@ -18,6 +18,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import manygrowth
 from .assign import best_alignment, overlap_parts, part_gain
 from .durable import durable
 from .grouped import by_group
@@ -419,7 +420,8 @@ def sparse_growth(systems: dict[int, dict[int, int]], mentions: list[int], v: Vo
     return {m: c for c, ms in owner.items() for m in ms}, log
 
 
-def grow_document(columns: dict[str, list], v: Voting, sparse: bool) -> tuple[dict[int, int], list[tuple], dict[int, int]]:
+def grow_document(columns: dict[str, list], v: Voting, sparse: bool, counted: bool = True) -> tuple[dict[int, int], list[tuple], dict[int, int]]:
+    """(cluster of each mention, log, support); large documents of link votes grow by classes if their log is not asked for."""
     systems: dict[int, dict[int, int]] = {}
     for s, m, e in zip(columns["system_id"], columns["mention_id"], columns["entity_id"]):
         systems.setdefault(s, {})[m] = e
@@ -427,6 +429,16 @@ def grow_document(columns: dict[str, list], v: Voting, sparse: bool) -> tuple[di
     for entity_of in systems.values():
         for m in entity_of:
             support[m] = support.get(m, 0) + 1
+    if sparse and not counted and len(support) > manygrowth.SIZES[-1] and manygrowth.whole(v):
+        mentions = sorted(support)
+        place, number = {m: i for i, m in enumerate(mentions)}, sorted(systems)
+        leads = np.full((len(number), len(mentions)), -1)
+        for row, s in zip(leads, number):
+            first: dict[int, int] = {}
+            for i, m in sorted((place[m], m) for m in systems[s]):
+                row[i] = first.setdefault(systems[s][m], i)
+        owners, _ = manygrowth.grow_large(list(leads), np.array([int(v.weight(s)) for s in number]), v)
+        return {m: mentions[o] for m, o in zip(mentions, owners.tolist())}, [], support
     owner, log = (sparse_growth if sparse else dense_growth)(dict(sorted(systems.items())), sorted(support), v)
     return owner, log, support
 
@@ -458,7 +470,7 @@ def consensus(resp: DataFrame, voting: Voting | None = None, engine: str = "auto
             return small.unionByName(consensus(rows.join(large, "doc_id", "left_semi"), v, engine, split=True))
 
     def grow(group: tuple, columns: dict[str, list]) -> Iterator[tuple]:
-        owner, _, support = grow_document(columns, v, sparse)
+        owner, _, support = grow_document(columns, v, sparse, counted=False)
         for m in sorted(owner):
             yield group[0], m, owner[m], support[m]
 
@@ -485,7 +497,7 @@ def consensus_of_ensembles(resp: DataFrame, ensembles: dict[int, Iterable[int]],
     rows = resp.select("doc_id", "system_id", "mention_id", "entity_id", F.explode(F.try_element_at(numbers, F.col("system_id"))).alias("ensemble"))
 
     def grow(group: tuple, columns: dict[str, list]) -> Iterator[tuple]:
-        for m, c in sorted(grow_document(columns, v, sparse)[0].items()):
+        for m, c in sorted(grow_document(columns, v, sparse, counted=False)[0].items()):
             yield *group, m, c
 
     return by_group(rows, ["doc_id", "ensemble"], grow, "doc_id bigint, system_id int, mention_id bigint, entity_id bigint", deal=["doc_id", "ensemble"])

@@ -2,11 +2,12 @@
 
 import inspect
 import random
+import time
 
 import numpy as np
 import pytest
 
-from accordant.operators import evaluate, manygrowth, measures, wide
+from accordant.operators import evaluate, growth, manygrowth, measures, wide
 from accordant.operators.assign import best_alignment
 from accordant.operators.growth import Voting, sparse_growth
 from accordant.plans import catalog
@@ -131,3 +132,22 @@ def test_gains_come_from_one_pass(spark):
     rows = catalog.wide_of(spark, DIR)
     assert exchanges_of_mentions(manygrowth.ensemble_sums(rows, {101: catalog.T1}, ("link",), Voting(), beside=catalog.T1)) <= 2
     assert "measures.all_parts" not in inspect.getsource(catalog.gain_vs_best)
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_large_documents_grow_by_classes_with_the_same_result(seed):
+    """A document in which nearly all pairs share an entity; the heap of the sparse kernel holds them all."""
+    rng = random.Random(seed)
+    rows = [(s, m, rng.randrange(4)) for s in range(3) for m in range(150) if rng.random() < 0.9]
+    columns = dict(zip(("system_id", "mention_id", "entity_id"), map(list, zip(*rows))))
+    owner, log, _ = growth.grow_document(columns, Voting(), True)
+    assert growth.grow_document(columns, Voting(), True, counted=False)[0] == owner and log
+
+
+def test_a_document_of_ten_thousand_mentions_grows_without_its_pairs():
+    """Twenty-five million pairs share an entity here."""
+    n = 10_000
+    columns = {"system_id": [s for s in range(2) for _ in range(n)], "mention_id": [*range(n)] * 2, "entity_id": [m % 4 for m in range(n)] + [m // 7 % 4 for m in range(n)]}
+    start = time.process_time()
+    owner, _, support = growth.grow_document(columns, Voting(), True, counted=False)
+    assert len(owner) == len(support) == n and time.process_time() - start < 20
