@@ -237,6 +237,47 @@ def _by_subsets(of: np.ndarray, doc: np.ndarray, i: np.ndarray, j: np.ndarray, g
     return float(best.max(0).sum())
 
 
+#: Pairs of mentions that are met at once.
+MET = 1 << 21
+
+
+def joined(c: Chunk, names: list[str], share: float) -> np.ndarray:
+    """The first row of the part that each row lies in, -1 if no system knows it; parts hang together by pairs of mentions that
+    at least `share` of the systems that know both hold together."""
+    leads = np.stack([c.lead[x] for x in names])
+    out = np.where((leads >= 0).any(0), np.arange(len(c.doc)), -1)
+    n = np.diff(c.start)
+    for size in np.unique(n[n > 1]):
+        docs = np.flatnonzero(n == size)
+        step = max(1, MET // (size * size))
+        for at in range(0, len(docs), step):
+            rows = c.start[docs[at : at + step]][:, None] + np.arange(size)
+            said = leads[:, rows]  # system, document, mention
+            part = np.tile(np.arange(size), (len(rows), 1))
+            while True:
+                least, high = part.copy(), max(1, MET // (size * len(rows)))
+                for i in range(0, size, high):  # blocks of mentions against all
+                    near = _near(said, i, min(i + high, size), share)
+                    least[:, i : i + high] = np.minimum(part[:, i : i + high], np.where(near, part[:, None, :], size).min(2))
+                least = np.take_along_axis(least, least, 1)
+                if (least == part).all():
+                    break
+                part = least
+            known = out[rows] >= 0
+            out[rows[known]] = np.take_along_axis(rows, part, 1)[known]
+    return out
+
+
+def _near(said: np.ndarray, low: int, high: int, share: float) -> np.ndarray:
+    a = said[:, :, low:high, None]
+    know, together = np.zeros((said.shape[1], high - low, said.shape[2]), np.int16), 0
+    for x, y in zip(a, said[:, :, None, :]):
+        both = (x >= 0) & (y >= 0)
+        know += both
+        together = together + (both & (x == y)).astype(np.int16)
+    return (together > 0) & (together >= share * know)
+
+
 #: A row: a system or ensemble or pair, sums of the parts of one measure, and the mentions that it knows.
 SUMS = "system_id int, measure string, r_num double, r_den double, p_num double, p_den double, seen bigint"
 

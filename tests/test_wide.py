@@ -151,3 +151,15 @@ def test_a_document_of_ten_thousand_mentions_grows_without_its_pairs():
     start = time.process_time()
     owner, _, support = growth.grow_document(columns, Voting(), True, counted=False)
     assert len(owner) == len(support) == n and time.process_time() - start < 20
+
+
+def test_coassociation_meets_pairs_inside_a_kernel(spark, monkeypatch):
+    assert exchanges_of_mentions(catalog.coassoc_components(spark, DIR)) <= 1
+    resp = catalog.resp_of(spark, DIR, catalog.T1)
+    want = sorted(map(tuple, catalog.coassoc_components(spark, DIR).collect()))
+    assert sorted(map(tuple, evaluate.coassociation(resp).collect())) == want
+    monkeypatch.setattr(wide, "MET", 16)  # several blocks to a document
+    c = random_chunk(3)[0]
+    blocks = wide.joined(c, ["s0", "s1"], 0.5)
+    monkeypatch.undo()
+    assert (blocks == wide.joined(c, ["s0", "s1"], 0.5)).all()
