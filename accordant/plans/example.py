@@ -32,6 +32,10 @@ def example_spans(spark: SparkSession) -> DataFrame:
 def grown_example(spark: SparkSession, cleaned: bool = True, **options) -> DataFrame:
     """The example's ensemble in the published setting, which stores votes.  Without stored votes link and b3 give the same,
     but the mean of three merges two more entities (mentions 6 and 7 with 19 to 21)."""
-    resp = example_response(spark)
+    return grown_and_cleaned(example_response(spark), example_spans(spark) if cleaned else None, **options)
+
+
+def grown_and_cleaned(resp: DataFrame, spans: DataFrame | None, **options) -> DataFrame:
+    """An ensemble in the published setting, and its clean-up if there are spans."""
     cons = growth.consensus(resp, **({"memo": True} | options))
-    return cleanup.clean(cons, resp, example_spans(spark)) if cleaned else cons
+    return cons if spans is None else cleanup.clean(cons, resp, spans)
