@@ -294,22 +294,27 @@ def _grow_sparse(leads: list[np.ndarray], weights: np.ndarray, v) -> tuple[np.nd
 
 
 def ensemble_sums(rows: DataFrame, ensembles: dict[int, Iterable[int]], measures: tuple[str, ...], voting, thetas: dict[int, float] | None = None, beside: Iterable[int] = ()) -> DataFrame:
-    """Sums of the measures of each ensemble, grown by link, against the key of wide rows; of systems in `beside` as well.
+    """Sums of the measures of each ensemble, once grown, against the key of wide rows; of systems in `beside` as well.
 
-    `thetas` has the threshold of an ensemble where it is not that of `voting`.
+    `voting` is that of all ensembles, or has one for each by number; `thetas` has the threshold of an ensemble where it is
+    not that of its voting.  Votes that masks do not hold, as those of other measures, grow by `measuregrowth`.
     """
     from dataclasses import replace
 
+    from . import measuregrowth
+
     groups = {g: sorted(ss) for g, ss in ensembles.items()}
-    votings = {g: replace(voting, theta=(thetas or {}).get(g, voting.theta)) for g in groups}
-    if not all(map(whole, votings.values())):
-        raise ValueError("growth by masks needs binary link votes in whole numbers, doubled mentions, and a threshold of 0 or more")
+    votings = {g: voting[g] if isinstance(voting, dict) else voting for g in groups}
+    votings = {g: replace(v, theta=(thetas or {}).get(g, v.theta)) for g, v in votings.items()}
+    grows = {g: grow if whole(v) else measuregrowth.grow if measuregrowth.covers(v) else None for g, v in votings.items()}
+    if None in grows.values():
+        raise ValueError("growth over many documents at once needs binary votes that are not stored, with up above 0 and down not")
     beside = sorted(beside)
     systems = sorted({s for ss in groups.values() for s in ss} | set(beside))
 
     def kernel(c: Chunk) -> list:
         key, number = c.lead[wide.KEY], c.number
-        said = {s: c.lead[column(s)] for s in beside} | {g: grow(c, ss, votings[g]) for g, ss in groups.items()}
+        said = {s: c.lead[column(s)] for s in beside} | {g: grows[g](c, ss, votings[g]) for g, ss in groups.items()}
         return wide.sum_rows((s, wide.sums(key, r, number, measures), (r >= 0).sum()) for s, r in said.items())
 
     return wide.met(wide.by_documents(rows, [wide.KEY, *map(column, systems)], kernel, wide.SUMS))
