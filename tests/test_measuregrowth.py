@@ -43,7 +43,7 @@ def test_votes_that_are_not_covered_are_refused():
         assert not measuregrowth.covers(Voting(**options))
 
 
-@pytest.mark.parametrize("name, options", [("consensus_pad_view", {"measure": "ceafe", "view": "pad"})])
+@pytest.mark.parametrize("name, options", [("consensus_pad_view", {"measure": "ceafe", "view": "pad"}), ("consensus_ceafe", {"measure": "ceafe"})])
 def test_queries_grow_many_documents_at_once(spark, name, options):
     df = catalog.QUERIES[name](spark, DIR)
     assert "Generate" not in df._jdf.queryExecution().executedPlan().toString()  # rows are not repeated for each component
