@@ -49,3 +49,21 @@ def test_queries_grow_many_documents_at_once(spark, name, options):
     assert "Generate" not in df._jdf.queryExecution().executedPlan().toString()  # rows are not repeated for each component
     want = growth.consensus(catalog.resp_of(spark, DIR, catalog.T1), **options).select("doc_id", "mention_id", "entity_id")
     assert sorted(map(tuple, df.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_ensembles_with_votings_of_their_own(spark):
+    """Sums of ensembles and components behind one exchange are those of partitions grown one by one."""
+    from accordant.operators import evaluate, manygrowth, measures
+
+    key, resp = catalog.key_of(spark, DIR).where("doc_id % 5 = 1"), catalog.resp_of(spark, DIR, catalog.T1).where("doc_id % 5 = 1")
+    votings = {11: Voting(), 12: Voting(measure="avg3"), 13: Voting(measure="b3", view="strip"), 14: Voting(measure="ceafe", view="pad")}
+    scores = evaluate.score_ensembles(key, {n: growth.consensus(resp, v) for n, v in votings.items()}).unionByName(measures.all_parts(key, resp))
+    sums = manygrowth.ensemble_sums(catalog.wide_of(spark, DIR, catalog.T1, where="doc_id % 5 = 1"), dict.fromkeys(votings, catalog.T1), evaluate.MEASURES, votings, beside=catalog.T1)
+    got, want = ({(r["system_id"], r["measure"]): r["f"] for r in evaluate.report(x).collect()} for x in (sums, scores))
+    assert got == pytest.approx(want, abs=1e-9) and len(got) == 21
+
+
+@pytest.mark.parametrize("name", ["ablation_view"])
+def test_reports_grow_all_ensembles_behind_one_exchange(spark, name):
+    plan = catalog.QUERIES[name](spark, DIR)._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" not in plan and plan.count("Exchange hashpartitioning(doc_id") == 0 and plan.count("REPARTITION_BY_NUM") == 1
