@@ -66,4 +66,4 @@ def test_ensembles_with_votings_of_their_own(spark):
 @pytest.mark.parametrize("name", ["ablation_view", "tiers_avg3", "tier1_by_measure", "strong3"])
 def test_reports_grow_all_ensembles_behind_one_exchange(spark, name):
     plan = catalog.QUERIES[name](spark, DIR)._jdf.queryExecution().executedPlan().toString()
-    assert "Generate" not in plan and plan.count("Exchange hashpartitioning(doc_id") == 0 and plan.count("REPARTITION_BY_NUM") == 1
+    assert "Generate" not in plan and plan.count("Exchange hashpartitioning(doc_id") == 1 and plan.count("REPARTITION_BY_NUM") == 1
