@@ -356,6 +356,28 @@ def test_scores_are_those_of_a_brute_tree(corpus, edges, monkeypatch):
         assert r["score"] == pytest.approx(brute.score(docs[r["doc_id"]]), abs=1e-6), docs[r["doc_id"]][:80]
 
 
+def test_tokens_that_no_gram_has_stand_apart_and_the_driver_runs_few_jobs(corpus, spark):
+    """All frequent tokens are broadcast here.  A gram led by a rare token isn't the gram without it."""
+    cue = [f"{a} mid dle {b}" for a, b in (("red", "one"), ("blue", "two")) for _ in range(12)]
+    docs = [*cue, *(f"rare{i} mid dle one rare{i} red mid" for i in range(9)), "new red mid dle one", "red new mid dle", "mid unmet dle two \x1c \xa0 É"]
+    new = F.col("doc_id") >= len(docs) - 3
+    brute = BruteTree(docs[:-3])
+    spark.sparkContext.setJobGroup("tree", "")
+    rows = suffix_tree_lm.scored(corpus(docs), ~new).collect()
+    jobs = len(spark.sparkContext.statusTracker().getJobIdsForGroup("tree"))
+    spark.sparkContext.setJobGroup("others", "")
+    for r in rows:
+        assert r["score"] == pytest.approx(brute.score(docs[r["doc_id"]]), abs=1e-6), docs[r["doc_id"]]
+    assert jobs <= 65  # 89 before texts were coded once
+
+
+def test_the_most_frequent_grams_fill_the_room(spark):
+    grams = spark.range(40_000).select(F.xxhash64("id").alias("key"), F.when(F.col("id") < 9_000, 50).otherwise(8).alias("n"))
+    held = grams.where(suffix_tree_lm.frequent_first(grams, 20_000))
+    assert held.where("n = 50").count() == 9_000 and 18_500 < held.count() <= 20_000
+    assert suffix_tree_lm.frequent_first(grams, 40_000) is None
+
+
 def bag_of(t):
     w = (t or "").lower().split()
     return Counter(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4)))
